@@ -109,3 +109,18 @@ def digests(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", text_col:
     kind = docs.schema[id_col].dataType.simpleString()
     names = [id_col, "n_tokens", "ids_sha256", "decoded_sha256"]
     return _map(docs.select(id_col, text_col), f"`{id_col}` {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string", _RoundTrip(vocabulary), names)
+
+
+class _Checked(_Encode):
+    kinds = (pa.list_(pa.int32()), pa.int64(), pa.bool_())
+
+    def __call__(self, text):
+        c = codec(self.vocabulary)
+        ids = c.encode(text)
+        return ids, len(ids), c.decode(ids) == (text or "")
+
+
+def encoded_and_checked(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """The id, ``ids``, ``n_tokens`` and ``exact`` (the ids decode to the text) of every document."""
+    kind = docs.schema[id_col].dataType.simpleString()
+    return _map(docs.select(id_col, text_col), f"`{id_col}` {kind}, ids array<int>, n_tokens long, exact boolean", _Checked(vocabulary), [id_col, "ids", "n_tokens", "exact"])

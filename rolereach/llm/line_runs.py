@@ -120,9 +120,9 @@ class LineRuns:
 
 
 def drop_common_lines(
-    docs: DataFrame, least_docs: int = 10, min_chars: int = 1, batches: int = 4, fanout: int = 3, id_col: str = "doc_id", text_col: str = "text"
+    docs: DataFrame, least_docs: int = 10, min_chars: int = 1, batches: int = 4, fanout: int = 3, id_col: str = "doc_id", text_col: str = "text", carry: tuple[str, ...] = ()
 ) -> DataFrame:
-    """One row per row of ``docs``: its id, ``n_lines``, ``n_dropped`` and ``kept_text``.
+    """One row per row of ``docs``: its id, the columns of ``carry``, ``n_lines``, ``n_dropped`` and ``kept_text``.
 
     A line whose key is found in at least ``least_docs`` documents is dropped wherever it stands.
     """
@@ -133,12 +133,15 @@ def drop_common_lines(
         runs.add(lines.filter(F.col("batch") == k))
     common = written(runs.common(least_docs), "common")
     drops = lines.join(common, ["hi", "lo"], "left_semi").groupBy("id").agg(F.collect_set(F.struct("hi", "lo")).alias("drops"))
-    kind = docs.schema[id_col].dataType.simpleString()
+    through = [id_col, *(c for c in carry if c != id_col)]
+    own = docs.select(F.col(text_col).alias("_text"), *(F.col(c).alias(f"_c{k}") for k, c in enumerate(through)))
+    joined = own.join(drops, F.col("_c0").eqNullSafe(F.col("id")), "left").drop("id")
+    spec = ", ".join(f"_c{k} {docs.schema[c].dataType.simpleString()}" for k, c in enumerate(through))
 
     def run(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in parts:
             n, gone, kept = [], [], []
-            for text, drop in zip(b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True):
+            for text, drop in zip(b.column(0).to_pylist(), b.column(b.num_columns - 1).to_pylist(), strict=True):
                 own = (text or "").split("\n")
                 n.append(len(own))
                 if not drop:
@@ -149,8 +152,9 @@ def drop_common_lines(
                 stay = [line for line, h in zip(own, line_hashes(text, min_chars), strict=True) if h not in off]
                 gone.append(len(own) - len(stay))
                 kept.append("\n".join(stay))
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int64()), pa.array(gone, pa.int64()), pa.array(kept, pa.string())], names=[id_col, "n_lines", "n_dropped", "kept_text"])
+            through = b.columns[1:-1]
+            names = [*(f"_c{k}" for k in range(len(through))), "n_lines", "n_dropped", "kept_text"]
+            yield pa.RecordBatch.from_arrays([*through, pa.array(n, pa.int64()), pa.array(gone, pa.int64()), pa.array(kept, pa.string())], names=names)
 
-    own = docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text"))
-    joined = own.join(drops, F.col("_id").eqNullSafe(F.col("id")), "left").select("_id", "_text", "drops")
-    return joined.mapInArrow(run, f"`{id_col}` {kind}, n_lines long, n_dropped long, kept_text string")
+    out = joined.mapInArrow(run, f"{spec}, n_lines long, n_dropped long, kept_text string")
+    return out.select(*(F.col(f"_c{k}").alias(c) for k, c in enumerate(through)), "n_lines", "n_dropped", "kept_text")

@@ -8,7 +8,7 @@ from rolereach import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from rolereach.llm import bpe_codec, embedding_dedup, inner_product_topk, line_runs, mixing, simhash_dedup, token_counts
+from rolereach.llm import bpe_codec, embedding_dedup, inner_product_topk, language_id, line_runs, mixing, quality, simhash_dedup, token_counts, toxicity
 from rolereach.llm.common import table
 
 VOCABULARY = "byte_bpe_50k.json"
@@ -39,6 +39,10 @@ def op5_hyperplane_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return embedding_dedup.near_vectors(table(spark, sf_dir, "embeddings"))
 
 
+def op6_rank_order_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return language_id.predict_languages(_documents(spark, sf_dir))
+
+
 def op7_automaton_codec(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe_codec.digests(_documents(spark, sf_dir), _tokenizer_assets.path(VOCABULARY))
 
@@ -47,6 +51,14 @@ def op8_norm_sorted_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
     return inner_product_topk.top_products(table(spark, sf_dir, "embeddings"))
 
 
+def op9_fourier_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.score_quality(_documents(spark, sf_dir), table(spark, sf_dir, "labels"))
+
+
+def op10_noisy_channel_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.score_toxicity(_documents(spark, sf_dir), table(spark, sf_dir, "labels"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_simhash_vantage": op1_simhash_vantage,
@@ -54,8 +66,11 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op3_line_runs": op3_line_runs,
         "op4_budget_mix": op4_budget_mix,
         "op5_hyperplane_dedup": op5_hyperplane_dedup,
+        "op6_rank_order_language": op6_rank_order_language,
         "op7_automaton_codec": op7_automaton_codec,
         "op8_norm_sorted_topk": op8_norm_sorted_topk,
+        "op9_fourier_quality": op9_fourier_quality,
+        "op10_noisy_channel_toxicity": op10_noisy_channel_toxicity,
     }
 
 
