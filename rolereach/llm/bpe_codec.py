@@ -13,13 +13,13 @@ from collections.abc import Iterator
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from rolereach.llm.bpe_model import MEMO, PIECE, MergeAutomaton, automaton
+from rolereach.llm.bpe_model import LONG, PIECE, Memo, MergeAutomaton, automaton
 from rolereach.llm.common import text_batches
 
 
 class Codec:
     def __init__(self, model: MergeAutomaton):
-        self.model, self.known = model, {}
+        self.model, self.known = model, Memo()
 
     def encode(self, text: str | None) -> list[int]:
         out: list[int] = []
@@ -27,15 +27,15 @@ class Codec:
             if k % 2:
                 out.append(self.model.special[part])
                 continue
-            get = self.known.get
+            recent = self.known.new.get
             for piece in PIECE.findall(part):
-                ids = get(piece)
+                ids = recent(piece)
                 if ids is None:
-                    ids = self.model.piece(piece)
-                    if len(piece) < 64:
-                        if len(self.known) > MEMO:
-                            self.known.clear()
-                        self.known[piece] = ids
+                    ids = self.known.get(piece)
+                    if ids is None:
+                        ids = self.model.piece(piece)
+                        if len(piece) < LONG:
+                            self.known.put(piece, ids)
                 out += ids
         return out
 

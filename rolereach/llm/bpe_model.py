@@ -33,8 +33,30 @@ PIECE = re.compile(f"[{SPACE}]*[^{SPACE}]+|[{SPACE}]+")
 #: The pre-token pattern of the vocabulary (a fixed value), white space spelled out.
 PRETOKEN = regex.compile(rf"'s|'t|'re|'ve|'m|'ll|'d| ?\p{{L}}+| ?\p{{N}}+| ?[^{SPACE}\p{{L}}\p{{N}}]+|[{SPACE}]+(?![^{SPACE}])|[{SPACE}]+")
 
-#: Entries a worker's memo of pieces or transitions holds before it starts anew.
-MEMO = 150_000
+#: Entries of a worker's memo before its older half is forgotten.
+MEMO = 300_000
+#: Longer pieces are not remembered.
+LONG = 64
+
+
+class Memo:
+    """What was found for recent texts: two generations, the older one dropped when the newer is full."""
+
+    def __init__(self, most: int = MEMO):
+        self.most, self.new, self.old = most, {}, {}
+
+    def get(self, key):
+        found = self.new.get(key)
+        if found is None:
+            found = self.old.get(key)
+            if found is not None:
+                self.put(key, found)
+        return found
+
+    def put(self, key, value) -> None:
+        if len(self.new) >= self.most:
+            self.old, self.new = self.new, {}
+        self.new[key] = value
 
 
 def _byte_alphabet() -> dict[str, int]:
@@ -76,7 +98,7 @@ class MergeAutomaton:
             self.labels[i] = s.encode()
         self.split = re.compile("(" + "|".join(map(re.escape, sorted(self.special, key=len, reverse=True))) + ")") if self.special else None
         self.delta: dict[int, bool] = {}
-        self.paths: dict[bytes, tuple[int, ...]] = {}
+        self.paths = Memo(MEMO // 4)
 
     def _gadget(self, k: int, a: int, b: int, w: int) -> None:
         self.lost[a * self.size + b] = k
@@ -88,7 +110,7 @@ class MergeAutomaton:
         key = x * self.size + y
         known = self.delta.get(key)
         if known is None:
-            if len(self.delta) > 4 * MEMO:
+            if len(self.delta) > 2 * MEMO:
                 self.delta.clear()
             known = self.delta[key] = self._settle(x, y)
         return known
@@ -116,37 +138,72 @@ class MergeAutomaton:
         """The last token and the token count of every prefix of one pre-token."""
         n = len(word)
         last, count = [-1] * (n + 1), [0] * (n + 1)
-        walk, leads = self.walk, self.leads
+        walk, settled, size = self.walk.get, self.delta.get, self.size
         for i in range(n):
             x, c = last[i], count[i] + 1
+            row = x * size
             for j in range(i + 1, n + 1):
-                t = walk.get(word[i:j])
+                t = walk(word[i:j])
                 if t is None:
                     break
-                if t >= 0 and last[j] < 0 and (x < 0 or leads(x, t)):
+                if t >= 0 and last[j] < 0:
+                    if x >= 0:
+                        ok = settled(row + t)
+                        if ok is None:
+                            ok = self.leads(x, t)
+                        if not ok:
+                            continue
                     last[j], count[j] = t, c
         return last, count
 
     def path(self, word: bytes) -> tuple[int, ...]:
-        """The arcs of the accepted path of one pre-token."""
-        known = self.paths.get(word)
-        if known is None:
-            last, _ = self.sweep(word)
-            at, out = len(word), []
-            while at:
-                out.append(last[at])
-                at -= len(self.labels[last[at]])
-            known = tuple(reversed(out))
-            if len(word) < 64:
-                if len(self.paths) > MEMO:
-                    self.paths.clear()
-                self.paths[word] = known
-        return known
+        """The arcs of the accepted path of one pre-token.
+
+        From each state the longest arc that the state has comes first. A position whose
+        arcs all fail is dead for good, since only one path leads to it.
+        """
+        n, walk, labels = len(word), self.walk.get, self.labels
+        out: list[int] = []
+        choices: list[list[int]] = []
+        dead = bytearray(n + 1)
+        at, x = 0, -1
+        while at < n:
+            if len(choices) == len(out):
+                arcs = []
+                for j in range(at + 1, n + 1):
+                    t = walk(word[at:j])
+                    if t is None:
+                        break
+                    if t >= 0:
+                        arcs.append(t)
+                choices.append(arcs)
+            arcs = choices[-1]
+            while arcs:
+                t = arcs.pop()
+                to = at + len(labels[t])
+                if not dead[to] and (x < 0 or self.leads(x, t)):
+                    out.append(t)
+                    at, x = to, t
+                    break
+            else:
+                dead[at] = 1
+                choices.pop()
+                at -= len(labels[out.pop()])
+                x = out[-1] if out else -1
+        return tuple(out)
 
     def piece(self, text: str) -> tuple[int, ...]:
+        words = PRETOKEN.findall(text)
+        if len(words) == 1:
+            return self.path(text.encode())
         out: tuple[int, ...] = ()
-        for word in PRETOKEN.findall(text):
-            out += self.path(word.encode())
+        for word in words:
+            known = self.paths.get(word)
+            if known is None:
+                known = self.path(word.encode())
+                if len(word) < LONG:
+                    self.paths.put(word, known)
+            out += known
         return out
 
     def parts(self, text: str) -> list[str]:
