@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rolereach.llm.bpe_model import MEMO, PIECE, PRETOKEN, SPACE, MergeAutomaton, automaton
+from rolereach.llm.bpe_model import LONG, MEMO, PIECE, PRETOKEN, SPACE, Memo, MergeAutomaton, automaton
 from rolereach.llm.common import text_batches
 
 
@@ -58,43 +58,42 @@ class PrefixCounter:
     """Prefix tables of the pieces met so far, and of texts on top of them."""
 
     def __init__(self, model: MergeAutomaton):
-        self.model, self.tables, self.totals, self.words = model, {}, {}, {}
+        self.model = model
+        self.tables, self.totals, self.words = Memo(MEMO // 8), Memo(), Memo(MEMO // 4)
 
     def table(self, piece: str) -> tuple[int, ...]:
         known = self.tables.get(piece)
         if known is None:
             known = piece_table(self.model, piece)
-            if len(piece) < 64:
-                if len(self.tables) > MEMO // 2:
-                    self.tables.clear()
-                self.tables[piece] = known
+            if len(piece) < LONG:
+                self.tables.put(piece, known)
         return known
 
     def total(self, piece: str) -> int:
         """The last entry of the piece's table; only that is kept for long."""
         known = self.totals.get(piece)
         if known is None:
-            known = 0
-            for word in PRETOKEN.findall(piece):
-                n = self.words.get(word)
-                if n is None:
-                    n = self.model.sweep(word.encode())[1][-1]
-                    if len(word) < 64:
-                        if len(self.words) > MEMO:
-                            self.words.clear()
-                        self.words[word] = n
-                known += n
-            if len(piece) < 64:
-                if len(self.totals) > MEMO:
-                    self.totals.clear()
-                self.totals[piece] = known
+            words = PRETOKEN.findall(piece)
+            if len(words) == 1:
+                known = self.model.sweep(piece.encode())[1][-1]
+            else:
+                known = 0
+                for word in words:
+                    n = self.words.get(word)
+                    if n is None:
+                        n = self.model.sweep(word.encode())[1][-1]
+                        if len(word) < LONG:
+                            self.words.put(word, n)
+                    known += n
+            if len(piece) < LONG:
+                self.totals.put(piece, known)
         return known
 
     def steps(self, text: str) -> tuple[list[str], list[int]]:
         """The pieces of a text and the count at the end of each."""
         if not self.model.split or not any(s in text for s in self.model.special):
             pieces = PIECE.findall(text)
-            known = self.totals.get
+            known = self.totals.new.get
             own = [known(p) for p in pieces]
             if None in own:
                 own = [self.total(p) if n is None else n for p, n in zip(pieces, own, strict=True)]
