@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from rolereach.operators.relations import chain, empty, meet, minus, proper, self_pairs, union
-from rolereach.sources.shared import small
+from rolereach.sources.shared import settled, small
 
 
 @dataclass
@@ -57,7 +57,7 @@ def delete_closed_set(arcs: DataFrame, closure: DataFrame, update: DataFrame, lo
 
 def deletion_parts(arcs: DataFrame, closure: DataFrame, update: DataFrame, localise: bool = True, rows: int | None = None):
     """Suspects, trusted and repaired pairs of a deletion."""
-    suspects = through(closure, update, rows)
+    suspects = settled(through(closure, update, rows))  # read five times
     trusted = minus(closure.select("src", "dst"), suspects)
     heads = tails = trusted
     if localise:
@@ -72,6 +72,30 @@ def deletion_parts(arcs: DataFrame, closure: DataFrame, update: DataFrame, local
     return suspects, trusted, repaired
 
 
+def delete_any_set(arcs: DataFrame, closure: DataFrame, update: DataFrame, rows: int | None = None) -> tuple[ClosureDelta, int]:
+    """Delete arcs that need not form a closed set [design]; also the number of repair rounds.
+
+    Over-deletion as in M2. Then suspects are proven from trusted pairs, surviving arcs and
+    suspects proven before, whose joined lengths double each round. A closed set is
+    repaired by the first round; the last round finds nothing.
+    """
+    suspects, trusted, repaired = deletion_parts(arcs, closure, update, True, rows)
+    heads = trusted.join(suspects.select("src").distinct(), "src", "left_semi").select("src", "dst")
+    tails = trusted.join(suspects.select("dst").distinct(), "dst", "left_semi").select("src", "dst")
+    heads, tails = settled(heads), settled(tails)
+    proven = settled(repaired)
+    n, rounds = proven.count(), 1
+    while n:
+        fresh = settled(minus(meet(suspects, chain(heads.unionByName(proven), tails.unionByName(proven))), proven))
+        rounds += 1
+        more = fresh.count()
+        if not more:
+            break
+        proven = proven.unionByName(fresh)
+        n += more
+    return ClosureDelta(empty(closure), minus(meet(suspects, closure), proven)), rounds
+
+
 def replace_arcs(arcs: DataFrame, closure: DataFrame, old: DataFrame, new: DataFrame) -> tuple[DataFrame, DataFrame]:
     """M5: an update is a deletion and an insertion, each of a closed set. Returns new arcs and closure."""
     less = delete_closed_set(arcs, closure, old).apply(closure)

@@ -8,12 +8,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from rolereach.operators.classify import antichain_layers, bridged, cartesian_blocks, is_closed_set
-from rolereach.operators.incremental import delete_closed_set, insert_closed_set
+from rolereach.operators.incremental import delete_any_set, delete_closed_set, insert_closed_set
 from rolereach.operators.relations import minus, union
 from rolereach.operators.stores import CallLog
 from rolereach.sources.shared import settled
 
-POLICIES = ("auto", "single", "antichain", "cartesian")
+POLICIES = ("auto", "closed", "single", "antichain", "cartesian")
 
 
 @dataclass
@@ -24,7 +24,7 @@ class GlobalState:
     closure: DataFrame
 
 
-def _portions(state: GlobalState, update: DataFrame, policy: str, insert: bool) -> list[DataFrame]:
+def _portions(state: GlobalState, update: DataFrame, policy: str) -> list[DataFrame]:
     """Update sets to be applied one after another."""
     if policy == "single":
         return [update.filter((F.col("src") == r["src"]) & (F.col("dst") == r["dst"])) for r in update.orderBy("src", "dst").collect()]
@@ -42,34 +42,48 @@ def _layers(closure: DataFrame, update: DataFrame) -> list[DataFrame]:
 
 
 def insert_batch(state: GlobalState, inserts: DataFrame, policy: str = "auto", log: CallLog | None = None) -> GlobalState:
-    """Insert any acyclic batch. ``auto``: one call, with the set itself if it is closed, else with its bridged pairs."""
+    """Insert any acyclic batch.
+
+    ``auto``: one call, with the pairs that the batch bridges through the graph in place of the batch.
+    ``closed``: one call with the batch as it is; refused if it is not a closed set. The other
+    policies make the calls of the comparators B1-B3.
+    """
     log = log or CallLog()
     fresh = settled(minus(inserts.select("src", "dst").distinct(), state.arcs))
     arcs = union(state.arcs, fresh)
-    if policy == "auto":
-        closed = is_closed_set(state.arcs, state.closure, fresh)
-        log.notes.append("closed" if closed else "bridged")
+    if policy in ("auto", "closed"):
+        if policy == "closed" and not is_closed_set(state.arcs, state.closure, fresh):
+            raise ValueError("the batch is not a closed set")
         log.inserts += 1
-        update = fresh if closed else settled(bridged(state.closure, fresh))
-        return GlobalState(arcs, settled(insert_closed_set(state.closure, update).apply(state.closure)))
+        update = bridged(state.closure, fresh) if policy == "auto" else fresh
+        return GlobalState(arcs, insert_closed_set(state.closure, update).apply(state.closure))
     closure = state.closure
-    for part in _portions(state, fresh, policy, True):
+    for part in _portions(state, fresh, policy):
         closure = settled(insert_closed_set(closure, part).apply(closure))
         log.inserts += 1
     return GlobalState(arcs, closure)
 
 
 def delete_batch(state: GlobalState, deletes: DataFrame, policy: str = "auto", log: CallLog | None = None, localise: bool = True) -> GlobalState:
-    """Delete any batch. ``auto``: one call if it is closed, else one for each antichain layer."""
+    """Delete any batch.
+
+    ``auto``: one over-deletion, repaired in as many rounds as the batch needs (one if it is closed).
+    ``closed``: one call; refused if the batch is not a closed set. The others as B1-B3.
+    """
     log = log or CallLog()
     gone = settled(deletes.select("src", "dst").distinct().join(state.arcs.select("src", "dst"), ["src", "dst"], "left_semi"))
-    if policy == "auto" and is_closed_set(state.arcs, state.closure, gone):
-        log.notes.append("closed")
+    if policy == "auto":
+        delta, rounds = delete_any_set(state.arcs, state.closure, gone)
+        log.deletes += 1
+        log.notes.append(f"{rounds} repair rounds")
+        return GlobalState(minus(state.arcs, gone), delta.apply(state.closure))
+    if policy == "closed":
+        if not is_closed_set(state.arcs, state.closure, gone):
+            raise ValueError("the batch is not a closed set")
         log.deletes += 1
-        return GlobalState(minus(state.arcs, gone), settled(delete_closed_set(state.arcs, state.closure, gone, localise).apply(state.closure)))
-    log.notes.append("layers")
+        return GlobalState(minus(state.arcs, gone), delete_closed_set(state.arcs, state.closure, gone, localise).apply(state.closure))
     arcs, closure = state.arcs, state.closure
-    for part in _portions(state, gone, "antichain" if policy == "auto" else policy, False):
+    for part in _portions(state, gone, policy):
         closure = settled(delete_closed_set(arcs, closure, part, localise).apply(closure))
         arcs = minus(arcs, part)
         log.deletes += 1
@@ -86,8 +100,7 @@ def apply_batch(state: GlobalState, inserts: DataFrame | None = None, deletes: D
 def delete_nodes(state: GlobalState, roles: DataFrame, log: CallLog | None = None) -> GlobalState:
     """Roles leave with all arcs at them.
 
-    The pairs that start or end at the roles are a set whose deletion leaves the rest to be
-    repaired by the surviving arcs: one call per layer of the incident arcs.
+    The incident arcs are rarely a closed set, so the policy of any batch applies.
     """
     hit = roles.select(F.col("id"))
     touch = union(state.arcs.join(hit, state.arcs.src == hit.id, "left_semi"), state.arcs.join(hit, state.arcs.dst == hit.id, "left_semi"))

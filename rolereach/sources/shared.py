@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -25,9 +26,14 @@ def shared_dir(spark: SparkSession) -> str:
 
 
 def settled(df: DataFrame) -> DataFrame:
-    """The relation computed once and cut off from its lineage, by a reliable checkpoint."""
-    shared_dir(df.sparkSession)
-    return df.checkpoint()
+    """The relation computed once, written to the shared folder and read back.
+
+    Later plans start from files with known sizes, and a lost executor loses nothing.
+    """
+    spark = df.sparkSession
+    path = f"{shared_dir(spark)}/settled-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
 
 
 def small(df: DataFrame, rows: int | None = None) -> DataFrame:

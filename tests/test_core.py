@@ -78,7 +78,7 @@ def test_violations_agree_with_the_definition(spark):
 
 def test_batches_of_any_form(spark):
     rng = random.Random(3)
-    for policy in planner.POLICIES:
+    for policy in ("auto", "single", "antichain", "cartesian"):
         g = random_dag(rng, 12, 0.3)
         more = {p for p in random_dag(rng, 12, 0.0)} | {(a, b) for a, b in closure(g) if rng.random() < 0.3}
         order = sorted({x for p in g for x in p}, key=lambda v: -len([1 for a, b in closure(g) if a == v]))
