@@ -77,21 +77,31 @@ def cartesian_blocks(update: DataFrame) -> DataFrame:
     return update.select("src", "dst").distinct().join(sets, "src").select("src", "dst", F.sha2(F.to_json("to"), 256).alias("block"))
 
 
-def _collected(update: DataFrame) -> list[tuple[int, int]]:
-    rows = [(r[0], r[1]) for r in update.select("src", "dst").distinct().orderBy("src", "dst").limit(DRIVER_ARCS + 1).collect()]
+def collected(update: DataFrame) -> list[tuple[int, int]]:
+    """The distinct pairs of a small set, on the driver; a larger one is refused."""
+    rows = sorted({(r[0], r[1]) for r in update.select("src", "dst").distinct().limit(DRIVER_ARCS + 1).collect()})
     if len(rows) > DRIVER_ARCS:
         raise ValueError(f"an update set of more than {DRIVER_ARCS} arcs must be split by the caller")
     return rows
 
 
-def _follows(closure: DataFrame, update: DataFrame) -> tuple[list[tuple[int, int]], np.ndarray]:
-    """The set's pairs and the matrix of which can follow which. Reads at most ``DRIVER_ARCS`` pairs to the driver."""
-    rows = _collected(update)
-    at = {p: i for i, p in enumerate(rows)}
+def _follows(closure: DataFrame, rows: list[tuple[int, int]]) -> np.ndarray:
+    """The matrix of which pair can follow which, from one semi-join of the closure with heads and tails."""
+    spark = closure.sparkSession
+    heads, tails = sorted({b for _, b in rows}), sorted({a for a, _ in rows})
+    local = lambda values, name: F.broadcast(spark.createDataFrame([(v,) for v in values], f"{name} long"))
+    hit = closure.join(local(heads, "src"), "src", "left_semi").join(local(tails, "dst"), "dst", "left_semi")
+    after: dict[int, set[int]] = {v: {v} for v in heads}
+    for r in hit.select("src", "dst").collect():
+        after[r[0]].add(r[1])
+    at: dict[int, list[int]] = {}
+    for i, (a, _) in enumerate(rows):
+        at.setdefault(a, []).append(i)
     m = np.zeros((len(rows), len(rows)), bool)
-    for r in meets(closure, update).collect():
-        m[at[r[0], r[1]], at[r[2], r[3]]] = True
-    return rows, m
+    for i, (_, b) in enumerate(rows):
+        for v in after[b]:
+            m[i, at.get(v, [])] = True
+    return m
 
 
 def layer_numbers(m: np.ndarray) -> np.ndarray:
@@ -111,23 +121,29 @@ def layer_numbers(m: np.ndarray) -> np.ndarray:
 
 def antichain_layers(closure: DataFrame, update: DataFrame) -> DataFrame:
     """Rows (src, dst, layer); pairs of a layer form an antichain before and after the update."""
-    rows, m = _follows(closure, update)
-    ranks = layer_numbers(m) if rows else []
+    rows = collected(update)
+    ranks = layer_numbers(_follows(closure, rows)) if rows else []
     return update.sparkSession.createDataFrame([(a, b, int(k)) for (a, b), k in zip(rows, ranks, strict=True)], "src long, dst long, layer int")
 
 
-def bridged(closure: DataFrame, update: DataFrame) -> DataFrame:
-    """The pairs (tail of one, head of another) of the set's pairs that follow each other through the graph [design].
-
-    Any insertion is exact with this set in place of the given one, so a batch that is
-    not closed needs one call as well. The set is small, so the driver finds it.
-    """
-    rows, m = _follows(closure, update)
-    reach = m | np.eye(len(m), dtype=bool)
+def bridged_rows(closure: DataFrame, rows: list[tuple[int, int]]) -> list[tuple[int, int]]:
+    """See :func:`bridged`."""
+    if not rows:
+        return []
+    reach = _follows(closure, rows) | np.eye(len(rows), dtype=bool)
     while True:
         wider = (reach.astype(np.float32) @ reach.astype(np.float32)) > 0
         if (wider == reach).all():
             break
         reach = wider
     out = {(rows[i][0], rows[j][1]) for i, j in zip(*np.nonzero(reach), strict=True)}
-    return update.sparkSession.createDataFrame(sorted(p for p in out if p[0] != p[1]), "src long, dst long")
+    return sorted(p for p in out if p[0] != p[1])
+
+
+def bridged(closure: DataFrame, update: DataFrame) -> DataFrame:
+    """The pairs (tail of one, head of another) of the set's pairs that follow each other through the graph [design].
+
+    Any insertion is exact with this set in place of the given one, so a batch that is
+    not closed needs one call as well. The set is small, so the driver finds it.
+    """
+    return update.sparkSession.createDataFrame(bridged_rows(closure, collected(update)), "src long, dst long")

@@ -72,20 +72,21 @@ def delete_cross_arc(provider: ProviderStore, src: int, dst: int, log: CallLog |
     declared = minus(provider.declared, one) if provider.declared is not None else None
     if not provider.arcs.filter((F.col("src") == src) & (F.col("dst") == dst)).limit(1).count():
         return replace(provider, declared=declared), ClosureDelta(empty(one), empty(one))
-    first = delete_closed_set(provider.arcs, provider.closure, one, rows=1)
+    # The delta is settled, never the closure: the cut closure is read as closure less delta.
+    first = ClosureDelta(empty(one), settled(delete_closed_set(provider.arcs, provider.closure, one, rows=1).removed))
     log.deletes += 1
-    cut = settled(first.apply(provider.closure))
+    cut = first.apply(provider.closure)
     arcs = minus(provider.arcs, one)
     gone = settled(orphan_arcs(provider, arcs, cut, spark.createDataFrame([(dst,)], "id long")))
-    n = gone.count()
-    # Close the set by one composition through the cut closure.
-    middle = chain(gone, cut).unionByName(gone).distinct()
-    sent = settled(union(gone, proper(chain(middle, gone))))
-    second = delete_closed_set(arcs, cut, sent)
-    log.deletes += 1
-    closure = second.apply(cut)
-    fresh = replace(provider, arcs=minus(arcs, gone) if n else arcs, closure=closure, declared=declared)
-    delta = ClosureDelta(empty(one), first.removed.unionByName(second.removed))
+    fresh, delta = replace(provider, arcs=arcs, closure=cut, declared=declared), first
+    if gone.limit(1).count():
+        # Close the set by one composition through the cut closure.
+        middle = chain(gone, cut).unionByName(gone).distinct()
+        sent = settled(union(gone, proper(chain(middle, gone))))
+        second = ClosureDelta(empty(one), settled(delete_closed_set(arcs, cut, sent).removed))
+        log.deletes += 1
+        fresh = replace(fresh, arcs=minus(arcs, gone), closure=second.apply(cut))
+        delta = ClosureDelta(empty(one), first.removed.unionByName(second.removed))
     if remember is not None and declared is not None:
         for r in minus(declared, fresh.closure).collect():
             fresh, remember, again = insert_cross_arc(fresh, remember, r["src"], r["dst"], log)

@@ -80,13 +80,15 @@ def delete_any_set(arcs: DataFrame, closure: DataFrame, update: DataFrame, rows:
     repaired by the first round; the last round finds nothing.
     """
     suspects, trusted, repaired = deletion_parts(arcs, closure, update, True, rows)
-    heads = trusted.join(suspects.select("src").distinct(), "src", "left_semi").select("src", "dst")
-    tails = trusted.join(suspects.select("dst").distinct(), "dst", "left_semi").select("src", "dst")
-    heads, tails = settled(heads), settled(tails)
     proven = settled(repaired)
-    n, rounds = proven.count(), 1
+    # Trusted pairs that can extend a proof: those that leave a suspect's source and enter a suspect's target.
+    heads = trusted.join(suspects.select("src").distinct(), "src", "left_semi").select("src", "dst", F.lit(1).alias("is_head"))
+    tails = trusted.join(suspects.select("dst").distinct(), "dst", "left_semi").select("src", "dst", F.lit(0).alias("is_head"))
+    n, rounds, near = proven.count(), 1, None
     while n:
-        fresh = settled(minus(meet(suspects, chain(heads.unionByName(proven), tails.unionByName(proven))), proven))
+        near = settled(heads.unionByName(tails)) if near is None else near
+        first, last = (near.filter(F.col("is_head") == k).select("src", "dst").unionByName(proven) for k in (1, 0))
+        fresh = settled(minus(meet(suspects, chain(first, last)), proven))
         rounds += 1
         more = fresh.count()
         if not more:

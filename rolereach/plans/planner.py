@@ -7,9 +7,9 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rolereach.operators.classify import antichain_layers, bridged, cartesian_blocks, is_closed_set
+from rolereach.operators.classify import antichain_layers, bridged_rows, cartesian_blocks, collected, is_closed_set
 from rolereach.operators.incremental import delete_any_set, delete_closed_set, insert_closed_set
-from rolereach.operators.relations import minus, union
+from rolereach.operators.relations import minus, pairs_of, union
 from rolereach.operators.stores import CallLog
 from rolereach.sources.shared import settled
 
@@ -49,14 +49,21 @@ def insert_batch(state: GlobalState, inserts: DataFrame, policy: str = "auto", l
     policies make the calls of the comparators B1-B3.
     """
     log = log or CallLog()
+    if policy == "auto":
+        # The batch is small, so it and the pairs it bridges are local rows: one plan is left to run.
+        spark = state.arcs.sparkSession
+        rows = collected(inserts)
+        pairs = bridged_rows(state.closure, rows)
+        log.inserts += 1
+        arcs = union(state.arcs, pairs_of(spark, rows))
+        return GlobalState(arcs, insert_closed_set(state.closure, pairs_of(spark, pairs), len(pairs)).apply(state.closure))
     fresh = settled(minus(inserts.select("src", "dst").distinct(), state.arcs))
     arcs = union(state.arcs, fresh)
-    if policy in ("auto", "closed"):
-        if policy == "closed" and not is_closed_set(state.arcs, state.closure, fresh):
+    if policy == "closed":
+        if not is_closed_set(state.arcs, state.closure, fresh):
             raise ValueError("the batch is not a closed set")
         log.inserts += 1
-        update = bridged(state.closure, fresh) if policy == "auto" else fresh
-        return GlobalState(arcs, insert_closed_set(state.closure, update).apply(state.closure))
+        return GlobalState(arcs, insert_closed_set(state.closure, fresh).apply(state.closure))
     closure = state.closure
     for part in _portions(state, fresh, policy):
         closure = settled(insert_closed_set(closure, part).apply(closure))
@@ -71,12 +78,15 @@ def delete_batch(state: GlobalState, deletes: DataFrame, policy: str = "auto", l
     ``closed``: one call; refused if the batch is not a closed set. The others as B1-B3.
     """
     log = log or CallLog()
-    gone = settled(deletes.select("src", "dst").distinct().join(state.arcs.select("src", "dst"), ["src", "dst"], "left_semi"))
+    gone = deletes.select("src", "dst").distinct().join(state.arcs.select("src", "dst"), ["src", "dst"], "left_semi")
     if policy == "auto":
-        delta, rounds = delete_any_set(state.arcs, state.closure, gone)
+        rows = collected(gone)
+        gone = pairs_of(state.arcs.sparkSession, rows)
+        delta, rounds = delete_any_set(state.arcs, state.closure, gone, len(rows))
         log.deletes += 1
         log.notes.append(f"{rounds} repair rounds")
         return GlobalState(minus(state.arcs, gone), delta.apply(state.closure))
+    gone = settled(gone)
     if policy == "closed":
         if not is_closed_set(state.arcs, state.closure, gone):
             raise ValueError("the batch is not a closed set")
