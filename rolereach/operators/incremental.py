@@ -11,7 +11,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rolereach.operators.relations import chain, empty, meet, minus, proper, self_pairs, union
+from rolereach.operators.relations import chain, empty, meet, minus, onward, proper, self_pairs, union
 from rolereach.sources.shared import settled, small
 
 
@@ -37,7 +37,7 @@ def through(closure: DataFrame, update: DataFrame, rows: int | None = None) -> D
     """
     e = small(update.select("src", "dst"), rows)
     left = chain(closure, e).unionByName(update.select("src", "dst")).distinct()
-    return proper(chain(left, closure).unionByName(left)).distinct()
+    return proper(onward(left, closure)).distinct()
 
 
 def insert_closed_set(closure: DataFrame, update: DataFrame, rows: int | None = None) -> ClosureDelta:
@@ -66,9 +66,8 @@ def deletion_parts(arcs: DataFrame, closure: DataFrame, update: DataFrame, local
     surviving = minus(arcs.select("src", "dst"), small(update, rows))
     # x to p trusted or x = p; p to q a surviving arc or p = q; q to y trusted or q = y.
     first = heads.unionByName(self_pairs(suspects, "src"))
-    second = chain(first, surviving).unionByName(heads).distinct()
-    third = chain(second, tails).unionByName(second)
-    repaired = meet(suspects, third.distinct())
+    second = onward(first, surviving).distinct()
+    repaired = meet(suspects, onward(second, tails).distinct())
     return suspects, trusted, repaired
 
 

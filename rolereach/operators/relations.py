@@ -46,6 +46,13 @@ def chain(s: DataFrame, t: DataFrame) -> DataFrame:
     return left.join(right, "_mid").select("src", "dst")
 
 
+def onward(s: DataFrame, t: DataFrame) -> DataFrame:
+    """The pairs of s and those that a pair of t carries further, repeats included: one join, and s is planned once."""
+    left = s.select("src", F.col("dst").alias("_mid"))
+    right = t.select(F.col("src").alias("_mid"), F.col("dst").alias("_to"))
+    return left.join(right, "_mid", "left").select("src", F.explode(F.array_compact(F.array("_mid", "_to"))).alias("dst"))
+
+
 def compose(s: DataFrame, t: DataFrame) -> DataFrame:
     """M4: relation product without self-pairs."""
     return proper(chain(s, t)).distinct()
