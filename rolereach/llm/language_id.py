@@ -28,51 +28,61 @@ from rolereach.llm.common import fold, text_batches
 from rolereach.llm.labelled import sampled, share_below
 
 WORD = re.compile(r"[^\W\d_]+")
-_MEMO = 100_000
+#: Words and grams that a worker remembers before it starts anew.
+_MEMO, _PLACES = 300_000, 200_000
 
 
 class Grams:
-    """N-grams of words as whole numbers: up to three code points of 21 bits each."""
+    """N-grams of words as whole numbers: up to three code points of 21 bits each.
+
+    Within a worker each gram met has a place, so a text's counts are one dense sum over
+    the places of its words' grams; places never show in a result.
+    """
 
     def __init__(self, longest: int = 3):
-        self.longest, self.known = longest, {}
-
-    def of_word(self, word: str) -> np.ndarray:
-        known = self.known.get(word)
-        if known is None:
-            known = self._of_word(word)
-            if len(word) < 48:
-                if len(self.known) > _MEMO:
-                    self.known.clear()
-                self.known[word] = known
-        return known
-
-    def _of_word(self, word: str) -> np.ndarray:
-        letters = "".join(c if c.isalpha() else " " for c in word).split()
+        self.longest = longest
+        self._reset()
+
+    def _reset(self) -> None:
+        self.known, self.place, self.codes = {}, {}, np.zeros(0, np.int64)
+
+    def codes_of(self, word: str) -> np.ndarray:
+        letters = word.split() if word.isalpha() else "".join(c if c.isalpha() else " " for c in word).split()
         parts = []
         for w in letters:
-            c = np.fromiter(map(ord, f" {w} "), np.int64)
+            c = np.frombuffer(f" {w} ".encode("utf-32-le"), np.uint32).astype(np.int64)
             parts.append(c[1:-1])
+            g = c
             for n in range(2, self.longest + 1):
-                g = c[: len(c) - n + 1].copy()
-                for k in range(1, n):
-                    g = g << 21 | c[k : len(c) - n + 1 + k]
+                g = g[:-1] << 21 | c[n - 1 :]
                 parts.append(g)
         return np.concatenate(parts) if parts else np.zeros(0, np.int64)
 
+    def _places(self, word: str) -> np.ndarray:
+        place = self.place
+        own = np.array([place.setdefault(c, len(place)) for c in self.codes_of(word).tolist()], dtype=np.int32)
+        if len(word) < 48:
+            self.known[word] = own
+        return own
+
     def counts(self, text: str) -> tuple[np.ndarray, np.ndarray]:
+        """The distinct grams of a text, in no order, and how often each stands in it."""
+        if len(self.known) > _MEMO or len(self.place) > _PLACES:
+            self._reset()
         words = Counter(WORD.findall(text.lower()))
         if not words:
             return np.zeros(0, np.int64), np.zeros(0, np.int64)
-        parts = [self.of_word(w) for w in words]
-        codes = np.concatenate(parts)
-        many = np.repeat(np.fromiter(words.values(), np.int64, len(words)), [len(p) for p in parts])
-        order = np.argsort(codes)
-        codes, many = codes[order], many[order]
-        if not len(codes):
-            return codes, many
-        starts = np.flatnonzero(np.concatenate([[True], codes[1:] != codes[:-1]]))
-        return codes[starts], np.add.reduceat(many, starts)
+        known = self.known.get
+        parts = [known(w) for w in words]
+        if any(p is None for p in parts):
+            parts = [self._places(w) if p is None else p for w, p in zip(words, parts, strict=True)]
+        places = np.concatenate(parts)
+        many = np.repeat(np.fromiter(words.values(), np.int64, len(words)), np.fromiter(map(len, parts), np.int64, len(parts)))
+        sums = np.bincount(places, weights=many)
+        if len(self.codes) < len(self.place):
+            self.codes = np.fromiter(self.place, np.int64, len(self.place))
+        own = np.flatnonzero(sums)
+        return self.codes[own], sums[own].astype(np.int64)
 
 
 def ranked(codes: np.ndarray, many: np.ndarray, most: int) -> np.ndarray:
