@@ -83,9 +83,11 @@ def chunk_pairs(rows: DataFrame, group: list[str], side: str, salt: Column, most
     per = counts.groupBy(*group).agg(
         F.max(F.when(F.col(side) != 1, F.ceil(F.col("_n") / most))).cast("int").alias("_c0"),
         F.max(F.when(F.col(side) == 1, F.ceil(F.col("_n") / most))).cast("int").alias("_c1"),
+        F.sum("_n").alias("_n"),
     )
-    keyed = rows.join(per, group)
+    # A group of one row within itself has no pair.
     within = F.col(side) == 2
+    keyed = rows.join(per.filter(F.col("_n") > 1).drop("_n"), group)
     own = F.pmod(salt, F.when(F.col(side) == 1, F.col("_c1")).otherwise(F.col("_c0"))).cast("int")
     keyed = keyed.withColumn("_own", own)
     others = F.sequence(
@@ -106,3 +108,22 @@ def chunk_pairs(rows: DataFrame, group: list[str], side: str, salt: Column, most
         .cast("int")
         .alias("part"),
     )
+
+
+def anti_rows(rows: DataFrame, gone: DataFrame, column: str, most: int = 2_000_000) -> DataFrame:
+    """The rows whose ``column`` is not among ``gone`` (one column, same name; nulls match nulls).
+
+    ``gone`` is broadcast if its counted rows are at most ``most`` (16 bytes each); otherwise both sides are shuffled.
+    """
+    other = gone.select(F.col(column).alias("_gone")).distinct()
+    if gone.count() <= most:
+        other = F.broadcast(other)
+    return rows.join(other, F.col(column).eqNullSafe(F.col("_gone")), "left_anti")
+
+
+def semi_rows(rows: DataFrame, some: DataFrame, column: str, most: int = 2_000_000) -> DataFrame:
+    """Each row with the matching rows of ``some`` (joined on ``column``, renamed ``_key``), broadcast under the same check."""
+    other = some.withColumnRenamed(column, "_key")
+    if some.count() <= most:
+        other = F.broadcast(other)
+    return rows.join(other, F.col(column).eqNullSafe(F.col("_key")))

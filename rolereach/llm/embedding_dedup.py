@@ -45,7 +45,7 @@ def bucket_keys(vectors: np.ndarray, bits: int, tables: int, seed: int) -> np.nd
     return signs.reshape(len(vectors), tables, bits) @ (1 << np.arange(bits, dtype=np.int64))
 
 
-def _forest(adjacent: np.ndarray) -> np.ndarray:
+def least_reached(adjacent: np.ndarray) -> np.ndarray:
     """The least position that each position reaches over a symmetric boolean matrix."""
     n = len(adjacent)
     name = np.full(n, -1)
@@ -76,7 +76,7 @@ def link_block(ids, many, vectors, keys, part, table: int, least: float):
     n = len(ids)
     adjacent = np.zeros((n, n), bool)
     adjacent[i, j] = adjacent[j, i] = True
-    return adjacent @ many, _forest(adjacent)
+    return adjacent @ many, least_reached(adjacent)
 
 
 def embedding_classes(vectors: DataFrame, id_col: str, vec_col: str, label_col: str) -> DataFrame:
