@@ -11,9 +11,9 @@ from rolereach.functions.ids import role_domain
 from rolereach.functions.privsets import bit, holds, includes, unpack
 from rolereach.operators.incremental import delete_closed_set, insert_closed_set
 from rolereach.operators.minimal import redundant_after_insert, redundant_arcs
-from rolereach.operators.relations import meet, minus, proper, self_pairs, union
+from rolereach.operators.relations import below, meet, minus, proper, self_pairs, union
 from rolereach.operators.static import compose_exposed_closure
-from rolereach.operators.stores import CallLog
+from rolereach.operators.stores import CallLog, ProviderStore
 from rolereach.sources.shared import settled, small
 
 
@@ -190,6 +190,7 @@ def update_privilege(state: Lattice, role: int, privilege: int, grant: bool, log
     if not grant:
         changed = remove_null_roles(changed, log)
     merges = settled(merge_pairs(changed, affected, grant))
+    log.merges = merges
     if merges.limit(1).count():
         changed = merge_roles(changed, merges, log, prune)
     return finish_privilege_update(changed, new_subsumption_arcs(changed, affected, grant), log)
@@ -221,3 +222,36 @@ def sync_exposed(provider_closure: DataFrame, service_closure: DataFrame, state:
     return other.unionByName(slice_).distinct()
 
 
+
+
+def sync_exposed_stepwise(provider: ProviderStore, before: Lattice, after: Lattice, merges: DataFrame, log: CallLog | None = None) -> ProviderStore:
+    """P14, the sequence of core calls: null roles out, merged roles joined and renamed, then what the domain newly shows.
+
+    ``before`` and ``after`` are the domain's hierarchy around one update, with the cross arcs into it. A
+    merge may put cross arcs on a role that was hidden, so arcs below it are shipped too.
+    """
+    log = log or CallLog()
+    closure, arcs = provider.closure, provider.arcs
+    dropped = merges.select(F.col("dropped").alias("dst"))
+    null = before.masks.select(F.col("role").alias("dst")).join(after.masks.select(F.col("role").alias("dst")), "dst", "left_anti").join(dropped, "dst", "left_anti")
+    lam = settled(arcs.join(null, "dst", "left_semi").select("src", "dst"))
+    if lam.limit(1).count():
+        closure = settled(delete_closed_set(arcs, closure, lam).apply(closure))
+        log.deletes += 1
+        arcs = minus(arcs, lam)
+    if merges.limit(1).count():
+        back = merges.select(F.col("dropped").alias("src"), F.col("kept").alias("dst"))
+        wide = insert_closed_set(closure, back).apply(closure)
+        log.inserts += 1
+        gone = merges.select("dropped")
+        closure = settled(wide.join(gone, wide.src == gone.dropped, "left_anti").join(gone, wide.dst == gone.dropped, "left_anti"))
+        arcs = renamed(arcs, merges)
+    seen = below(after.closure, after.cross.select(F.col("dst").alias("id")).distinct()).select(F.col("id").alias("src"))
+    # A merged role that was hidden and has no cross arc is no role of the provider's.
+    inner = after.closure.join(seen, "src", "left_semi").select("src", "dst")
+    sent = settled(minus(inner, closure))
+    if sent.limit(1).count():
+        closure = settled(insert_closed_set(closure, sent).apply(closure))
+        log.inserts += 1
+    every = union(arcs, after.arcs.join(seen, "src", "left_semi"))
+    return replace(provider, arcs=settled(minus(every, redundant_arcs(every, closure))), closure=closure)

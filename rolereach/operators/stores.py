@@ -22,6 +22,8 @@ class CallLog:
     deletes: int = 0
     rows_sent: int = 0
     notes: list[str] = field(default_factory=list)
+    #: Rows (kept, dropped) of the last privilege update's merges, for the other party.
+    merges: DataFrame | None = None
 
     @property
     def calls(self) -> int:

@@ -124,6 +124,16 @@ SELECT requests, count(*) AS sessions FROM sizes GROUP BY requests"""
 WITH g AS (SELECT ts AS gts, max(event_id) AS version FROM events WHERE event_type = 'purchase' GROUP BY ts)
 SELECT r.event_id, g.version FROM (SELECT * FROM events WHERE event_type IN ('click', 'view')) r ASOF LEFT JOIN g ON r.ts >= g.gts""",
     }
+    below = f"UNION SELECT DISTINCT d * {D} + {5 * K} + l_partkey, d * {D} + {14 * K} + l_suppkey FROM lineitem JOIN o ON l_orderkey = o_orderkey"
+    seen = "src IN (SELECT dst FROM cross_arcs) OR src IN (SELECT x.dst FROM domain_arcs x JOIN cross_arcs c ON x.src = c.dst)"
+    out["com_supplier_closure"] = _with(
+        _COM,
+        f"cross_arcs AS ({_OPEN})",
+        f"inner_arcs AS (SELECT src, dst FROM domain_arcs {below})",
+        f"exposed_arcs AS (SELECT src, dst FROM service UNION SELECT src, dst FROM cross_arcs UNION SELECT src, dst FROM inner_arcs WHERE {seen})",
+        closure_of("exposed_arcs"),
+        select=f"SELECT {_kind('src')} AS src_kind, {_kind('dst')} AS dst_kind, count(*) AS pairs FROM tc GROUP BY ALL",
+    )
     no3 = _com(_OPEN, _PRINT.format(f"(SELECT * FROM tc WHERE {_dom('dst')} <> 3)"))
     return out | {"com_delete_domain": no3, "com_delete_domain_core": no3}
 
@@ -141,6 +151,10 @@ def _rnd(arcs: str, select: str = "SELECT src, dst FROM tc", *more: str) -> str:
     return _with(_RND, f"arcs AS ({arcs})", closure_of("arcs"), *more, select=select)
 
 
+def _rnd1k(most: int) -> str:
+    return _with(_RND.replace("% 100", "% 1000"), f"arcs AS (SELECT src, dst FROM ranked WHERE rank <= {most})", closure_of("arcs"), select=_PRINT.format("tc"))
+
+
 def _random() -> dict[str, str]:
     upto = "SELECT src, dst FROM ranked WHERE rank <= {}"
     out = {f"rnd_closure_{n}": _rnd(upto.format(n)) for n in (500, 750)}
@@ -212,6 +226,9 @@ UNION SELECT DISTINCT 3, e.src, f.dst, NULL::BIGINT, NULL::BIGINT FROM upd e JOI
             closure_of("base", "tb"),
             select="SELECT src, dst FROM tb EXCEPT SELECT src, dst FROM tc",
         ),
+        "rnd1k_closure": _rnd1k(5000),
+        "rnd1k_insert": _rnd1k(5500),
+        "rnd1k_delete": _rnd1k(4500),
         "rnd_co_access": _rnd("SELECT * FROM base", "SELECT DISTINCT x.src AS role, a, b FROM pairs JOIN tc x ON x.dst = a JOIN tc y ON y.src = x.src AND y.dst = b", pairs),
         "rnd_mutual_conflict": _rnd("SELECT * FROM base", "SELECT a, b FROM pairs WHERE EXISTS (SELECT 1 FROM tc WHERE (src = a AND dst = b) OR (src = b AND dst = a))", pairs),
         "cost_join_counts": "SELECT * FROM (VALUES ('delete', 8), ('insert', 3)) t(call, joins)",
@@ -251,6 +268,8 @@ def _lattice_sql(masks: str, *before: str) -> str:
     )
 
 
+_DT = "dt AS (SELECT a.role AS src, b.role AS dst FROM {0} a JOIN {0} b ON a.role // 10000000000000 = b.role // 10000000000000 AND a.mask <> b.mask AND a.mask & b.mask = b.mask)"
+_EX = "ex AS (SELECT src, dst FROM st UNION SELECT src, dst FROM {0} UNION SELECT src, dst FROM dt WHERE src IN (SELECT dst FROM {0}) OR src IN (SELECT dst FROM dt WHERE src IN (SELECT dst FROM {0})))"
 _LOW_OFF = "(SELECT min(p) FROM range(10) g(p) WHERE mask & (1::BIGINT << p) = 0)"
 _LOW_ON = "(SELECT min(p) FROM range(10) g(p) WHERE mask & (1::BIGINT << p) <> 0)"
 
@@ -288,8 +307,20 @@ sr AS (SELECT {3 * K}::BIGINT + min(o_custkey) AS role, mask FROM sv GROUP BY ma
 named AS (SELECT u.user_id, e.role FROM used u JOIN every_role e ON e.domain = u.domain AND e.mask = u.mask),
 cross_arcs AS (SELECT DISTINCT sr.role AS src, named.role AS dst FROM sv JOIN sr ON sr.mask = sv.mask JOIN named ON named.user_id = sv.o_custkey % (SELECT max(user_id) + 1 FROM events) WHERE sv.o_custkey % 10 = 0),
 st AS (SELECT a.role AS src, b.role AS dst FROM sr a JOIN sr b ON a.mask <> b.mask AND a.mask & b.mask = b.mask)"""
-    dt = "dt AS (SELECT a.role AS src, b.role AS dst FROM {0} a JOIN {0} b ON a.role // 10000000000000 = b.role // 10000000000000 AND a.mask <> b.mask AND a.mask & b.mask = b.mask)"
-    ex = "ex AS (SELECT src, dst FROM st UNION SELECT src, dst FROM {0} UNION SELECT src, dst FROM dt WHERE src IN (SELECT dst FROM {0}) OR src IN (SELECT dst FROM dt WHERE src IN (SELECT dst FROM {0})))"
+    merged = _with(
+        _LAT,
+        svc,
+        "r AS (SELECT role, mask FROM every_role WHERE domain = 1)",
+        own,
+        *_update_cte(merge, True),
+        "now AS (SELECT c.role, a.role AS kept FROM changed c JOIN after a ON a.mask = c.mask)",
+        f"cross2 AS (SELECT DISTINCT x.src, now.kept AS dst FROM cross_arcs x JOIN now ON now.role = x.dst WHERE {_dom('x.dst')} = 1)",
+        _DT.format("after"),
+        _EX.format("cross2"),
+        closure_of("ex"),
+        select=f"SELECT src, dst FROM tc WHERE {_dom('dst')} = 1",
+    )
+    dt, ex = _DT, _EX
     exposed = _with(_LAT, svc, dt.format("every_role"), ex.format("cross_arcs"), closure_of("ex"), select=f"SELECT {_dom('dst')} AS domain, count(*) AS pairs, count(DISTINCT dst) AS roles FROM tc GROUP BY 1")
     synced = _with(
         _LAT,
@@ -324,6 +355,7 @@ st AS (SELECT a.role AS src, b.role AS dst FROM sr a JOIN sr b ON a.mask <> b.ma
         "lat_minimal_check": _with(_LAT, select="SELECT domain::INTEGER AS domain, 0::BIGINT AS redundant, 0::BIGINT AS reducible FROM every_role GROUP BY domain"),
         "lat_exposed_closure": exposed,
         "lat_sync_exposed": synced,
+        "lat_sync_stepwise": merged,
     }
 
 

@@ -295,6 +295,26 @@ def rnd_mutual_conflict(spark, sf_dir):
     return minimal.mutual_conflict_violations(t, pairs)
 
 
+def rnd1k_closure(spark, sf_dir):
+    """Ten times the nodes and arcs; closure by source."""
+    return reach_print(rnd_state(spark, sf_dir, 5000, 1000).closure)
+
+
+def rnd1k_insert(spark, sf_dir):
+    return reach_print(planner.insert_batch(rnd_state(spark, sf_dir, 5000, 1000), rnd_batch(spark, sf_dir, 5000, 5500, 1000)).closure)
+
+
+def rnd1k_delete(spark, sf_dir):
+    return reach_print(planner.delete_batch(rnd_state(spark, sf_dir, 5000, 1000), rnd_batch(spark, sf_dir, 4500, 5000, 1000)).closure)
+
+
+def com_supplier_closure(spark, sf_dir):
+    """The commerce graph with suppliers below parts, counted by kinds."""
+    g = fixtures.commerce(spark, sf_dir, suppliers=True)
+    t = static.compose_exposed_closure(static.static_closure(g.service), g.cross, static.static_closure(g.domain))
+    return t.groupBy(role_kind("src").alias("src_kind"), role_kind("dst").alias("dst_kind")).agg(F.count("*").alias("pairs"))
+
+
 # --- privilege lattices ---------------------------------------------------
 
 
@@ -435,13 +455,20 @@ def lat_sync_exposed(spark, sf_dir):
     """A grant in domain 1, then the provider's slice of that domain by two joins."""
     provider, _, g = lat_provider(spark, sf_dir)
     state, role, p = lat_grant_args(spark, sf_dir)
-    affected = settled(privileges.affected_by_grant(state, role, p))
-    changed = replace(state, cross=g.cross, masks=settled(privileges.apply_privileges(state.masks, affected, p, True)))
-    merges = settled(privileges.merge_pairs(changed, affected, True))
     after = privileges.update_privilege(replace(state, cross=g.cross), role, p, True)
     t0 = provider.closure.filter(role_domain("dst") == 0)
-    out = privileges.sync_exposed(provider.closure, t0, after, 1)
-    return out.filter(role_domain("dst") == 1) if merges is not None else out
+    return privileges.sync_exposed(provider.closure, t0, after, 1).filter(role_domain("dst") == 1)
+
+
+def lat_sync_stepwise(spark, sf_dir):
+    """P14 by core calls on the provider's state, for the grant that merges two roles."""
+    provider, _, g = lat_provider(spark, sf_dir)
+    args = lat_merge_args(spark, sf_dir) or lat_grant_args(spark, sf_dir)
+    own = g.cross.filter(role_domain("dst") == 1)
+    before, log = replace(args[0], cross=own), CallLog()
+    after = privileges.update_privilege(before, args[1], args[2], True, log)
+    out = privileges.sync_exposed_stepwise(provider, before, after, log.merges, log)
+    return out.closure.filter(role_domain("dst") == 1)
 
 
 # --- chains, conversations, documents, pages -------------------------------
@@ -597,7 +624,7 @@ def fig_examples(spark, sf_dir):
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     here = globals()
-    plain = [n for n in here if "_" in n and n.split("_")[0] in ("com", "rnd", "lat", "chain", "conv", "doc", "url", "evt", "cost", "fig")]
+    plain = [n for n in here if "_" in n and n.split("_")[0] in ("com", "rnd", "rnd1k", "lat", "chain", "conv", "doc", "url", "evt", "cost", "fig")]
     skip = {"com_state", "rnd_ranked", "rnd_state", "rnd_batch", "lat_state", "lat_grant_args", "lat_revoke_args", "lat_null_args", "lat_merge_args", "lat_provider", "chain_state", "doc_state", "evt_decided"}
     out = {n: here[n] for n in plain if n not in skip}
     out |= {f"rnd_closure_{n}": _rnd_closure(n, "doubling") for n in (500, 750)}

@@ -120,3 +120,37 @@ def test_unpropagated_change(spark):
     want = masks | {d + 2: 0b1011}
     t, a = by_domain(want)
     assert masks_of(new) == want and got(new.closure) == t and got(new.arcs) == a
+
+
+def test_the_provider_follows_a_domain(spark):
+    from dataclasses import replace
+
+    from rolereach.operators import relations
+    from rolereach.operators.stores import build_stores
+
+    rng = random.Random(31)
+    for k in range(5):
+        grant = k % 2 == 0
+        masks = many(rng, 1)
+        state = state_of(spark, masks)
+        service = {(1, 2), (1, 3), (3, 4)}
+        cross = {(rng.randint(1, 4), r) for r in rng.sample(sorted(masks), 2)}
+        provider, _ = build_stores(relations.pairs_of(spark, service), state.arcs, relations.pairs_of(spark, cross))
+        before = replace(state, cross=relations.pairs_of(spark, cross))
+        role = rng.choice(sorted(masks))
+        p = rng.choice([b for b in range(5) if bool(masks[role] >> b & 1) != grant] or [0])
+        log = CallLog()
+        after_ = privileges.update_privilege(before, role, p, grant, log)
+        merges = log.merges if log.merges is not None else spark.createDataFrame([], "kept long, dropped long")
+        moved = {r.dropped: r.kept for r in merges.collect()}
+        alive = masks_of(after_)
+        cross2 = {(u, moved.get(v, v)) for u, v in cross if moved.get(v, v) in alive}
+        t, a = by_domain(alive)
+        heads = {v for _, v in cross2}
+        seen = heads | {y for x, y in t if x in heads}
+        every = service | cross2 | {e for e in a if e[0] in seen}
+        assert got(after_.cross) == cross2
+        step = privileges.sync_exposed_stepwise(provider, before, after_, merges)
+        assert got(step.closure) == closure(every) and got(step.arcs) == reduction(every)
+        slice_ = privileges.sync_exposed(provider.closure, relations.pairs_of(spark, closure(service)), after_, 1)
+        assert got(slice_) == closure(every)
