@@ -256,8 +256,10 @@ def learn(train: DataFrame, purity: float = 0.9, least: int = 3, shortest: int =
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         reader = Reader(CharacterModel(reading.grams))
         for b in batches:
-            made = [sorted(features_of(reader.words(t), shortest, longest)) for t in b.column(0).to_pylist()]
-            yield pa.RecordBatch.from_arrays([pa.array(made, pa.list_(pa.string())), b.column(1)], names=["f", "y"])
+            for lo in range(0, b.num_rows, 64):  # a text has many features: small batches go out
+                some = b.slice(lo, 64)
+                made = [sorted(features_of(reader.words(t), shortest, longest)) for t in some.column(0).to_pylist()]
+                yield pa.RecordBatch.from_arrays([pa.array(made, pa.list_(pa.string())), some.column(1)], names=["f", "y"])
 
     kind = train.schema["y"].dataType.simpleString()
     read_rows = written(train.select("text", "y").mapInArrow(read, f"f array<string>, y {kind}").withColumn("row", F.monotonically_increasing_id()), "read")
