@@ -12,7 +12,8 @@ word). Rules are found by covering: the rule that explains most labelled toxic t
 not yet explained, at high purity, comes next. So words that merely stand in copies of
 a toxic text are not learned once a rule explains those copies. A pure feature that
 covering passed over, because other rules explain its texts, is learned too if its texts
-show many different sets of rules, which copies do not. Support must be beyond chance. A
+are no copies: they show many different sets of rules, or their least word hashes mostly
+differ. Support must be beyond chance. A
 text scores as its strongest rule; a text without any gets the share of toxic texts
 among those without.
 
@@ -200,8 +201,8 @@ def evidence(toxic: float, clean: float, share: float) -> float:
     return toxic * math.log(p / share) + (clean * math.log((1 - p) / (1 - share)) if clean else 0.0)
 
 
-def cover(toxic: list[set[str]], clean: Counter, share: float, purity: float, enough: float = 12.0, sure: float = 20.0) -> tuple[dict[str, float], int]:
-    """Rules with their purity, and the number of toxic texts that none explains."""
+def cover(toxic: list[set[str]], marks: list[int], clean: Counter, share: float, purity: float, enough: float = 12.0, sure: float = 20.0, apart: float = 0.3) -> tuple[dict[str, float], int]:
+    """Rules with their purity, and the number of toxic texts that none explains. ``marks``: the least word hash of each text."""
     where: dict[str, list[int]] = {}
     for i, own in enumerate(toxic):
         for f in own:
@@ -231,8 +232,11 @@ def cover(toxic: list[set[str]], clean: Counter, share: float, purity: float, en
             sets[i].add(f)
     kinds = [hash(tuple(sorted(x))) for x in sets]
     for f, at in every.items():
-        if f not in rules and evidence(len({kinds[i] for i in at}), clean[f], share) >= sure:
-            rules[f] = pure[f]
+        if f not in rules:
+            differ = len({marks[i] for i in at})
+            own = max(len({kinds[i] for i in at}), differ if differ >= apart * len(at) else 0)
+            if evidence(own, clean[f], share) >= sure:
+                rules[f] = pure[f]
     return rules, int(left.sum())
 
 
@@ -262,16 +266,16 @@ def learn(train: DataFrame, purity: float = 0.9, least: int = 3, shortest: int =
                 yield pa.RecordBatch.from_arrays([pa.array(made, pa.list_(pa.string())), some.column(1)], names=["f", "y"])
 
     kind = train.schema["y"].dataType.simpleString()
-    read_rows = written(train.select("text", "y").mapInArrow(read, f"f array<string>, y {kind}").withColumn("row", F.monotonically_increasing_id()), "read")
+    read_rows = written(train.select("text", "y").mapInArrow(read, f"f array<string>, y {kind}").withColumns({"row": F.monotonically_increasing_id(), "mark": F.array_min(F.transform("f", lambda x: F.xxhash64(x)))}), "read")
     many = {r["y"]: r["n"] for r in read_rows.groupBy("y").agg(F.count("*").alias("n")).collect()}
-    flat = read_rows.select("row", "y", F.explode("f").alias("f"))
+    flat = read_rows.select("row", "y", "mark", F.explode("f").alias("f"))
     counts = flat.groupBy("f").agg(F.sum("y").alias("toxic"), F.sum(1 - F.col("y")).alias("clean"))
     counts = counts.filter((F.col("toxic") >= least) & (F.col("toxic") >= purity * (F.col("toxic") + F.col("clean") + 0.5)))
     candidates = written(counts.orderBy(F.col("toxic").desc(), "f").limit(most_rules), "candidates")
     clean = Counter({r["f"]: r["clean"] for r in candidates.collect()})
-    texts = flat.filter("y = 1").join(F.broadcast(candidates.select("f")), "f").groupBy("row").agg(F.collect_list("f").alias("f")).collect()
+    texts = flat.filter("y = 1").join(F.broadcast(candidates.select("f")), "f").groupBy("row", "mark").agg(F.collect_list("f").alias("f")).collect()
     share = many.get(1, 0) / max(1, sum(many.values()))
-    rules, unexplained = cover([set(r["f"]) for r in texts], clean, share, purity)
+    rules, unexplained = cover([set(r["f"]) for r in texts], [r["mark"] for r in texts], clean, share, purity)
     rest = unexplained + many.get(1, 0) - len(texts)
     base = rest / (rest + many.get(0, 0)) if rest + many.get(0, 0) else 0.0
     return Rules(rules, min(base, 0.49), grams, shortest, longest)
