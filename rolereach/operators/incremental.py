@@ -36,13 +36,23 @@ def through(closure: DataFrame, update: DataFrame, rows: int | None = None) -> D
     Ends of the update count as reaching themselves, so nodes new to the graph need no stored self-pair (M3).
     """
     e = small(update.select("src", "dst"), rows)
-    left = chain(closure, e).unionByName(update.select("src", "dst")).distinct()
-    return proper(onward(left, closure)).distinct()
+    left = settled(chain(closure, e).unionByName(update.select("src", "dst")).distinct())
+    return proper(chain(small(left), closure).unionByName(left)).distinct()
+
+
+def known_of(closure: DataFrame, rel: DataFrame) -> DataFrame:
+    """The pairs of a small relation that the closure holds: the closure is filtered in place, never shuffled."""
+    return meet(closure.select("src", "dst"), small(rel))
 
 
 def insert_closed_set(closure: DataFrame, update: DataFrame, rows: int | None = None) -> ClosureDelta:
-    """M1: two equi-joins and a set difference."""
-    return ClosureDelta(minus(through(closure, update, rows), closure), empty(closure))
+    """M1: two equi-joins, then the difference from what the closure holds.
+
+    The closure is scanned three times against broadcast sides; it is never shuffled while
+    the sets around the update stay within the checked size.
+    """
+    pairs = settled(through(closure, update, rows))
+    return ClosureDelta(minus(pairs, known_of(closure, pairs)), empty(closure))
 
 
 def delete_closed_set(arcs: DataFrame, closure: DataFrame, update: DataFrame, localise: bool = True, rows: int | None = None) -> ClosureDelta:
@@ -52,17 +62,17 @@ def delete_closed_set(arcs: DataFrame, closure: DataFrame, update: DataFrame, lo
     leave a suspect's source or enter a suspect's target. Without it (M2b) all are kept.
     """
     suspects, trusted, repaired = deletion_parts(arcs, closure, update, localise, rows)
-    return ClosureDelta(empty(closure), minus(meet(suspects, closure), repaired))
+    return ClosureDelta(empty(closure), minus(known_of(closure, suspects), repaired))
 
 
 def deletion_parts(arcs: DataFrame, closure: DataFrame, update: DataFrame, localise: bool = True, rows: int | None = None):
     """Suspects, trusted and repaired pairs of a deletion."""
     suspects = settled(through(closure, update, rows))  # read five times
-    trusted = minus(closure.select("src", "dst"), suspects)
+    trusted = minus(closure.select("src", "dst"), small(suspects))
     heads = tails = trusted
     if localise:
-        heads = trusted.join(suspects.select("src").distinct(), "src", "left_semi")
-        tails = trusted.join(suspects.select("dst").distinct(), "dst", "left_semi").select("src", "dst")
+        heads = trusted.join(small(suspects.select("src").distinct()), "src", "left_semi")
+        tails = trusted.join(small(suspects.select("dst").distinct()), "dst", "left_semi").select("src", "dst")
     surviving = minus(arcs.select("src", "dst"), small(update, rows))
     # x to p trusted or x = p; p to q a surviving arc or p = q; q to y trusted or q = y.
     first = heads.unionByName(self_pairs(suspects, "src"))
@@ -94,7 +104,7 @@ def delete_any_set(arcs: DataFrame, closure: DataFrame, update: DataFrame, rows:
             break
         proven = proven.unionByName(fresh)
         n += more
-    return ClosureDelta(empty(closure), minus(meet(suspects, closure), proven)), rounds
+    return ClosureDelta(empty(closure), minus(known_of(closure, suspects), proven)), rounds
 
 
 def replace_arcs(arcs: DataFrame, closure: DataFrame, old: DataFrame, new: DataFrame) -> tuple[DataFrame, DataFrame]:

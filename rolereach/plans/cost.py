@@ -14,8 +14,9 @@ from rolereach.operators.incremental import deletion_parts
 from rolereach.operators.minimal import conflict_violations, redundant_arcs, reducible_pairs
 from rolereach.operators.relations import differences
 from rolereach.operators.stores import CallLog
+from rolereach.sources import shared
 
-__all__ = ["CallLog", "elapsed", "join_count", "shuffle_count", "slope", "speed_up", "exactness", "minimality", "legality", "over_deletion"]
+__all__ = ["CallLog", "elapsed", "join_count", "joins_of", "shuffle_count", "slope", "speed_up", "exactness", "minimality", "legality", "over_deletion"]
 
 
 def elapsed(make: Callable[[], DataFrame], runs: int = 3, warm: int = 1) -> float:
@@ -46,6 +47,16 @@ def join_count(df: DataFrame) -> int:
     return sum(bool(re.search(r"\bJoin\b", line)) for line in plan.splitlines())
 
 
+def joins_of(call: Callable[[], DataFrame]) -> int:
+    """Z4 of a whole call: joins of its result's plan and of all plans it writes on the way."""
+    shared.RECORD = []
+    try:
+        out = call()
+        return join_count(out) + sum(map(join_count, shared.RECORD))
+    finally:
+        shared.RECORD = None
+
+
 def shuffle_count(df: DataFrame) -> int:
     """Exchanges in the physical plan before adaptive re-planning."""
     plan = df._jdf.queryExecution().executedPlan().toString()

@@ -231,7 +231,7 @@ UNION SELECT DISTINCT 3, e.src, f.dst, NULL::BIGINT, NULL::BIGINT FROM upd e JOI
         "rnd1k_delete": _rnd1k(4500),
         "rnd_co_access": _rnd("SELECT * FROM base", "SELECT DISTINCT x.src AS role, a, b FROM pairs JOIN tc x ON x.dst = a JOIN tc y ON y.src = x.src AND y.dst = b", pairs),
         "rnd_mutual_conflict": _rnd("SELECT * FROM base", "SELECT a, b FROM pairs WHERE EXISTS (SELECT 1 FROM tc WHERE (src = a AND dst = b) OR (src = b AND dst = a))", pairs),
-        "cost_join_counts": "SELECT * FROM (VALUES ('delete', 8), ('insert', 3)) t(call, joins)",
+        "cost_join_counts": "SELECT * FROM (VALUES ('delete', 10), ('insert', 4)) t(call, joins)",
         "cost_core_calls": "SELECT * FROM (VALUES ('cross_delete', true), ('cross_insert', true), ('privilege', true)) t(operation, within)",
         "cost_over_deletion": _with(
             _RND,

@@ -580,8 +580,8 @@ def cost_join_counts(spark, sf_dir):
     """Joins in the optimized plans of the core calls; constants at any scale."""
     state = rnd_state(spark, sf_dir)
     one = settled(rnd_batch(spark, sf_dir, 499, 500))
-    ins = cost.join_count(insert_closed_set(state.closure, one, 1).added)
-    dele = cost.join_count(delete_closed_set(state.arcs, state.closure, one, localise=False, rows=1).removed)
+    ins = cost.joins_of(lambda: insert_closed_set(state.closure, one, 1).added)
+    dele = cost.joins_of(lambda: delete_closed_set(state.arcs, state.closure, one, localise=False, rows=1).removed)
     return spark.createDataFrame([("delete", dele), ("insert", ins)], "call string, joins int")
 
 

@@ -8,6 +8,9 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+#: While a list, the plans that are written; see ``plans.cost.joins_of``.
+RECORD: list | None = None
+
 #: Rows up to which a relation of pairs is broadcast (16 bytes each: 32 MB).
 BROADCAST_ROWS = 2_000_000
 
@@ -31,6 +34,8 @@ def settled(df: DataFrame) -> DataFrame:
     Later plans start from files with known sizes, and a lost executor loses nothing.
     """
     spark = df.sparkSession
+    if RECORD is not None:
+        RECORD.append(df)
     path = f"{shared_dir(spark)}/settled-{uuid.uuid4().hex}"
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
