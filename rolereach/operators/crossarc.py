@@ -12,7 +12,7 @@ from rolereach.operators.incremental import ClosureDelta, delete_closed_set, ins
 from rolereach.operators.minimal import redundant_after_insert, redundant_arcs
 from rolereach.operators.relations import below, chain, empty, minus, pairs_of, proper, union
 from rolereach.operators.stores import CallLog, DomainStore, ProviderStore
-from rolereach.sources.shared import settled
+from rolereach.sources.shared import rows_of, settled
 
 
 def rejected(src: int, dst: int, closure: DataFrame | None = None) -> str | None:
@@ -42,9 +42,8 @@ def insert_cross_arc(provider: ProviderStore, domain: DomainStore, src: int, dst
         return replace(provider, declared=declared), domain, ClosureDelta(empty(asked), empty(asked))
     note = domain.message_below(src, dst)
     arcs, sent = settled(note.arcs), settled(note.pairs)
-    n = sent.count()
-    log.rows_sent += n + arcs.count()
-    delta = insert_closed_set(provider.closure, sent, n)
+    log.rows_sent += rows_of(sent) + rows_of(arcs)
+    delta = insert_closed_set(provider.closure, sent)
     log.inserts += 1
     closure = delta.apply(provider.closure)
     drop = redundant_after_insert(provider.arcs, closure, sent, exclude_self=False)
@@ -79,7 +78,7 @@ def delete_cross_arc(provider: ProviderStore, src: int, dst: int, log: CallLog |
     arcs = minus(provider.arcs, one)
     gone = settled(orphan_arcs(provider, arcs, cut, spark.createDataFrame([(dst,)], "id long")))
     fresh, delta = replace(provider, arcs=arcs, closure=cut, declared=declared), first
-    if gone.limit(1).count():
+    if rows_of(gone):
         # Close the set by one composition through the cut closure.
         middle = chain(gone, cut).unionByName(gone).distinct()
         sent = settled(union(gone, proper(chain(middle, gone))))
@@ -109,7 +108,7 @@ def apply_cross_batch(provider: ProviderStore, domain: DomainStore, inserts: Dat
     arcs = union(asked, minus(arcs, domain.shipped))
     inner = domain.closure.join(own, "src", "left_semi").select("src", "dst")
     sent = settled(union(asked, chain(asked, domain.closure), minus(inner, domain.shipped_pairs)))
-    delta = insert_closed_set(provider.closure, sent, sent.count())
+    delta = insert_closed_set(provider.closure, sent)
     log.inserts += 1
     closure = settled(delta.apply(provider.closure))
     every = union(provider.arcs, arcs)
@@ -138,7 +137,7 @@ def insert_domain_arc(provider: ProviderStore, domain: DomainStore, src: int, ds
         return provider, fresh_domain, none
     note = fresh_domain.message_below(src, dst)
     sent = settled(note.pairs)
-    log.rows_sent += sent.count()
+    log.rows_sent += rows_of(sent)
     delta = insert_closed_set(provider.closure, sent)
     log.inserts += 1
     closure = settled(delta.apply(provider.closure))

@@ -11,8 +11,8 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rolereach.operators.relations import chain, empty, meet, minus, onward, proper, self_pairs, union
-from rolereach.sources.shared import settled, small
+from rolereach.operators.relations import chain, empty, flipped, meet, minus, onward, proper, self_pairs, union
+from rolereach.sources.shared import BROADCAST_ROWS, rows_of, settled, small
 
 
 @dataclass
@@ -23,7 +23,10 @@ class ClosureDelta:
     removed: DataFrame
 
     def apply(self, closure: DataFrame) -> DataFrame:
-        return minus(closure, self.removed).select("src", "dst").unionByName(self.added.select("src", "dst"))
+        out = closure.select("src", "dst")
+        if getattr(self.removed, "_rows", None) != 0:
+            out = minus(out, self.removed).select("src", "dst")
+        return out if getattr(self.added, "_rows", None) == 0 else out.unionByName(self.added.select("src", "dst"))
 
     def rows(self) -> DataFrame:
         """Rows (src, dst, change)."""
@@ -69,16 +72,28 @@ def deletion_parts(arcs: DataFrame, closure: DataFrame, update: DataFrame, local
     """Suspects, trusted and repaired pairs of a deletion."""
     suspects = settled(through(closure, update, rows))  # read five times
     trusted = minus(closure.select("src", "dst"), small(suspects))
+    surviving = minus(arcs.select("src", "dst"), small(update, rows))
+    if not localise:
+        return suspects, trusted, _repair(suspects, trusted, surviving, False)
+    # Start from the side with fewer closure pairs: a hub reaches nearly all, but few reach its leaves, or the other way.
+    if _touching(closure, suspects, "src") <= _touching(closure, suspects, "dst"):
+        return suspects, trusted, _repair(suspects, trusted, surviving, True)
+    return suspects, trusted, flipped(_repair(flipped(suspects), flipped(trusted), flipped(surviving), True))
+
+
+def _touching(closure: DataFrame, suspects: DataFrame, column: str) -> int:
+    return closure.join(F.broadcast(suspects.select(column).distinct()) if rows_of(suspects) <= BROADCAST_ROWS else suspects.select(column).distinct(), column, "left_semi").count()
+
+
+def _repair(suspects: DataFrame, trusted: DataFrame, surviving: DataFrame, localise: bool) -> DataFrame:
+    """Suspects (x, y) with x to p trusted or x = p; p to q a surviving arc or p = q; q to y trusted or q = y."""
+    n = rows_of(suspects)
     heads = tails = trusted
     if localise:
-        heads = trusted.join(small(suspects.select("src").distinct()), "src", "left_semi")
-        tails = trusted.join(small(suspects.select("dst").distinct()), "dst", "left_semi").select("src", "dst")
-    surviving = minus(arcs.select("src", "dst"), small(update, rows))
-    # x to p trusted or x = p; p to q a surviving arc or p = q; q to y trusted or q = y.
-    first = heads.unionByName(self_pairs(suspects, "src"))
-    second = onward(first, surviving).distinct()
-    repaired = meet(suspects, onward(second, tails).distinct())
-    return suspects, trusted, repaired
+        heads = trusted.join(small(suspects.select("src").distinct(), n), "src", "left_semi").select("src", "dst")
+        tails = trusted.join(small(suspects.select("dst").distinct(), n), "dst", "left_semi").select("src", "dst")
+    second = onward(heads.unionByName(self_pairs(suspects, "src")), surviving).distinct()
+    return meet(suspects, onward(second, tails).distinct())
 
 
 def delete_any_set(arcs: DataFrame, closure: DataFrame, update: DataFrame, rows: int | None = None) -> tuple[ClosureDelta, int]:
@@ -93,13 +108,13 @@ def delete_any_set(arcs: DataFrame, closure: DataFrame, update: DataFrame, rows:
     # Trusted pairs that can extend a proof: those that leave a suspect's source and enter a suspect's target.
     heads = trusted.join(suspects.select("src").distinct(), "src", "left_semi").select("src", "dst", F.lit(1).alias("is_head"))
     tails = trusted.join(suspects.select("dst").distinct(), "dst", "left_semi").select("src", "dst", F.lit(0).alias("is_head"))
-    n, rounds, near = proven.count(), 1, None
+    n, rounds, near = rows_of(proven), 1, None
     while n:
         near = settled(heads.unionByName(tails)) if near is None else near
         first, last = (near.filter(F.col("is_head") == k).select("src", "dst").unionByName(proven) for k in (1, 0))
         fresh = settled(minus(meet(suspects, chain(first, last)), proven))
         rounds += 1
-        more = fresh.count()
+        more = rows_of(fresh)
         if not more:
             break
         proven = proven.unionByName(fresh)

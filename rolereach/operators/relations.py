@@ -11,11 +11,14 @@ from rolereach.schemas import PAIRS
 
 
 def empty(like: DataFrame) -> DataFrame:
-    return like.sparkSession.createDataFrame([], PAIRS)
+    return pairs_of(like.sparkSession, [])
 
 
 def pairs_of(spark, rows) -> DataFrame:
-    return spark.createDataFrame([tuple(map(int, r)) for r in rows], PAIRS)
+    rows = [tuple(map(int, r)) for r in rows]
+    out = spark.createDataFrame(rows, PAIRS)
+    out._rows = len(rows)
+    return out
 
 
 def proper(df: DataFrame) -> DataFrame:

@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from rolereach.operators.relations import below, chain, compose, minus, nodes_of, proper, union
 from rolereach.schemas import CyclicGraphError
-from rolereach.sources.shared import settled
+from rolereach.sources.shared import rows_of, settled
 
 METHODS = ("doubling", "seminaive", "sql", "levels")
 
@@ -20,10 +20,10 @@ def static_closure(arcs: DataFrame, method: str = "doubling") -> DataFrame:
 def _doubling(arcs: DataFrame) -> DataFrame:
     """S3: compose the closure so far with itself; rounds grow with the logarithm of the depth."""
     known = settled(proper(arcs).distinct())
-    n = known.count()
+    n = rows_of(known)
     while n:
         wider = settled(union(known, proper(chain(known, known))))
-        m = wider.count()
+        m = rows_of(wider)
         known = wider
         if m == n:
             break
@@ -35,7 +35,7 @@ def _seminaive(arcs: DataFrame) -> DataFrame:
     """Extend only the last round's new pairs by one arc."""
     arcs = settled(proper(arcs).distinct())
     known = fresh = arcs
-    while fresh.limit(1).count():
+    while rows_of(fresh):
         fresh = settled(minus(compose(fresh, arcs), known))
         known = settled(known.unionByName(fresh))
     return known
@@ -59,7 +59,7 @@ def _levels(arcs: DataFrame) -> DataFrame:
     """Nodes by level from the sinks up, each taking over its children's descendants."""
     arcs = settled(proper(arcs).distinct())
     left, done = arcs, None
-    while left.limit(1).count():
+    while rows_of(left):
         ready = left.select("src").distinct().join(left.groupBy("src").agg(F.count("*").alias("n")), "src")
         inner = left.select(F.col("src").alias("dst")).distinct()
         ready = ready.join(left.join(inner, "dst", "left_semi").select("src").distinct(), "src", "left_anti").select("src")

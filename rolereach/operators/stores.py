@@ -80,8 +80,8 @@ def build_stores(service: DataFrame, domain: DataFrame, cross: DataFrame, servic
     t0, ti = static_closure(service), static_closure(domain)
     closure = keep(compose_exposed_closure(t0, cross, ti))
     seen = exposed_roles(cross, ti).select(F.col("id").alias("src"))
-    shipped = domain.join(seen, "src", "left_semi").select("src", "dst")
-    shipped_pairs = ti.join(seen, "src", "left_semi").select("src", "dst")
+    shipped = keep(domain.join(seen, "src", "left_semi").select("src", "dst"))
+    shipped_pairs = keep(ti.join(seen, "src", "left_semi").select("src", "dst"))
     arcs = keep(reduce_graph(exposed_graph(service, cross, domain, ti), closure))
     nodes = nodes_of(service).unionByName(cross.select(F.col("src").alias("id"))).distinct() if service_nodes is None else service_nodes
     return ProviderStore(nodes, arcs, closure, cross), DomainStore(domain, ti, shipped, shipped_pairs)

@@ -5,7 +5,7 @@ from __future__ import annotations
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 #: While a list, the plans that are written; see ``plans.cost.joins_of``.
@@ -29,7 +29,7 @@ def shared_dir(spark: SparkSession) -> str:
 
 
 def settled(df: DataFrame) -> DataFrame:
-    """The relation computed once, written to the shared folder and read back.
+    """The relation computed once, written to the shared folder and read back; its rows are counted on the way.
 
     Later plans start from files with known sizes, and a lost executor loses nothing.
     """
@@ -37,8 +37,17 @@ def settled(df: DataFrame) -> DataFrame:
     if RECORD is not None:
         RECORD.append(df)
     path = f"{shared_dir(spark)}/settled-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    seen = Observation()
+    df.observe(seen, F.count(F.lit(1)).alias("rows")).write.parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._rows = seen.get["rows"]
+    return out
+
+
+def rows_of(df: DataFrame) -> int:
+    """The number of rows; known for relations that were settled."""
+    n = getattr(df, "_rows", None)
+    return df.count() if n is None else n
 
 
 def small(df: DataFrame, rows: int | None = None) -> DataFrame:
@@ -46,5 +55,6 @@ def small(df: DataFrame, rows: int | None = None) -> DataFrame:
 
     ``rows`` is a known count; without it the check reads at most the limit's rows.
     """
-    n = df.limit(BROADCAST_ROWS + 1).count() if rows is None else rows
+    n = getattr(df, "_rows", None) if rows is None else rows
+    n = df.limit(BROADCAST_ROWS + 1).count() if n is None else n
     return F.broadcast(df) if n <= BROADCAST_ROWS else df

@@ -10,6 +10,7 @@ from rolereach.functions import ids
 from rolereach.operators import access, incremental, relations
 from rolereach.plans import cost, sql_surface
 from rolereach.sources import storage, tables
+from rolereach.sources.shared import settled
 from rolereach.streaming import events
 
 
@@ -119,8 +120,10 @@ def test_streams(spark, tmp_path):
 def test_measures(spark, graph):
     arcs, t, g = graph
     d = relations.pairs_of(spark, [sorted(g)[0]])
-    plan = incremental.insert_closed_set(t, d, 1).added
-    assert cost.join_count(plan) == cost.join_count(incremental.insert_closed_set(t.unionByName(relations.pairs_of(spark, [(700, 701)])).distinct(), d, 1).added)
+    one, two = settled(t), settled(t.unionByName(relations.pairs_of(spark, [(700, 701)])))
+    joins = [cost.joins_of(lambda c=c: incremental.insert_closed_set(c, d, 1).added) for c in (one, two)]
+    assert joins == [4, 4]
+    assert cost.shuffle_count(relations.compose(one, two)) > 0 and cost.slope([1, 2, 3], [2.0, 4.0, 6.0]) == 2.0 and cost.speed_up(4.0, 2.0) == 2.0
     assert cost.shuffle_count(plan) > 0 and cost.slope([1, 2, 3], [2.0, 4.0, 6.0]) == 2.0 and cost.speed_up(4.0, 2.0) == 2.0
     assert cost.exactness(t, t) == 0 and cost.exactness(t, t.limit(1)) == t.count() - 1
     row = cost.over_deletion(arcs, t, d).first()
