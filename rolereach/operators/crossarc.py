@@ -108,11 +108,13 @@ def apply_cross_batch(provider: ProviderStore, domain: DomainStore, inserts: Dat
     arcs = union(asked, minus(arcs, domain.shipped))
     inner = domain.closure.join(own, "src", "left_semi").select("src", "dst")
     sent = settled(union(asked, chain(asked, domain.closure), minus(inner, domain.shipped_pairs)))
-    delta = insert_closed_set(provider.closure, sent)
+    delta = ClosureDelta(settled(insert_closed_set(provider.closure, sent).added), empty(asked))
     log.inserts += 1
-    closure = settled(delta.apply(provider.closure))
-    every = union(provider.arcs, arcs)
-    fresh = replace(provider, arcs=minus(every, redundant_arcs(every, closure)), closure=closure, declared=union(provider.declared, inserts) if provider.declared is not None else inserts)
+    closure = delta.apply(provider.closure)
+    # Old arcs can become redundant only through a sent pair; new ones through anything.
+    arcs = settled(arcs)
+    drop = redundant_after_insert(provider.arcs, closure, sent, exclude_self=False).unionByName(redundant_arcs(arcs, closure))
+    fresh = replace(provider, arcs=minus(union(provider.arcs, arcs), settled(drop)), closure=closure, declared=union(provider.declared, inserts) if provider.declared is not None else inserts)
     mirror = replace(domain, shipped=union(domain.shipped, arcs.filter(role_domain("src") != 0)), shipped_pairs=union(domain.shipped_pairs, inner))
     return fresh, mirror, delta
 
@@ -138,9 +140,9 @@ def insert_domain_arc(provider: ProviderStore, domain: DomainStore, src: int, ds
     note = fresh_domain.message_below(src, dst)
     sent = settled(note.pairs)
     log.rows_sent += rows_of(sent)
-    delta = insert_closed_set(provider.closure, sent)
+    delta = ClosureDelta(settled(insert_closed_set(provider.closure, sent).added), empty(one))
     log.inserts += 1
-    closure = settled(delta.apply(provider.closure))
+    closure = delta.apply(provider.closure)
     every = union(provider.arcs, note.arcs)
     mirror = replace(fresh_domain, shipped=union(domain.shipped, note.arcs), shipped_pairs=union(domain.shipped_pairs, sent))
     return replace(provider, arcs=minus(every, redundant_arcs(every, closure)), closure=closure), mirror, delta

@@ -16,7 +16,7 @@ from rolereach.sources.shared import small
 def redundant_arcs(arcs: DataFrame, closure: DataFrame, candidates: DataFrame | None = None) -> DataFrame:
     """Arcs whose ends are also joined through a role between them."""
     own = (arcs if candidates is None else candidates).select("src", "dst")
-    first = own.join(closure.select("src", F.col("dst").alias("mid")), "src")
+    first = own.join(closure.select("src", F.col("dst").alias("mid")), "src").filter("mid <> dst")
     return first.join(closure.select(F.col("src").alias("mid"), "dst"), ["mid", "dst"], "left_semi").select("src", "dst").distinct()
 
 

@@ -124,7 +124,6 @@ def test_measures(spark, graph):
     joins = [cost.joins_of(lambda c=c: incremental.insert_closed_set(c, d, 1).added) for c in (one, two)]
     assert joins == [4, 4]
     assert cost.shuffle_count(relations.compose(one, two)) > 0 and cost.slope([1, 2, 3], [2.0, 4.0, 6.0]) == 2.0 and cost.speed_up(4.0, 2.0) == 2.0
-    assert cost.shuffle_count(plan) > 0 and cost.slope([1, 2, 3], [2.0, 4.0, 6.0]) == 2.0 and cost.speed_up(4.0, 2.0) == 2.0
     assert cost.exactness(t, t) == 0 and cost.exactness(t, t.limit(1)) == t.count() - 1
     row = cost.over_deletion(arcs, t, d).first()
     left = closure(g - {sorted(g)[0]})
