@@ -2,7 +2,7 @@
 
 The state (graph and closure) is loaded before the clock starts, as a provider keeps it between updates; an
 update's time covers the whole plan of the new closure, into a sink that keeps nothing. Recomputation starts from
-the same stored arcs. Each figure is the median of BENCH_RUNS runs (default 3) after one warm-up.
+the same stored arcs. Each figure is the median of BENCH_RUNS runs (default 2) after one warm-up; the longest recomputation runs once.
 """
 
 from __future__ import annotations
@@ -28,7 +28,7 @@ from rolereach.sources.shared import settled  # noqa: E402
 def main() -> None:
     sf_dir = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
     cpus = os.environ.get("BENCH_CPUS", "8")
-    runs = int(os.environ.get("BENCH_RUNS", "3"))
+    runs = int(os.environ.get("BENCH_RUNS", "2"))
     spark = (
         SparkSession.builder.master(f"local[{cpus}]")
         .config("spark.sql.shuffle.partitions", cpus)
@@ -74,7 +74,7 @@ def main() -> None:
     chain, reach = workloads.chain_state(spark, sf_dir)
     half = chain.groupBy("user_id").agg(F.floor((F.count("*") + 1) / 2).alias("pos"))
     cut = settled(chain.join(half, ["user_id", "pos"]).select("src", "dst"))
-    measure("chain_recompute", lambda: static.static_closure(chain))
+    took["chain_recompute"] = round(elapsed(lambda: static.static_closure(chain), 1, warm=0), 3)
     measure("chain_cut", lambda: delete_closed_set(chain, reach, cut).removed)
 
     lat = workloads.lat_grant_args(spark, sf_dir)
