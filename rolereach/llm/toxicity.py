@@ -4,8 +4,9 @@ Writers hide words by look-alike characters, repeated letters and spacing. A tok
 with such signs becomes a lattice: each character may stand for itself, for the
 letters it looks like, for nothing (a mark), or for one more copy of the letter
 before it, each at a cost of the channel. The Viterbi path under a trigram model of
-characters restores the word. Runs of single characters set apart are joined first.
-Tokens of plain letters have one path only and stay.
+characters restores the word. Runs of single characters set apart are read joined, with and
+without the character at either end, and in words as the path cuts them.
+Tokens without a look-alike, an inner mark or a repeated letter have one path only and stay.
 
 Restored words are scored by a short list of learned rules (a word, or the start of a
 word). Rules are found by covering: the rule that explains most labelled toxic texts
@@ -40,10 +41,14 @@ from rolereach.llm.labelled import label_sample
 #: Look-alikes of letters, fixed values.
 LOOKS = {"0": "o", "1": "il", "3": "e", "4": "a", "5": "s", "6": "g", "7": "t", "8": "b", "9": "g", "@": "a", "$": "s", "!": "i", "|": "il", "+": "t", "€": "e", "(": "c", "£": "l"}
 WORD = re.compile(r"[^\W\d_]+")
-#: A token with a look-alike next to a letter, a mark between letters, or a letter three times in a row.
-_SIGNS = re.compile(r"[^\W\d_][0-9@$!|+€(£*._\-]+[^\W\d_]|^[0-9@$!|+€(£][^\W\d_]|[^\W\d_][0-9@$!|+€£]$|([^\W\d_])\1\1")
-#: Single characters set apart, at least three of them.
-_SPACED = re.compile(r"(?<![^\s])(?:[^\W_@$!|][ .\-_*]{1,2}){2,}[^\W_](?![^\W_])")
+_MARKS = "".join(c for c in LOOKS if not c.isdigit())
+#: A token with a look-alike anywhere, a mark between letters or digits, or a letter twice in a row.
+_SIGNS = re.compile(rf"[{re.escape(''.join(LOOKS))}]|[^\W_][\W_]+[^\W_]|([^\W\d_])\1")
+#: What may stand about a token without being part of it: with and without the look-alikes of letters.
+_ABOUT = (".,;:?!'\"()[]{}*#&%$", ".,;:?!'\"()[]{}*#&%", "")
+#: Single characters set apart by anything but letters and digits, at least three of them.
+_UNIT = rf"(?<![^\W_])(?:[^\W_]|[{re.escape(_MARKS)}])(?![^\W_])"
+_SPACED = re.compile(rf"{_UNIT}(?:(?:[^\w{re.escape(_MARKS)}]|_)*+{_UNIT}){{2,}}")
 _EDGE = "^"
 #: Costs of the channel in nats.
 LOOK, SELF_MARK, SKIP_MARK, REPEAT = 1.0, 16.0, 2.5, 1.0
@@ -83,7 +88,7 @@ def grams_of(word: str) -> Iterator[str]:
 
 
 def restore(token: str, model: CharacterModel) -> str:
-    """The cheapest reading of a token's character lattice."""
+    """The cheapest reading of a token's character lattice; white space may end a word or stand for nothing."""
     paths: dict[str, tuple[float, str]] = {_EDGE * 2: (0.0, "")}
     for c in token:
         letter = c.isalpha()
@@ -95,6 +100,11 @@ def restore(token: str, model: CharacterModel) -> str:
 
         for context, (cost, text) in paths.items():
             last = context[-1]
+            if c.isspace():
+                reach(context, cost, text)
+                if last != _EDGE:
+                    reach(_EDGE * 2, cost + model.cost(context, _EDGE), text + " ")
+                continue
             if letter:
                 reach(last + c, cost + model.cost(context, c), text + c)
             elif c.isdigit():
@@ -115,14 +125,14 @@ class Reader:
     """The words of texts as written and as restored."""
 
     def __init__(self, model: CharacterModel):
-        self.model, self.known = model, {}
+        self.model, self.known, self.runs = model, {}, {}
 
     def token_words(self, token: str) -> tuple[str, ...]:
         known = self.known.get(token)
         if known is None:
             words = WORD.findall(token)
-            if _SIGNS.search(token) or _SIGNS.search(token.strip(".,;:?!'\"()[]{}*#&%")):
-                for reading in {token, token.strip(".,;:?!'\"()[]{}*#&%$")}:
+            if _SIGNS.search(token):
+                for reading in {token.strip(about) for about in _ABOUT}:
                     if reading:
                         words += WORD.findall(restore(reading, self.model))
             known = tuple(set(words))
@@ -133,10 +143,22 @@ class Reader:
         return known
 
     def spaced(self, text: str) -> list[str]:
-        out = []
+        """Words of the runs of single characters: joined, without a neighbour at either end, and cut up by the model."""
+        out: list[str] = []
         for m in _SPACED.finditer(text):
-            joined = re.sub(r"[ .\-_*]", "", m.group())
-            out += [joined, restore(joined, self.model)]
+            run = m.group()
+            known = self.runs.get(run)
+            if known is None:
+                units = [c for c in run if c in LOOKS or c.isalnum()]
+                found = set(WORD.findall(restore(" ".join(units), self.model)))
+                for joined in {"".join(units[i:j]) for i in (0, 1) for j in (len(units), len(units) - 1)}:
+                    found.update(WORD.findall(joined), WORD.findall(restore(joined, self.model)))
+                known = tuple(found)
+                if len(run) < 48:
+                    if len(self.runs) > _MEMO:
+                        self.runs.clear()
+                    self.runs[run] = known
+            out += known
         return out
 
     def words(self, text: str | None) -> set[str]:

@@ -154,3 +154,13 @@ def test_viterbi_equals_all_paths():
         token = "".join(rng.choice("solidteag0134$!|*a") for _ in range(rng.randint(1, 7)))
         cost, text = plain_restore(token, model)
         assert toxicity.restore(token, model) == text, token
+
+
+def test_every_hidden_spelling_reaches_the_lattice():
+    words = ["stupid", "idiot", "asshole", "ass", "sex", "a", "you", "are", "the", "still", "solid", "student", "ideal", "pidgin", "lasting"]
+    reader = toxicity.Reader(toxicity.CharacterModel(Counter(g for w in words for g in toxicity.grams_of(w))))
+    ends = {"@$$hole": "asshole", "4$$": "ass", "a$$": "ass", "a55": "ass", "57upid": "stupid", "53x": "sex", "stuupiid": "stupid", "sttuuppiidd": "stupid", '("$tupid!")': "stupid", "s—t—u—p—i—d": "stupid"}
+    runs = ["a s t u p i d", "s t u p i d a", "x s t u p i d", '"s t u p i d"', "s\tt\tu\tp\ti\td", "s, t, u, p, i, d", "s t u p ! d", "$ t u p i d", "s / t / u / p / i / d", "s t u p i d fool", "y o u a r e s t u p i d"]
+    for text, word in (ends | {r: "stupid" for r in runs} | {"a i d i o t": "idiot", '"i d i o t"': "idiot"}).items():
+        assert word in reader.words(f"the {text} still"), text
+    assert reader.words("the student 22") == {"the", "student"}
