@@ -18,8 +18,8 @@ differ. Support must be beyond chance. A
 text scores as its strongest rule; a text without any gets the share of toxic texts
 among those without.
 
-Learning reads at most about ``most_per_class`` labelled rows of each class outside the
-held-out fold. Defined results: null and empty texts hold no rule; a null id is not held
+The character model counts all documents, labelled or not, and keeps every gram. The rules
+are learned from at most about ``most_per_class`` labelled rows of each class outside the held-out fold. Defined results: null and empty texts hold no rule; a null id is not held
 out; with no labels or no rule every text gets the base score.
 """
 
@@ -180,7 +180,7 @@ def features_of(words: set[str], shortest: int, longest: int) -> set[str]:
 
 
 class Rules:
-    """Learned rules and the model that restores words: tables of bounded size."""
+    """Learned rules and the grams of the model that restores words."""
 
     def __init__(self, rules: dict[str, float], base: float, grams: dict[str, int], shortest: int, longest: int):
         self.rules, self.base, self.grams, self.shortest, self.longest = rules, base, grams, shortest, longest
@@ -262,21 +262,46 @@ def cover(toxic: list[set[str]], marks: list[int], clean: Counter, share: float,
     return rules, int(left.sum())
 
 
-def learn(train: DataFrame, purity: float = 0.9, least: int = 3, shortest: int = 4, longest: int = 8, most_grams: int = 60_000, most_rules: int = 60_000) -> Rules:
-    """Rules from rows (text, y). The driver gets the most frequent grams and the candidate rules' texts, both bounded."""
-    text_batches(train.sparkSession)
+def count_grams(texts: DataFrame) -> DataFrame:
+    """Rows (g, n) for the one-column ``texts``: how often each 1-3-gram stands in all of them, summed within a task first."""
+    text_batches(texts.sparkSession)
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sums: Counter = Counter()
-        for b in batches:
-            for text in b.column(0).to_pylist():
-                for w, n in Counter(WORD.findall((text or "").lower())).items():
+        tokens: Counter = Counter()
+
+        def settle() -> None:
+            for token, n in tokens.items():
+                for w in WORD.findall(token):
                     for g in grams_of(w):
                         sums[g] += n
-        yield pa.RecordBatch.from_arrays([pa.array(list(sums), pa.string()), pa.array(list(sums.values()), pa.int64())], names=["g", "n"])
+            tokens.clear()
+
+        def table() -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array(list(sums), pa.string()), pa.array(list(sums.values()), pa.int64())], names=["g", "n"])
+
+        for b in batches:
+            for text in b.column(0).to_pylist():
+                tokens.update((text or "").lower().split())
+                if len(tokens) > _MEMO:
+                    settle()
+                    if len(sums) > 4 * _MEMO:
+                        yield table()
+                        sums.clear()
+        settle()
+        yield table()
+
+    return texts.mapInArrow(count, "g string, n long").groupBy("g").agg(F.sum("n").alias("n"))
 
-    grams = train.select("text").mapInArrow(count, "g string, n long").groupBy("g").agg(F.sum("n").alias("n"))
-    grams = {r["g"]: r["n"] for r in grams.orderBy(F.col("n").desc(), "g").limit(most_grams).collect()}
+
+def learn(train: DataFrame, texts: DataFrame, purity: float = 0.9, least: int = 3, shortest: int = 4, longest: int = 8, most_rules: int = 60_000) -> Rules:
+    """Rules from rows (text, y), read under the model of all ``texts`` (one column).
+
+    The driver gets every gram of the texts, a table that grows with their scripts and styles, and the candidate rules' texts.
+    """
+    text_batches(train.sparkSession)
+    every = count_grams(texts).toArrow()
+    grams = dict(zip(every.column("g").to_pylist(), every.column("n").to_pylist(), strict=True))
     reading = Rules({}, 0.0, grams, shortest, longest)
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -312,7 +337,7 @@ def score_toxicity(
     own = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
     # At most about two times most_per_class rows of two numbers: a proven bound.
     train = written(own.join(F.broadcast(taught), "id").select("text", "y"), "train")
-    rules = learn(train)
+    rules = learn(train, own.select("text"))
     kind = docs.schema[id_col].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

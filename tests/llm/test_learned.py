@@ -164,3 +164,22 @@ def test_every_hidden_spelling_reaches_the_lattice():
     for text, word in (ends | {r: "stupid" for r in runs} | {"a i d i o t": "idiot", '"i d i o t"': "idiot"}).items():
         assert word in reader.words(f"the {text} still"), text
     assert reader.words("the student 22") == {"the", "student"}
+
+
+def test_the_character_model_counts_every_document(spark, tables, monkeypatch):
+    _, docs, labels = tables
+    seen = {}
+    own = toxicity.learn
+
+    def learn(*args, **more):
+        rules = own(*args, **more)
+        seen.update(rules.grams)
+        return rules
+
+    monkeypatch.setattr(toxicity, "learn", learn)
+    monkeypatch.setattr(toxicity, "_MEMO", 40)  # so that tables go out between texts
+    unlabelled = spark.createDataFrame([(90000, "жук яма"), (90001, "жук")], "doc_id long, text string")
+    both = docs.select("doc_id", "text").unionByName(unlabelled)
+    toxicity.score_toxicity(both, labels)
+    want = Counter(g for r in both.collect() for w in toxicity.WORD.findall((r.text or "").lower()) for g in toxicity.grams_of(w))
+    assert seen["^^ж"] == 2 and seen == want
