@@ -97,12 +97,13 @@ def fit_budget(lengths: np.ndarray, counts: np.ndarray, budget: int) -> np.ndarr
     return take
 
 
-def mix(docs: DataFrame, seed: int = 17, weights: tuple[float, ...] = (1.0, 2.0, 3.0), most: int = 3, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source") -> DataFrame:
-    """One row per row of ``docs``: id, ``size``, ``source_size``, ``target``, ``copies`` and ``taken`` (size x copies)."""
+def mix(docs: DataFrame, seed: int = 17, weights: tuple[float, ...] = (1.0, 2.0, 3.0), most: int = 3, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", carry: tuple[str, ...] = ()) -> DataFrame:
+    """One row per row of ``docs``: id, ``size``, ``source_size``, ``target``, ``copies`` and ``taken`` (size x copies), and the columns ``carry``."""
     sized = docs.select(
         F.col(id_col).alias("id"),
         F.col(source_col).cast("string").alias("source"),
         word_count(F.col(text_col)).alias("size"),
+        *carry,
     ).withColumns(
         {
             "src": F.when(F.col("source").isNull(), "n").otherwise(F.concat(F.lit("s"), "source")),
@@ -130,9 +131,9 @@ def mix(docs: DataFrame, seed: int = 17, weights: tuple[float, ...] = (1.0, 2.0,
     portions = written(portions.select("src", "size", "portion", "whole", (F.col("extra") - F.col("before")).alias("room"), "n"), "portions")
     rows = sized.join(portions, ["src", "size", "portion"])
     cut = (F.col("room") > 0) & (F.col("room") < F.col("n"))
-    inside = Window.partitionBy("src", "size", "portion").orderBy("rank", "id")
+    inside = Window.partitionBy("src", "size", "portion").orderBy("rank", "id", *carry)
     chosen = rows.filter(cut).withColumn("extra", (F.row_number().over(inside) <= F.col("room")).cast("int"))
     others = rows.filter(~cut).withColumn("extra", (F.col("room") > 0).cast("int"))
     out = chosen.unionByName(others).join(targets, "src")
     copies = (F.col("whole") + F.col("extra")).cast("int")
-    return out.select(F.col("id").alias(id_col), "size", "source_size", "target", copies.alias("copies"), (F.col("size") * copies).cast("long").alias("taken"))
+    return out.select(F.col("id").alias(id_col), "size", "source_size", "target", copies.alias("copies"), (F.col("size") * copies).cast("long").alias("taken"), *carry)

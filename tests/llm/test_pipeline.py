@@ -36,3 +36,17 @@ def test_stages_on_odd_rows_and_empty_tables(spark):
 def test_every_query_is_registered():
     assert sorted(int(n[2:].split("_")[0]) for n in queries.queries()) == list(range(1, 11))
     assert os.path.exists(SF)
+
+
+def test_rows_that_share_an_id_are_judged_by_their_own_text(spark):
+    text = {k: " ".join(f"{k}{i}" for i in range(60)) for k in "abcdefg"}
+    near = text["a"].replace("a59", "other")
+    rows = [(1, text["a"]), (None, text["a"]), (None, text["b"]), (None, text["c"]), (None, text["c"]), (7, near), (7, text["d"]), (8, text["e"]), (8, text["e"]), (9, text["f"]), (9, text["f"] + " end"), (3, text["g"])]
+    docs = spark.createDataFrame([(i, t, "en", "a", len(t)) for i, t in rows], "doc_id long, text string, lang string, source string, n_chars long")
+    kept = corpus_pipeline.near_dedup(spark, docs, SF)
+    assert kept.columns == docs.columns
+    got = sorted((str(r.doc_id), r.text.split()[0][0]) for r in kept.collect())
+    assert got == sorted([("1", "a"), ("None", "b"), ("None", "c"), ("7", "d"), ("8", "e"), ("9", "f"), ("3", "g")])
+    some = docs.filter("doc_id IS NULL OR doc_id = 7")
+    mixed = corpus_pipeline.source_mix(spark, some, SF)
+    assert mixed.columns == docs.columns and mixed.count() == some.count()
