@@ -294,7 +294,7 @@ def count_grams(texts: DataFrame) -> DataFrame:
     return texts.mapInArrow(count, "g string, n long").groupBy("g").agg(F.sum("n").alias("n"))
 
 
-def learn(train: DataFrame, texts: DataFrame, purity: float = 0.9, least: int = 3, shortest: int = 4, longest: int = 8, most_rules: int = 60_000) -> Rules:
+def learn(train: DataFrame, texts: DataFrame, purity: float = 0.9, least: int = 3, shortest: int = 4, longest: int = 8) -> Rules:
     """Rules from rows (text, y), read under the model of all ``texts`` (one column).
 
     The driver gets every gram of the texts, a table that grows with their scripts and styles, and the candidate rules' texts.
@@ -316,9 +316,12 @@ def learn(train: DataFrame, texts: DataFrame, purity: float = 0.9, least: int =
     read_rows = written(train.select("text", "y").mapInArrow(read, f"f array<string>, y {kind}").withColumns({"row": F.monotonically_increasing_id(), "mark": F.array_min(F.transform("f", lambda x: F.xxhash64(x)))}), "read")
     many = {r["y"]: r["n"] for r in read_rows.groupBy("y").agg(F.count("*").alias("n")).collect()}
     flat = read_rows.select("row", "y", "mark", F.explode("f").alias("f"))
-    counts = flat.groupBy("f").agg(F.sum("y").alias("toxic"), F.sum(1 - F.col("y")).alias("clean"))
+    own = F.when(F.col("y") == 1, F.xxhash64("row"))
+    counts = flat.groupBy("f").agg(F.sum("y").alias("toxic"), F.sum(1 - F.col("y")).alias("clean"), F.bit_xor(own).alias("x"), F.bit_xor(F.xxhash64(own, F.lit(1))).alias("x2"))
     counts = counts.filter((F.col("toxic") >= least) & (F.col("toxic") >= purity * (F.col("toxic") + F.col("clean") + 0.5)))
-    candidates = written(counts.orderBy(F.col("toxic").desc(), "f").limit(most_rules), "candidates")
+    # Of features with the same texts only the most exact goes on, as in cover(): a whole word, else the longest start.
+    exact = F.max_by("f", F.struct(~F.endswith("f", F.lit("*")), F.length("f"), F.col("f")))
+    candidates = written(counts.groupBy("toxic", "clean", "x", "x2").agg(exact.alias("f")).select("f", "clean"), "candidates")
     clean = Counter({r["f"]: r["clean"] for r in candidates.collect()})
     texts = flat.filter("y = 1").join(F.broadcast(candidates.select("f")), "f").groupBy("row", "mark").agg(F.collect_list("f").alias("f")).collect()
     share = many.get(1, 0) / max(1, sum(many.values()))

@@ -183,3 +183,15 @@ def test_the_character_model_counts_every_document(spark, tables, monkeypatch):
     toxicity.score_toxicity(both, labels)
     want = Counter(g for r in both.collect() for w in toxicity.WORD.findall((r.text or "").lower()) for g in toxicity.grams_of(w))
     assert seen["^^ж"] == 2 and seen == want
+
+
+def test_copied_rare_words_do_not_push_out_a_rule(spark, monkeypatch):
+    seen = []
+    own = toxicity.cover
+    monkeypatch.setattr(toxicity, "cover", lambda toxic, *more: seen.extend(toxic) or own(toxic, *more))
+    copied = " ".join("rare" + "".join("abcdefghij"[int(c)] for c in f"{k:03d}") for k in range(300))
+    rows = [(copied, 1)] * 40 + [(f"lomi snarlix ta{'abcdefghij'[k % 10]}", 1) for k in range(20)] + [(f"lomi ta{'abcdefghij'[k % 10]}", 0) for k in range(60)]
+    train = spark.createDataFrame(rows, "text string, y int")
+    rules = toxicity.learn(train, train.select("text")).rules
+    assert "snarlix" in rules
+    assert len(set().union(*seen)) < 10  # one feature stands for all those of the copies
