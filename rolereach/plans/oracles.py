@@ -94,6 +94,7 @@ def _commerce() -> dict[str, str]:
         "com_insert_cross_arc": _com(n40.format(1), _PRINT.format("tc")),
         "com_insert_cross_arc_graph": _com(n40.format(1), _PRINT.format("exposed_arcs")),
         "com_cross_batch": _com(n40.format(40), _PRINT.format("tc")),
+        "com_cross_batch_whole": _com("SELECT src, dst FROM declared", _PRINT.format("tc")),
         "com_delete_cross_arc": _com(gone, _PRINT.format("tc")),
         "com_insert_domain": _com(_OPEN, _PRINT.format("tc")),
         "com_masked_customers": "SELECT c_custkey, CASE WHEN c_nationkey < 3 THEN c_name WHEN c_nationkey < 13 THEN substr(c_name, 1, 3) || '***' ELSE sha256(c_name) END AS shown FROM customer",
@@ -356,7 +357,7 @@ st AS (SELECT a.role AS src, b.role AS dst FROM sr a JOIN sr b ON a.mask <> b.ma
         "lat_exposed_closure": exposed,
         "lat_sync_exposed": synced,
         "lat_sync_stepwise": merged,
-    }
+    } | {f"{name}_whole": sql.replace(" WHERE o_custkey < 150", "").replace(" WHERE sv.o_custkey % 10 = 0", "") for name, sql in (("lat_exposed_closure", exposed), ("lat_sync_exposed", synced), ("lat_sync_stepwise", merged))}
 
 
 # --- the rest -------------------------------------------------------------

@@ -154,3 +154,11 @@ def test_the_provider_follows_a_domain(spark):
         assert got(step.closure) == closure(every) and got(step.arcs) == reduction(every)
         slice_ = privileges.sync_exposed(provider.closure, relations.pairs_of(spark, closure(service)), after_, 1)
         assert got(slice_) == closure(every)
+
+
+def test_the_whole_service_lattice_takes_every_customer(spark):
+    from rolereach.sources import fixtures
+
+    sf = "/root/testdata/sf0.01"
+    every = spark.read.parquet(f"{sf}/orders.parquet").select("o_custkey").distinct().count()
+    assert fixtures.service_masks(spark, sf, whole=True).count() == every > fixtures.service_masks(spark, sf).count()
