@@ -90,33 +90,39 @@ def grams_of(word: str) -> Iterator[str]:
 def restore(token: str, model: CharacterModel) -> str:
     """The cheapest reading of a token's character lattice; white space may end a word or stand for nothing."""
     paths: dict[str, tuple[float, str]] = {_EDGE * 2: (0.0, "")}
+    of = model.cost
     for c in token:
-        letter = c.isalpha()
+        letter, looks = c.isalpha(), LOOKS.get(c, "")
+        if letter and len(paths) == 1:  # the common case: one path, no repeat
+            [(context, (cost, text))] = paths.items()
+            if context[-1] != c:
+                paths = {context[-1] + c: (cost + of(context, c), text + c)}
+                continue
+        digit, space = c.isdigit(), c.isspace()
         after: dict[str, tuple[float, str]] = {}
-
-        def reach(context: str, cost: float, text: str, after=after) -> None:
-            if context not in after or (cost, text) < after[context]:
-                after[context] = (cost, text)
-
+        steps = []
         for context, (cost, text) in paths.items():
             last = context[-1]
-            if c.isspace():
-                reach(context, cost, text)
+            if space:
+                steps.append((context, cost, text))
                 if last != _EDGE:
-                    reach(_EDGE * 2, cost + model.cost(context, _EDGE), text + " ")
+                    steps.append((_EDGE * 2, cost + of(context, _EDGE), text + " "))
                 continue
             if letter:
-                reach(last + c, cost + model.cost(context, c), text + c)
-            elif c.isdigit():
-                reach(last + c, cost + SELF_MARK, text + c)
-            for look in LOOKS.get(c, ""):
-                reach(last + look, cost + LOOK + model.cost(context, look), text + look)
+                steps.append((last + c, cost + of(context, c), text + c))
+                if c == last:
+                    steps.append((context, cost + REPEAT, text))
+            elif digit:
+                steps.append((last + c, cost + SELF_MARK, text + c))
+            else:
+                steps.append((context, cost + SKIP_MARK, text))
+            for look in looks:
+                steps.append((last + look, cost + LOOK + of(context, look), text + look))
                 if look == last:
-                    reach(context, cost + REPEAT, text)
-            if letter and c == last:
-                reach(context, cost + REPEAT, text)
-            if not letter and not c.isdigit():
-                reach(context, cost + SKIP_MARK, text)
+                    steps.append((context, cost + REPEAT, text))
+        for context, cost, text in steps:
+            if context not in after or (cost, text) < after[context]:
+                after[context] = (cost, text)
         paths = after
     return min((cost + model.cost(context, _EDGE), text) for context, (cost, text) in paths.items())[1] if paths else ""
 
@@ -133,7 +139,7 @@ class Reader:
             words = WORD.findall(token)
             if _SIGNS.search(token):
                 for reading in {token.strip(about) for about in _ABOUT}:
-                    if reading:
+                    if _SIGNS.search(reading):  # others have one path
                         words += WORD.findall(restore(reading, self.model))
             known = tuple(set(words))
             if len(token) < 48:
@@ -262,33 +268,53 @@ def cover(toxic: list[set[str]], marks: list[int], clean: Counter, share: float,
     return rules, int(left.sum())
 
 
+def trigrams(text: str) -> Iterator[tuple[str, int]]:
+    """Each word trigram of a lower-case text, edges included, with its count; counted in arrays."""
+    codes = np.frombuffer(text.encode("utf-32-le"), np.uint32)
+    alphabet = [c for c in map(chr, np.flatnonzero(np.bincount(codes))) if WORD.match(c)]
+    if not alphabet:
+        return
+    place = np.zeros(max(int(codes.max()), ord(alphabet[-1])) + 1, np.int64)
+    place[[ord(c) for c in alphabet]] = np.arange(1, len(alphabet) + 1)
+    # 0 stands for the edge of a word.
+    seq = np.concatenate([[0, 0], place[codes], [0]])
+    last, middle = seq[2:], seq[1:-1]
+    first = np.where(middle > 0, seq[:-2], 0)
+    width = len(alphabet) + 1
+    found, n = np.unique(((first * width + middle) * width + last)[(last > 0) | (middle > 0)], return_counts=True)
+    signs = _EDGE + "".join(alphabet)
+    for k, many in zip(found.tolist(), n.tolist(), strict=True):
+        yield signs[k // width // width] + signs[k // width % width] + signs[k % width], many
+
+
 def count_grams(texts: DataFrame) -> DataFrame:
     """Rows (g, n) for the one-column ``texts``: how often each 1-3-gram stands in all of them, summed within a task first."""
     text_batches(texts.sparkSession)
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        sums: Counter = Counter()
-        tokens: Counter = Counter()
-
-        def settle() -> None:
-            for token, n in tokens.items():
-                for w in WORD.findall(token):
-                    for g in grams_of(w):
-                        sums[g] += n
-            tokens.clear()
+        threes: Counter = Counter()
 
         def table() -> pa.RecordBatch:
+            sums: Counter = Counter()
+            for g, n in threes.items():
+                for part in (g, g[1:], g[2], g[:2]) + ((_EDGE,) if g[2] == _EDGE else ()):
+                    sums[part] += n
+            threes.clear()
             return pa.RecordBatch.from_arrays([pa.array(list(sums), pa.string()), pa.array(list(sums.values()), pa.int64())], names=["g", "n"])
 
+        some, size = [], 0
         for b in batches:
             for text in b.column(0).to_pylist():
-                tokens.update((text or "").lower().split())
-                if len(tokens) > _MEMO:
-                    settle()
-                    if len(sums) > 4 * _MEMO:
+                some.append((text or "").lower())
+                size += len(some[-1])
+                if size > 20 * _MEMO:
+                    for g, n in trigrams("\n".join(some)):
+                        threes[g] += n
+                    some, size = [], 0
+                    if len(threes) > 4 * _MEMO:
                         yield table()
-                        sums.clear()
-        settle()
+        for g, n in trigrams("\n".join(some)):
+            threes[g] += n
         yield table()
 
     return texts.mapInArrow(count, "g string, n long").groupBy("g").agg(F.sum("n").alias("n"))

@@ -177,7 +177,7 @@ def test_the_character_model_counts_every_document(spark, tables, monkeypatch):
         return rules
 
     monkeypatch.setattr(toxicity, "learn", learn)
-    monkeypatch.setattr(toxicity, "_MEMO", 40)  # so that tables go out between texts
+    monkeypatch.setattr(toxicity, "_MEMO", 10)  # so that tables go out between texts
     unlabelled = spark.createDataFrame([(90000, "жук яма"), (90001, "жук")], "doc_id long, text string")
     both = docs.select("doc_id", "text").unionByName(unlabelled)
     toxicity.score_toxicity(both, labels)
