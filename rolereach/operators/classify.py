@@ -6,13 +6,11 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rolereach.operators.incremental import through
-from rolereach.operators.relations import chain, compose, minus, self_pairs, union
+from rolereach.operators import located
+from rolereach.operators.incremental import ClosureDelta, insert_closed_set, through
+from rolereach.operators.relations import chain, compose, empty, meet, minus, pairs_from, proper, self_pairs, union
 from rolereach.operators.static import static_closure
-from rolereach.sources.shared import settled, small
-
-#: Update sets up to which layers are found on the driver (a square of flags: 16 MB).
-DRIVER_ARCS = 4_000
+from rolereach.sources.shared import rows_of, settled, small
 
 
 def closure_with(closure: DataFrame, update: DataFrame) -> DataFrame:
@@ -77,31 +75,14 @@ def cartesian_blocks(update: DataFrame) -> DataFrame:
     return update.select("src", "dst").distinct().join(sets, "src").select("src", "dst", F.sha2(F.to_json("to"), 256).alias("block"))
 
 
-def collected(update: DataFrame) -> list[tuple[int, int]]:
-    """The distinct pairs of a small set, on the driver; a larger one is refused."""
-    rows = sorted({(r[0], r[1]) for r in update.select("src", "dst").distinct().limit(DRIVER_ARCS + 1).collect()})
-    if len(rows) > DRIVER_ARCS:
-        raise ValueError(f"an update set of more than {DRIVER_ARCS} arcs must be split by the caller")
-    return rows
-
-
-def _follows(closure: DataFrame, rows: list[tuple[int, int]]) -> np.ndarray:
-    """The matrix of which pair can follow which, from one semi-join of the closure with heads and tails."""
-    spark = closure.sparkSession
-    heads, tails = sorted({b for _, b in rows}), sorted({a for a, _ in rows})
-    local = lambda values, name: F.broadcast(spark.createDataFrame([(v,) for v in values], f"{name} long"))
-    hit = closure.join(local(heads, "src"), "src", "left_semi").join(local(tails, "dst"), "dst", "left_semi")
-    after: dict[int, set[int]] = {v: {v} for v in heads}
-    for r in hit.select("src", "dst").collect():
-        after[r[0]].add(r[1])
-    at: dict[int, list[int]] = {}
-    for i, (a, _) in enumerate(rows):
-        at.setdefault(a, []).append(i)
-    m = np.zeros((len(rows), len(rows)), bool)
-    for i, (_, b) in enumerate(rows):
-        for v in after[b]:
-            m[i, at.get(v, [])] = True
-    return m
+def _follows(closure: DataFrame, rows: np.ndarray) -> np.ndarray | None:
+    """The matrix of which pair can follow which, from one filtered scan; None beyond the bounds of ``located``."""
+    found = located.Nearby(closure).pairs(np.unique(rows[:, 1]), np.unique(rows[:, 0]))
+    if found is None or len(rows) ** 2 > located.CELLS:
+        return None
+    heads, tails = np.unique(rows[:, 1]), np.unique(rows[:, 0])
+    reach = located._flags(found, heads, tails) > 0
+    return reach[np.searchsorted(heads, rows[:, 1])][:, np.searchsorted(tails, rows[:, 0])]
 
 
 def layer_numbers(m: np.ndarray) -> np.ndarray:
@@ -119,31 +100,52 @@ def layer_numbers(m: np.ndarray) -> np.ndarray:
     return rank
 
 
-def antichain_layers(closure: DataFrame, update: DataFrame) -> DataFrame:
-    """Rows (src, dst, layer); pairs of a layer form an antichain before and after the update."""
-    rows = collected(update)
-    ranks = layer_numbers(_follows(closure, rows)) if rows else []
-    return update.sparkSession.createDataFrame([(a, b, int(k)) for (a, b), k in zip(rows, ranks, strict=True)], "src long, dst long, layer int")
-
+def antichain_layers(closure: DataFrame, update: DataFrame, strategy: str = "auto") -> DataFrame:
+    """Rows (src, dst, layer); pairs of a layer form an antichain before and after the update.
 
-def bridged_rows(closure: DataFrame, rows: list[tuple[int, int]]) -> list[tuple[int, int]]:
-    """See :func:`bridged`."""
-    if not rows:
-        return []
-    reach = _follows(closure, rows) | np.eye(len(rows), dtype=bool)
-    while True:
-        wider = (reach.astype(np.float32) @ reach.astype(np.float32)) > 0
-        if (wider == reach).all():
-            break
-        reach = wider
-    out = {(rows[i][0], rows[j][1]) for i, j in zip(*np.nonzero(reach), strict=True)}
-    return sorted(p for p in out if p[0] != p[1])
+    Small sets are layered from one matrix; any others by peeling: each round takes the pairs that no
+    open pair comes before, by two joins.
+    """
+    rows = located.local_rows(update) if strategy == "auto" else None
+    m = None if rows is None else _follows(closure, rows)
+    if m is not None:
+        made = [(int(a), int(b), int(k)) for (a, b), k in zip(rows, layer_numbers(m), strict=True)]
+        return update.sparkSession.createDataFrame(made, "src long, dst long, layer int")
+    left = settled(update.select("src", "dst").distinct())
+    follow = settled(meets(closure, left))
+    done, k = None, 0
+    while rows_of(left):
+        later = settled(follow.join(left, ["src", "dst"], "left_semi").select(F.col("to_src").alias("src"), F.col("to_dst").alias("dst")).distinct())
+        free = settled(minus(left, later).withColumn("layer", F.lit(k)))
+        if not rows_of(free):
+            raise ValueError("the set makes a cycle")
+        done = free if done is None else done.unionByName(free)
+        left, k = settled(meet(left, later)), k + 1
+    return update.sparkSession.createDataFrame([], "src long, dst long, layer int") if done is None else done
 
 
 def bridged(closure: DataFrame, update: DataFrame) -> DataFrame:
     """The pairs (tail of one, head of another) of the set's pairs that follow each other through the graph [design].
 
     Any insertion is exact with this set in place of the given one, so a batch that is
-    not closed needs one call as well. The set is small, so the driver finds it.
+    not closed needs one call as well. Each round doubles the number of pairs of the set that a chain holds.
     """
-    return update.sparkSession.createDataFrame(bridged_rows(closure, collected(update)), "src long, dst long")
+    known = settled(update.select("src", "dst").distinct())
+    n = rows_of(known)
+    middle = settled(meets(closure, known).select("dst", "to_src").distinct())
+    hop = middle.select(F.col("dst").alias("src"), F.col("to_src").alias("dst"))
+    while n and rows_of(middle):
+        known = settled(union(known, chain(chain(known, hop), known)))
+        if rows_of(known) == n:
+            break
+        n = rows_of(known)
+    return proper(known)
+
+
+def insert_any_set(closure: DataFrame, update: DataFrame, strategy: str = "auto") -> ClosureDelta:
+    """Insert arcs that need not form a closed set, in one call: the located form, or M1 on the bridged set."""
+    if strategy == "auto":
+        found = located.insertion(closure, update)
+        if found is not None:
+            return ClosureDelta(pairs_from(closure.sparkSession, found), empty(closure))
+    return insert_closed_set(closure, settled(bridged(closure, update)), strategy="joins")

@@ -7,92 +7,122 @@ from dataclasses import replace
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rolereach.functions.ids import role_domain
-from rolereach.operators.incremental import ClosureDelta, delete_closed_set, insert_closed_set
+from rolereach.functions.ids import DOMAIN
+from rolereach.operators.incremental import ClosureDelta, delete_any_set, delete_closed_set, insert_closed_set
 from rolereach.operators.minimal import redundant_after_insert, redundant_arcs
 from rolereach.operators.relations import below, chain, empty, minus, pairs_of, proper, union
 from rolereach.operators.stores import CallLog, DomainStore, ProviderStore
-from rolereach.sources.shared import rows_of, settled
+from rolereach.sources.shared import rows_of, settled, small
 
 
-def rejected(src: int, dst: int, closure: DataFrame | None = None) -> str | None:
-    """K3: why an arc may not be inserted, or None. A cross arc leaves the service graph; domains do not join each other."""
-    from rolereach.functions.ids import DOMAIN
+def rejected(src: int, dst: int, closure: DataFrame | None = None, providers: tuple[int, ...] = (0,), nodes: DataFrame | None = None) -> str | None:
+    """K3: why an arc may not be inserted, or None.
 
+    A cross arc leaves the service graph; domains do not join each other. With a ``closure`` an arc
+    within the service (of one provider or between providers) or a domain must not close a cycle; with
+    ``nodes`` (id) both ends must exist.
+    """
     a, b = src // DOMAIN, dst // DOMAIN
     if src == dst:
         return "self"
-    if a and a != b:
-        return "domain to domain" if b else "domain to service"
-    if closure is not None and a == b and closure.filter((F.col("src") == dst) & (F.col("dst") == src)).limit(1).count():
+    if a not in providers and a != b:
+        return "domain to service" if b in providers else "domain to domain"
+    if nodes is not None and nodes.filter(F.col("id").isin(src, dst)).select("id").distinct().count() < 2:
+        return "unknown role"
+    if closure is not None and (a == b or b in providers) and closure.filter((F.col("src") == dst) & (F.col("dst") == src)).limit(1).count():
         return "cycle"
     return None
 
 
+def _has(rel: DataFrame, src: int, dst: int) -> bool:
+    return bool(rel.filter((F.col("src") == src) & (F.col("dst") == dst)).limit(1).count())
+
+
+def _nothing(like: DataFrame) -> ClosureDelta:
+    return ClosureDelta(empty(like), empty(like))
+
+
 def insert_cross_arc(provider: ProviderStore, domain: DomainStore, src: int, dst: int, log: CallLog | None = None) -> tuple[ProviderStore, DomainStore, ClosureDelta]:
     """K1: one insertion. Stops without change if ``src`` already reaches ``dst`` (K1s)."""
     log = log or CallLog()
-    why = rejected(src, dst)
+    why = rejected(src, dst, providers=provider.providers)
     if why:
         raise ValueError(why)
-    spark = provider.arcs.sparkSession
-    asked = spark.createDataFrame([(src, dst)], "src long, dst long")
+    asked = pairs_of(provider.arcs.sparkSession, [(src, dst)])
     declared = union(provider.declared, asked) if provider.declared is not None else asked
-    if provider.closure.filter((F.col("src") == src) & (F.col("dst") == dst)).limit(1).count():
-        return replace(provider, declared=declared), domain, ClosureDelta(empty(asked), empty(asked))
+    if _has(provider.closure, src, dst):
+        return replace(provider, declared=declared), domain, _nothing(asked)
     note = domain.message_below(src, dst)
     arcs, sent = settled(note.arcs), settled(note.pairs)
     log.rows_sent += rows_of(sent) + rows_of(arcs)
-    delta = insert_closed_set(provider.closure, sent)
+    delta = insert_closed_set(provider.closure, sent).settle()
     log.inserts += 1
     closure = delta.apply(provider.closure)
     drop = redundant_after_insert(provider.arcs, closure, sent, exclude_self=False)
     fresh = replace(provider, arcs=union(minus(provider.arcs, drop), arcs), closure=closure, declared=declared)
-    mirror = replace(domain, shipped=union(domain.shipped, arcs.filter(role_domain("src") != 0)), shipped_pairs=union(domain.shipped_pairs, sent.filter(role_domain("src") != 0)))
+    mirror = replace(domain, shipped=union(domain.shipped, arcs.filter(~provider.is_service("src"))), shipped_pairs=union(domain.shipped_pairs, sent.filter(~provider.is_service("src"))))
     return fresh, mirror, delta
 
 
 def orphan_arcs(provider: ProviderStore, arcs: DataFrame, closure: DataFrame, heads: DataFrame) -> DataFrame:
-    """Arcs at or below ``heads`` whose source no service role reaches any more."""
-    cand = arcs.join(below(closure, heads).select(F.col("id").alias("src")), "src", "left_semi").select("src", "dst")
-    served = closure.join(provider.service_nodes.select(F.col("id").alias("src")), "src", "left_semi").select(F.col("dst").alias("src")).distinct()
-    own = provider.service_nodes.select(F.col("id").alias("src"))
-    return cand.join(served.unionByName(own), "src", "left_anti").select("src", "dst")
+    """Arcs at or below ``heads`` whose source no service role reaches any more.
 
+    Only the pairs into those sources are looked at: two scans of the closure against broadcast ids.
+    """
+    own = settled(below(closure, heads))
+    up = settled(closure.join(small(own.select(F.col("id").alias("dst"))), "dst", "left_semi").select("src", "dst"))
+    served = provider.service_nodes.select(F.col("id").alias("src")).join(small(up.select("src").distinct(), rows_of(up)), "src", "left_semi")
+    reached = up.join(served, "src", "left_semi").select(F.col("dst").alias("id"))
+    itself = provider.service_nodes.select("id").join(small(own), "id", "left_semi")
+    lost = settled(own.join(reached.unionByName(itself), "id", "left_anti"))
+    return arcs.join(small(lost.select(F.col("id").alias("src"))), "src", "left_semi").select("src", "dst")
 
-def delete_cross_arc(provider: ProviderStore, src: int, dst: int, log: CallLog | None = None, remember: DomainStore | None = None) -> tuple[ProviderStore, ClosureDelta]:
-    """K2: two deletions. An arc that the provider does not hold is a no-op.
 
-    ``remember`` (N3): re-insert declared cross arcs that had been dropped as redundant and no longer are.
+def delete_cross_set(provider: ProviderStore, gone: DataFrame, log: CallLog | None = None, remember: DomainStore | None = None) -> tuple[ProviderStore, ClosureDelta]:
+    """K2 for any number of cross arcs: one deletion of the arcs, one of what they alone exposed.
+
+    Arcs that the provider does not hold are only undeclared. ``remember`` (N3): declared cross arcs that had been dropped as
+    redundant and no longer are come back by one insertion.
     """
     log = log or CallLog()
-    spark = provider.arcs.sparkSession
-    one = pairs_of(spark, [(src, dst)])
-    declared = minus(provider.declared, one) if provider.declared is not None else None
-    if not provider.arcs.filter((F.col("src") == src) & (F.col("dst") == dst)).limit(1).count():
-        return replace(provider, declared=declared), ClosureDelta(empty(one), empty(one))
-    # The delta is settled, never the closure: the cut closure is read as closure less delta.
-    first = ClosureDelta(empty(one), settled(delete_closed_set(provider.arcs, provider.closure, one, rows=1).removed))
-    log.deletes += 1
-    cut = first.apply(provider.closure)
-    arcs = minus(provider.arcs, one)
-    gone = settled(orphan_arcs(provider, arcs, cut, spark.createDataFrame([(dst,)], "id long")))
-    fresh, delta = replace(provider, arcs=arcs, closure=cut, declared=declared), first
-    if rows_of(gone):
-        # Close the set by one composition through the cut closure.
-        middle = chain(gone, cut).unionByName(gone).distinct()
-        sent = settled(union(gone, proper(chain(middle, gone))))
-        second = ClosureDelta(empty(one), settled(delete_closed_set(arcs, cut, sent).removed))
+    held = _kept_rows(gone, settled(gone.select("src", "dst").join(provider.arcs.select("src", "dst"), ["src", "dst"], "left_semi").distinct()))
+    declared = minus(provider.declared, gone) if provider.declared is not None else None
+    fresh, delta = replace(provider, declared=declared), _nothing(gone)
+    if rows_of(held):
+        # The delta is settled, never the closure: the cut closure is read as closure less delta.
+        delta = delete_any_set(provider.graph(), provider.closure, held)[0].settle()
         log.deletes += 1
-        fresh = replace(fresh, arcs=minus(arcs, gone), closure=second.apply(cut))
-        delta = ClosureDelta(empty(one), first.removed.unionByName(second.removed))
+        cut, arcs = delta.apply(provider.closure), minus(provider.arcs, held)
+        lost = settled(orphan_arcs(provider, arcs, cut, held.select(F.col("dst").alias("id")).distinct()))
+        fresh = replace(fresh, arcs=arcs, closure=cut)
+        if rows_of(lost):
+            # Close the set by one composition through the cut closure.
+            middle = chain(lost, cut).unionByName(lost).distinct()
+            sent = settled(union(lost, proper(chain(middle, lost))))
+            second = delete_closed_set(arcs, cut, sent).settle()
+            log.deletes += 1
+            fresh = replace(fresh, arcs=minus(arcs, lost), closure=second.apply(cut))
+            delta = ClosureDelta(empty(gone), delta.removed.unionByName(second.removed))
     if remember is not None and declared is not None:
-        for r in minus(declared, fresh.closure).collect():
-            fresh, remember, again = insert_cross_arc(fresh, remember, r["src"], r["dst"], log)
-            delta = ClosureDelta(delta.added.unionByName(again.added), delta.removed)
+        back = settled(minus(declared, fresh.closure))
+        if rows_of(back):
+            fresh, _, again = apply_cross_batch(fresh, remember, back, log)
+            delta = ClosureDelta(again.added, delta.removed)
     return fresh, delta
 
 
+def _kept_rows(asked: DataFrame, held: DataFrame) -> DataFrame:
+    """``held`` with the driver's copy of ``asked``, if nothing was lost on the way."""
+    if getattr(asked, "_local", None) is not None and getattr(asked, "_rows", None) == held._rows:
+        held._local = asked._local
+    return held
+
+
+def delete_cross_arc(provider: ProviderStore, src: int, dst: int, log: CallLog | None = None, remember: DomainStore | None = None) -> tuple[ProviderStore, ClosureDelta]:
+    """K2: two deletions. An arc that the provider does not hold is a no-op."""
+    return delete_cross_set(provider, pairs_of(provider.arcs.sparkSession, [(src, dst)]), log, remember)
+
+
 def apply_cross_batch(provider: ProviderStore, domain: DomainStore, inserts: DataFrame, log: CallLog | None = None) -> tuple[ProviderStore, DomainStore, ClosureDelta]:
     """K4: many cross arcs in one insertion.
 
@@ -101,87 +131,107 @@ def apply_cross_batch(provider: ProviderStore, domain: DomainStore, inserts: Dat
     one call is exact.
     """
     log = log or CallLog()
-    asked = settled(minus(inserts.select("src", "dst").distinct(), provider.closure))
-    heads = asked.select(F.col("dst").alias("id")).distinct()
-    own = below(domain.closure, heads).select(F.col("id").alias("src"))
-    arcs = domain.arcs.join(own, "src", "left_semi").select("src", "dst")
-    arcs = union(asked, minus(arcs, domain.shipped))
-    inner = domain.closure.join(own, "src", "left_semi").select("src", "dst")
-    sent = settled(union(asked, chain(asked, domain.closure), minus(inner, domain.shipped_pairs)))
-    delta = ClosureDelta(settled(insert_closed_set(provider.closure, sent).added), empty(asked))
+    inserts = inserts if getattr(inserts, "_rows", None) is not None else settled(inserts.select("src", "dst").distinct())
+    asked = settled(minus(inserts.select("src", "dst").distinct(), known_pairs(provider.closure, inserts)))
+    heads = settled(asked.select(F.col("dst").alias("id")).distinct())
+    at = small(settled(below(domain.closure, heads)).select(F.col("id").alias("src")))
+    arcs = domain.arcs.join(at, "src", "left_semi").select("src", "dst")
+    arcs = settled(union(asked, minus(arcs, domain.shipped)))
+    inner = domain.closure.join(at, "src", "left_semi").select("src", "dst")
+    sent = settled(union(asked, chain(small(asked), domain.closure), minus(inner, domain.shipped_pairs)))
+    log.rows_sent += rows_of(sent) + rows_of(arcs)
+    delta = insert_closed_set(provider.closure, sent).settle()
     log.inserts += 1
     closure = delta.apply(provider.closure)
     # Old arcs can become redundant only through a sent pair; new ones through anything.
-    arcs = settled(arcs)
-    drop = redundant_after_insert(provider.arcs, closure, sent, exclude_self=False).unionByName(redundant_arcs(arcs, closure))
-    fresh = replace(provider, arcs=minus(union(provider.arcs, arcs), settled(drop)), closure=closure, declared=union(provider.declared, inserts) if provider.declared is not None else inserts)
-    mirror = replace(domain, shipped=union(domain.shipped, arcs.filter(role_domain("src") != 0)), shipped_pairs=union(domain.shipped_pairs, inner))
+    every = union(provider.arcs, arcs)
+    drop = settled(union(redundant_after_insert(provider.arcs, closure, sent, exclude_self=False), redundant_arcs(every, closure, arcs)))
+    fresh = replace(provider, arcs=minus(every, drop), closure=closure, declared=union(provider.declared, inserts) if provider.declared is not None else inserts)
+    mirror = replace(domain, shipped=union(domain.shipped, arcs.filter(~provider.is_service("src"))), shipped_pairs=union(domain.shipped_pairs, inner))
     return fresh, mirror, delta
 
 
+def known_pairs(closure: DataFrame, asked: DataFrame) -> DataFrame:
+    """The asked pairs that the closure holds, the closure filtered in place."""
+    return closure.select("src", "dst").join(small(asked.select("src", "dst")), ["src", "dst"], "left_semi")
+
+
 def insert_domain_arc(provider: ProviderStore, domain: DomainStore, src: int, dst: int, log: CallLog | None = None) -> tuple[ProviderStore, DomainStore, ClosureDelta]:
-    """K5: an arc inside a domain. The provider hears of it only if its source is exposed."""
+    """K5: an arc inside a domain. The provider hears of it only if its source is exposed; an arc that is redundant changes nothing."""
     log = log or CallLog()
-    why = rejected(src, dst, domain.closure)
+    why = rejected(src, dst, domain.closure, provider.providers)
     if why:
         raise ValueError(why)
-    spark = domain.arcs.sparkSession
-    one = pairs_of(spark, [(src, dst)])
+    one = pairs_of(domain.arcs.sparkSession, [(src, dst)])
+    if _has(domain.closure, src, dst):
+        return provider, domain, _nothing(one)
     own = insert_closed_set(domain.closure, one, 1)
     log.inserts += 1
-    wide = settled(own.apply(domain.closure))
+    wide = own.apply(domain.closure)
     arcs = union(domain.arcs, one)
-    arcs = minus(arcs, redundant_after_insert(arcs, wide, one))
+    arcs = minus(arcs, settled(redundant_after_insert(arcs, wide, one)))
     fresh_domain = replace(domain, arcs=arcs, closure=wide)
-    exposed = provider.closure.filter((F.col("dst") == src) & (role_domain("src") == 0)).limit(1).count()
-    none = ClosureDelta(empty(one), empty(one))
+    exposed = provider.closure.filter((F.col("dst") == src) & provider.is_service("src")).limit(1).count()
     if not exposed:
-        return provider, fresh_domain, none
+        return provider, fresh_domain, _nothing(one)
     note = fresh_domain.message_below(src, dst)
-    sent = settled(note.pairs)
-    log.rows_sent += rows_of(sent)
-    delta = ClosureDelta(settled(insert_closed_set(provider.closure, sent).added), empty(one))
+    sent, new = settled(note.pairs), settled(note.arcs)
+    log.rows_sent += rows_of(sent) + rows_of(new)
+    delta = insert_closed_set(provider.closure, sent).settle()
     log.inserts += 1
     closure = delta.apply(provider.closure)
-    every = union(provider.arcs, note.arcs)
-    mirror = replace(fresh_domain, shipped=union(domain.shipped, note.arcs), shipped_pairs=union(domain.shipped_pairs, sent))
-    return replace(provider, arcs=minus(every, redundant_arcs(every, closure)), closure=closure), mirror, delta
+    drop = settled(redundant_after_insert(provider.arcs, closure, sent, exclude_self=False))
+    mirror = replace(fresh_domain, shipped=union(domain.shipped, new), shipped_pairs=union(domain.shipped_pairs, sent))
+    return replace(provider, arcs=union(minus(provider.arcs, drop), new), closure=closure), mirror, delta
 
 
 def delete_domain_arc(provider: ProviderStore, domain: DomainStore, src: int, dst: int, log: CallLog | None = None) -> tuple[ProviderStore, DomainStore, ClosureDelta]:
     """K5: the domain deletes an arc; the provider drops it and what it alone exposed."""
     log = log or CallLog()
-    spark = domain.arcs.sparkSession
-    one = pairs_of(spark, [(src, dst)])
+    one = pairs_of(domain.arcs.sparkSession, [(src, dst)])
     own = delete_closed_set(domain.arcs, domain.closure, one, rows=1)
     log.deletes += 1
-    less = replace(domain, arcs=minus(domain.arcs, one), closure=settled(own.apply(domain.closure)), shipped=minus(domain.shipped, one))
-    if not provider.arcs.filter((F.col("src") == src) & (F.col("dst") == dst)).limit(1).count():
-        return provider, less, ClosureDelta(empty(one), empty(one))
+    less = replace(domain, arcs=minus(domain.arcs, one), closure=own.apply(domain.closure), shipped=minus(domain.shipped, one))
+    if not _has(provider.arcs, src, dst):
+        return provider, less, _nothing(one)
     fresh, delta = delete_cross_arc(provider, src, dst, log)
     # What the cut hid is no longer shipped.
-    gone = minus(provider.arcs, fresh.arcs)
+    gone = settled(minus(provider.arcs, fresh.arcs))
     return fresh, replace(less, shipped=minus(less.shipped, gone), shipped_pairs=minus(less.shipped_pairs, delta.removed)), delta
 
 
 def insert_service_arc(provider: ProviderStore, src: int, dst: int, log: CallLog | None = None) -> tuple[ProviderStore, ClosureDelta]:
-    """A single hierarchy arc of the service graph."""
+    """A single hierarchy arc of the service graph, of one provider or from one provider to another. A redundant arc is only declared."""
     log = log or CallLog()
-    why = rejected(src, dst, provider.closure)
+    why = rejected(src, dst, provider.closure, provider.providers)
     if why:
         raise ValueError(why)
     one = pairs_of(provider.arcs.sparkSession, [(src, dst)])
-    delta = insert_closed_set(provider.closure, one, 1)
+    declared = one if provider.service is None else union(provider.service, one)
+    if _has(provider.closure, src, dst):
+        return replace(provider, service=declared), _nothing(one)
+    delta = insert_closed_set(provider.closure, one, 1).settle()
     log.inserts += 1
     closure = delta.apply(provider.closure)
     every = union(provider.arcs, one)
-    return replace(provider, arcs=minus(every, redundant_arcs(every, closure)), closure=closure), delta
+    return replace(provider, arcs=minus(every, settled(redundant_after_insert(every, closure, one))), closure=closure, service=declared), delta
 
 
 def delete_service_arc(provider: ProviderStore, src: int, dst: int, log: CallLog | None = None) -> tuple[ProviderStore, ClosureDelta]:
-    """Service roles stay in the graph, so nothing becomes an orphan unless no role of the service reaches it."""
+    """Service roles stay in the graph. Declared arcs that were redundant hold what they join, and come back to the minimal graph."""
+    return delete_service_set(provider, pairs_of(provider.arcs.sparkSession, [(src, dst)]), log)
+
+
+def delete_service_set(provider: ProviderStore, gone: DataFrame, log: CallLog | None = None) -> tuple[ProviderStore, ClosureDelta]:
+    """U7 for any set of hierarchy arcs of the service: one deletion."""
     log = log or CallLog()
-    one = pairs_of(provider.arcs.sparkSession, [(src, dst)])
-    delta = delete_closed_set(provider.arcs, provider.closure, one, rows=1)
+    service = None if provider.service is None else minus(provider.service, gone)
+    delta = delete_any_set(provider.graph(), provider.closure, gone)[0].settle()
     log.deletes += 1
-    return replace(provider, arcs=minus(provider.arcs, one), closure=delta.apply(provider.closure)), delta
+    closure, arcs = delta.apply(provider.closure), minus(provider.arcs, gone)
+    if service is not None:
+        spare = settled(minus(service, arcs))
+        if rows_of(spare):
+            every = union(arcs, spare)
+            arcs = minus(every, settled(redundant_arcs(every, closure, spare)))
+    return replace(provider, arcs=arcs, closure=closure, service=service), delta

@@ -1,7 +1,9 @@
 """The core methods: insertion and deletion of a closed set into and from a stored closure (M1, M2).
 
-Both are fixed join plans without iteration. The update set is broadcast when its
-size allows; the closure is read in place and never rewritten: what is returned is a delta.
+Both are fixed join plans without iteration. Where the closure pairs around the update are
+few, the same joins run on those pairs alone (``located``); otherwise the update set is
+broadcast when its counted rows allow. The closure is read in place and never rewritten:
+what is returned is a delta.
 """
 
 from __future__ import annotations
@@ -11,8 +13,12 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rolereach.operators.relations import chain, empty, flipped, meet, minus, onward, proper, self_pairs, union
-from rolereach.sources.shared import BROADCAST_ROWS, rows_of, settled, small
+from rolereach.operators import located
+from rolereach.operators.relations import chain, empty, flipped, meet, minus, nodes_of, onward, pairs_from, proper, self_pairs, union, with_self_pairs
+from rolereach.sources.shared import rows_of, settled, small
+
+#: ``auto``: the located form where its bounds hold, else join plans; ``joins``: join plans always.
+STRATEGIES = ("auto", "joins")
 
 
 @dataclass
@@ -22,11 +28,29 @@ class ClosureDelta:
     added: DataFrame
     removed: DataFrame
 
+    def settle(self) -> ClosureDelta:
+        """The same with both sides computed once and counted."""
+        for side in ("added", "removed"):
+            if getattr(getattr(self, side), "_rows", None) is None:
+                setattr(self, side, settled(getattr(self, side)))
+        return self
+
     def apply(self, closure: DataFrame) -> DataFrame:
-        out = closure.select("src", "dst")
-        if getattr(self.removed, "_rows", None) != 0:
-            out = minus(out, self.removed).select("src", "dst")
-        return out if getattr(self.added, "_rows", None) == 0 else out.unionByName(self.added.select("src", "dst"))
+        """The closure with the delta: scanned once, the removed pairs broadcast while they are few. Copies and counts go along."""
+        self.settle()
+        gone, new = rows_of(self.removed), rows_of(self.added)
+        out = self._applied(closure, gone, new)
+        if hasattr(closure, "_by_dst"):
+            out._by_dst = self._applied(closure._by_dst, gone, new)
+        if getattr(closure, "_rows", None) is not None:
+            out._rows = closure._rows - gone + new
+        return out
+
+    def _applied(self, rel: DataFrame, gone: int, new: int) -> DataFrame:
+        out = rel.select("src", "dst")
+        if gone:
+            out = minus(out, small(self.removed)).select("src", "dst")
+        return out.unionByName(self.added.select("src", "dst")) if new else out
 
     def rows(self) -> DataFrame:
         """Rows (src, dst, change)."""
@@ -48,22 +72,30 @@ def known_of(closure: DataFrame, rel: DataFrame) -> DataFrame:
     return meet(closure.select("src", "dst"), small(rel))
 
 
-def insert_closed_set(closure: DataFrame, update: DataFrame, rows: int | None = None) -> ClosureDelta:
+def insert_closed_set(closure: DataFrame, update: DataFrame, rows: int | None = None, strategy: str = "auto") -> ClosureDelta:
     """M1: two equi-joins, then the difference from what the closure holds.
 
-    The closure is scanned three times against broadcast sides; it is never shuffled while
-    the sets around the update stay within the checked size.
+    As a join plan it scans the closure three times against broadcast sides; the closure is never
+    shuffled while the sets around the update stay within the checked size.
     """
+    if strategy == "auto":
+        found = located.insertion(closure, update, bridge=False)
+        if found is not None:
+            return ClosureDelta(pairs_from(closure.sparkSession, found), empty(closure))
     pairs = settled(through(closure, update, rows))
     return ClosureDelta(minus(pairs, known_of(closure, pairs)), empty(closure))
 
 
-def delete_closed_set(arcs: DataFrame, closure: DataFrame, update: DataFrame, localise: bool = True, rows: int | None = None) -> ClosureDelta:
+def delete_closed_set(arcs: DataFrame, closure: DataFrame, update: DataFrame, localise: bool = True, rows: int | None = None, strategy: str = "auto") -> ClosureDelta:
     """M2: over-delete, then repair what trusted pairs and surviving arcs still join.
 
     ``localise`` (M2a) keeps only trusted pairs that can take part in a repair: those that
     leave a suspect's source or enter a suspect's target. Without it (M2b) all are kept.
     """
+    if strategy == "auto" and localise:
+        found = located.deletion(arcs, closure, update)
+        if found is not None:
+            return ClosureDelta(empty(closure), pairs_from(closure.sparkSession, found))
     suspects, trusted, repaired = deletion_parts(arcs, closure, update, localise, rows)
     return ClosureDelta(empty(closure), minus(known_of(closure, suspects), repaired))
 
@@ -76,48 +108,60 @@ def deletion_parts(arcs: DataFrame, closure: DataFrame, update: DataFrame, local
     if not localise:
         return suspects, trusted, _repair(suspects, trusted, surviving, False)
     # Start from the side with fewer closure pairs: a hub reaches nearly all, but few reach its leaves, or the other way.
-    if _touching(closure, suspects, "src") <= _touching(closure, suspects, "dst"):
+    if _from_sources(closure, suspects):
         return suspects, trusted, _repair(suspects, trusted, surviving, True)
     return suspects, trusted, flipped(_repair(flipped(suspects), flipped(trusted), flipped(surviving), True))
 
 
-def _touching(closure: DataFrame, suspects: DataFrame, column: str) -> int:
-    return closure.join(F.broadcast(suspects.select(column).distinct()) if rows_of(suspects) <= BROADCAST_ROWS else suspects.select(column).distinct(), column, "left_semi").count()
+def _from_sources(closure: DataFrame, suspects: DataFrame) -> bool:
+    """Whether no more closure pairs leave suspects' sources than enter their targets; one scan counts both."""
+    n = rows_of(suspects)
+    side = lambda end: small(suspects.select(end).distinct().withColumn(f"_{end}", F.lit(1)), n)
+    both = closure.select("src", "dst").join(side("src"), "src", "left").join(side("dst"), "dst", "left").agg(F.sum("_src").alias("a"), F.sum("_dst").alias("b")).first()
+    return (both["a"] or 0) <= (both["b"] or 0)
+
+
+def _leaving(trusted: DataFrame, suspects: DataFrame) -> DataFrame:
+    """Trusted pairs that leave a suspect's source."""
+    return trusted.join(small(suspects.select("src").distinct(), rows_of(suspects)), "src", "left_semi").select("src", "dst")
+
+
+def _entering(trusted: DataFrame, suspects: DataFrame) -> DataFrame:
+    """Trusted pairs that enter a suspect's target."""
+    return trusted.join(small(suspects.select("dst").distinct(), rows_of(suspects)), "dst", "left_semi").select("src", "dst")
 
 
 def _repair(suspects: DataFrame, trusted: DataFrame, surviving: DataFrame, localise: bool) -> DataFrame:
     """Suspects (x, y) with x to p trusted or x = p; p to q a surviving arc or p = q; q to y trusted or q = y."""
-    n = rows_of(suspects)
-    heads = tails = trusted
-    if localise:
-        heads = trusted.join(small(suspects.select("src").distinct(), n), "src", "left_semi").select("src", "dst")
-        tails = trusted.join(small(suspects.select("dst").distinct(), n), "dst", "left_semi").select("src", "dst")
+    heads, tails = (_leaving(trusted, suspects), _entering(trusted, suspects)) if localise else (trusted, trusted)
     second = onward(heads.unionByName(self_pairs(suspects, "src")), surviving).distinct()
     return meet(suspects, onward(second, tails).distinct())
 
 
-def delete_any_set(arcs: DataFrame, closure: DataFrame, update: DataFrame, rows: int | None = None) -> tuple[ClosureDelta, int]:
+def delete_any_set(arcs: DataFrame, closure: DataFrame, update: DataFrame, rows: int | None = None, strategy: str = "auto") -> tuple[ClosureDelta, int]:
     """Delete arcs that need not form a closed set [design]; also the number of repair rounds.
 
-    Over-deletion as in M2. Then suspects are proven from trusted pairs, surviving arcs and
-    suspects proven before, whose joined lengths double each round. A closed set is
-    repaired by the first round; the last round finds nothing.
+    The located form needs one round at any set. As join plans: over-deletion as in M2; then suspects are
+    proven from trusted pairs, surviving arcs and suspects proven before, whose joined lengths double
+    each round. A closed set is repaired by the first round; the last round finds nothing.
     """
+    if strategy == "auto":
+        found = located.deletion(arcs, closure, update)
+        if found is not None:
+            return ClosureDelta(empty(closure), pairs_from(closure.sparkSession, found)), 1
     suspects, trusted, repaired = deletion_parts(arcs, closure, update, True, rows)
     proven = settled(repaired)
-    # Trusted pairs that can extend a proof: those that leave a suspect's source and enter a suspect's target.
-    heads = trusted.join(suspects.select("src").distinct(), "src", "left_semi").select("src", "dst", F.lit(1).alias("is_head"))
-    tails = trusted.join(suspects.select("dst").distinct(), "dst", "left_semi").select("src", "dst", F.lit(0).alias("is_head"))
     n, rounds, near = rows_of(proven), 1, None
     while n:
-        near = settled(heads.unionByName(tails)) if near is None else near
+        if near is None:  # trusted pairs that can extend a proof
+            near = settled(_leaving(trusted, suspects).withColumn("is_head", F.lit(1)).unionByName(_entering(trusted, suspects).withColumn("is_head", F.lit(0))))
         first, last = (near.filter(F.col("is_head") == k).select("src", "dst").unionByName(proven) for k in (1, 0))
         fresh = settled(minus(meet(suspects, chain(first, last)), proven))
         rounds += 1
         more = rows_of(fresh)
         if not more:
             break
-        proven = proven.unionByName(fresh)
+        proven = settled(proven.unionByName(fresh))
         n += more
     return ClosureDelta(empty(closure), minus(known_of(closure, suspects), proven)), rounds
 
@@ -126,3 +170,20 @@ def replace_arcs(arcs: DataFrame, closure: DataFrame, old: DataFrame, new: DataF
     """M5: an update is a deletion and an insertion, each of a closed set. Returns new arcs and closure."""
     less = delete_closed_set(arcs, closure, old).apply(closure)
     return union(minus(arcs, old), new), insert_closed_set(less, new).apply(less)
+
+
+def reflexive(rel: DataFrame, *more: DataFrame) -> DataFrame:
+    """M3: a relation with the self-pairs of its nodes and of those of ``more`` stored, as the literal forms take it."""
+    return with_self_pairs(rel, nodes_of(rel, *more))
+
+
+def insert_literal(closure: DataFrame, update: DataFrame) -> DataFrame:
+    """M1 on a stored reflexive closure: the new reflexive closure by two joins and a set union."""
+    return union(closure, chain(chain(closure, update), closure))
+
+
+def delete_literal(arcs: DataFrame, closure: DataFrame, update: DataFrame) -> DataFrame:
+    """M2b on stored reflexive arcs and closure: the new reflexive closure by four joins, two anti-joins and a semi-join."""
+    suspects = settled(chain(chain(closure, update), closure).distinct())
+    trusted = settled(minus(closure.select("src", "dst"), suspects))
+    return union(trusted, meet(chain(chain(trusted, minus(arcs.select("src", "dst"), update)), trusted), suspects))

@@ -8,29 +8,63 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from rolereach.functions.ids import role_domain
-from rolereach.operators.relations import above, below, flipped, meet, minus, self_pairs
+from rolereach.operators.incremental import known_of
+from rolereach.operators.relations import above, below, flipped, meet, minus, self_pairs, union
 from rolereach.operators.static import reachable_by_search
-from rolereach.sources.shared import small
+from rolereach.sources.shared import rows_of, settled, small
+
+
+def _held(closure: DataFrame, asked: DataFrame) -> DataFrame:
+    """The rows of ``asked`` whose pair (a, b) the closure holds; the closure is filtered in place while the pairs are few."""
+    pairs = settled(asked.select(F.col("a").alias("src"), F.col("b").alias("dst")).distinct())
+    known = known_of(closure, pairs).select(F.col("src").alias("a"), F.col("dst").alias("b"))
+    return asked.join(known, ["a", "b"], "left_semi")
 
 
 def redundant_arcs(arcs: DataFrame, closure: DataFrame, candidates: DataFrame | None = None) -> DataFrame:
-    """Arcs whose ends are also joined through a role between them."""
-    own = (arcs if candidates is None else candidates).select("src", "dst")
-    first = own.join(closure.select("src", F.col("dst").alias("mid")), "src").filter("mid <> dst")
-    return first.join(closure.select(F.col("src").alias("mid"), "dst"), ["mid", "dst"], "left_semi").select("src", "dst").distinct()
+    """Arcs (x, y) of which another arc leads on: x reaches the tail of another arc into y.
+
+    Each candidate is compared with the arcs into its head or, if those are fewer, with the arcs out of
+    its tail; so a hub with many leaves costs its leaves, not their number times its reach.
+    """
+    every = arcs.select("src", "dst")
+    own = every if candidates is None else candidates.select("src", "dst")
+    into = every.groupBy("dst").agg(F.count("*").alias("_in"))
+    out = every.groupBy("src").agg(F.count("*").alias("_out"))
+    own = own.join(into, "dst", "left").join(out, "src", "left").fillna(0, ["_in", "_out"])
+    own = own.filter("_in > 0 AND _out > 0").withColumn("_by_head", F.col("_in") <= F.col("_out")).select("src", "dst", "_by_head")
+    heads = every.select(F.col("src").alias("p"), "dst")
+    tails = every.select("src", F.col("dst").alias("q"))
+    asked = own.filter("_by_head").join(heads, "dst").filter("p <> src").select("src", "dst", F.col("src").alias("a"), F.col("p").alias("b"))
+    asked = asked.unionByName(own.filter("NOT _by_head").join(tails, "src").filter("q <> dst").select("src", "dst", F.col("q").alias("a"), F.col("dst").alias("b")))
+    return _held(closure, asked).select("src", "dst").distinct()
 
 
 def redundant_after_insert(arcs: DataFrame, closure: DataFrame, inserted: DataFrame, exclude_self: bool = True) -> DataFrame:
-    """R2: arcs (x, y) with x at or above the tail and y at or below the head of an inserted pair other than itself."""
-    c = small(inserted.select(F.col("src").alias("p"), F.col("dst").alias("q")))
-    up = closure.select("src", F.col("dst").alias("p")).unionByName(self_pairs(inserted, "src").select("src", F.col("dst").alias("p")))
-    down = closure.select(F.col("src").alias("q"), "dst").unionByName(self_pairs(inserted, "dst").select(F.col("src").alias("q"), "dst"))
-    hit = arcs.select("src", "dst").join(up.join(c, "p"), "src").join(down, ["q", "dst"], "left_semi")
+    """R2: arcs (x, y) with x at or above the tail and y at or below the head of an inserted pair other than itself.
+
+    The closure is scanned against the broadcast ends; arcs are narrowed to those sources and targets before they meet.
+    """
+    inserted = inserted if getattr(inserted, "_rows", None) is not None else settled(inserted.select("src", "dst").distinct())
+    n = rows_of(inserted)
+    c = small(inserted.select(F.col("src").alias("p"), F.col("dst").alias("q")), n)
+    up = closure.select("src", F.col("dst").alias("p")).join(small(inserted.select(F.col("src").alias("p")).distinct(), n), "p", "left_semi")
+    up = settled(up.select("src", "p").unionByName(self_pairs(inserted, "src").select("src", F.col("dst").alias("p"))))
+    down = closure.select(F.col("src").alias("q"), "dst").join(small(inserted.select(F.col("dst").alias("q")).distinct(), n), "q", "left_semi")
+    down = settled(down.select("q", "dst").unionByName(self_pairs(inserted, "dst").select(F.col("src").alias("q"), "dst")))
+    some = arcs.select("src", "dst").join(small(up.select("src").distinct(), rows_of(up)), "src", "left_semi").join(small(down.select("dst").distinct(), rows_of(down)), "dst", "left_semi")
+    hit = some.join(small(up), "src").join(c, "p").join(small(down), ["q", "dst"], "left_semi")
     if exclude_self:
         hit = hit.filter((F.col("src") != F.col("p")) | (F.col("dst") != F.col("q")))
     return hit.select("src", "dst").distinct()
 
 
+def redundant_after(arcs: DataFrame, closure: DataFrame, inserted: DataFrame) -> DataFrame:
+    """Arcs of a graph, minimal before, that are redundant once arcs came in: R1 for the new ones, R2 for the others."""
+    inserted = inserted if getattr(inserted, "_rows", None) is not None else settled(inserted.select("src", "dst").distinct())
+    return union(redundant_arcs(arcs, closure, inserted), redundant_after_insert(arcs, closure, inserted))
+
+
 def reduce_graph(arcs: DataFrame, closure: DataFrame, method: str = "closure") -> DataFrame:
     """The transitive reduction. ``recursive`` (B4) removes one arc at a time by search, for small graphs."""
     if method == "closure":

@@ -10,11 +10,12 @@ from pyspark.sql import functions as F
 from rolereach.functions.ids import role_domain
 from rolereach.functions.privsets import bit, holds, includes, unpack
 from rolereach.operators.incremental import delete_closed_set, insert_closed_set
-from rolereach.operators.minimal import redundant_after_insert, redundant_arcs
+from rolereach.operators.located import PAIRS_READ
+from rolereach.operators.minimal import redundant_after, redundant_after_insert, redundant_arcs
 from rolereach.operators.relations import below, meet, minus, proper, self_pairs, union
 from rolereach.operators.static import compose_exposed_closure
 from rolereach.operators.stores import CallLog, ProviderStore
-from rolereach.sources.shared import settled, small
+from rolereach.sources.shared import resettled, settled, small
 
 
 @dataclass
@@ -96,7 +97,7 @@ def remove_null_roles(state: Lattice, log: CallLog) -> Lattice:
     closure = delete_closed_set(state.arcs, state.closure, lam).apply(state.closure)
     log.deletes += 1
     cross = None if state.cross is None else state.cross.join(null, "dst", "left_anti").select("src", "dst")
-    return Lattice(minus(state.arcs, lam), settled(closure), settled(state.masks.filter("mask <> 0")), cross)
+    return Lattice(minus(state.arcs, lam), closure, settled(state.masks.filter("mask <> 0")), cross)
 
 
 def merge_pairs(state: Lattice, affected: DataFrame, grant: bool) -> DataFrame:
@@ -125,31 +126,42 @@ def merge_roles(state: Lattice, merges: DataFrame, log: CallLog, prune: str = "d
     back = merges.select(F.col("dropped").alias("src"), F.col("kept").alias("dst"))
     delta = insert_closed_set(state.closure, back)
     log.inserts += 1
-    gone = merges.select("dropped")
-    lose = lambda rel: rel.join(gone, rel.src == gone.dropped, "left_anti").join(gone, rel.dst == gone.dropped, "left_anti")
-    closure = settled(lose(delta.apply(state.closure)))
+    gone = small(merges.select("dropped"))
+    closure = resettled(_without(delta.apply(state.closure), gone), state.closure, PAIRS_READ)
     arcs = settled(renamed(state.arcs, merges))
     masks = settled(state.masks.join(gone, state.masks.role == gone.dropped, "left_anti"))
     cross = None if state.cross is None else renamed(state.cross, merges)
     fresh = Lattice(arcs, closure, masks, cross)
     if prune == "direct":
-        return replace(fresh, arcs=settled(minus(arcs, redundant_arcs(arcs, closure))))
+        into, out = _redirected(fresh, state, merges)
+        return replace(fresh, arcs=settled(minus(arcs, redundant_after(arcs, closure, settled(union(into, out))))))
     return prune_after_merge(fresh, state, merges, log, helper)
 
 
-def prune_after_merge(fresh: Lattice, before: Lattice, merges: DataFrame, log: CallLog, helper: str = "full") -> Lattice:
-    """The stepwise removal of redundancy after a merge (two deletions, one insertion)."""
+def _without(rel: DataFrame, gone: DataFrame) -> DataFrame:
+    return rel.join(gone, rel.src == gone.dropped, "left_anti").join(gone, rel.dst == gone.dropped, "left_anti").select("src", "dst")
+
+
+def _redirected(fresh: Lattice, before: Lattice, merges: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """The arcs that the merge turned: into kept roles, and out of them."""
     into = before.arcs.join(merges, before.arcs.dst == merges.dropped).select("src", F.col("kept").alias("dst"))
     out = before.arcs.join(merges, before.arcs.src == merges.dropped).select(F.col("kept").alias("src"), "dst")
-    into, out = settled(meet(proper(renamed(into, merges)), fresh.arcs)), settled(meet(proper(renamed(out, merges)), fresh.arcs))
+    return settled(meet(proper(renamed(into, merges)), fresh.arcs)), settled(meet(proper(renamed(out, merges)), fresh.arcs))
+
+
+def prune_after_merge(fresh: Lattice, before: Lattice, merges: DataFrame, log: CallLog, helper: str = "full") -> Lattice:
+    """The stepwise removal of redundancy after a merge (two deletions, one insertion)."""
+    into, out = _redirected(fresh, before, merges)
     less = minus(fresh.arcs, into)
-    th = delete_closed_set(fresh.arcs, fresh.closure, into).apply(fresh.closure)
     bare = minus(less, out)
-    th = settled(delete_closed_set(less, settled(th), out).apply(th))
-    log.deletes += 2
     if helper == "premerge":
-        cut = before.arcs.join(merges, before.arcs.src == merges.dropped).select("src", "dst")
-        th = settled(delete_closed_set(before.arcs, before.closure, cut).apply(before.closure))
+        cut = settled(before.arcs.join(merges, before.arcs.src == merges.dropped).select("src", "dst"))
+        th = delete_closed_set(before.arcs, before.closure, cut).apply(before.closure)
+        log.deletes += 1
+    else:
+        th = delete_closed_set(fresh.arcs, fresh.closure, into).apply(fresh.closure)
+        th = delete_closed_set(less, th, out).apply(th)
+        log.deletes += 2
     good = settled(minus(out, th))
     log.inserts += 1
     h2 = union(bare, good, into)
@@ -174,10 +186,10 @@ def finish_privilege_update(state: Lattice, inserted: DataFrame, log: CallLog) -
     inserted = settled(inserted)
     if not inserted.limit(1).count():
         return state
-    closure = settled(insert_closed_set(state.closure, inserted).apply(state.closure))
+    closure = insert_closed_set(state.closure, inserted).apply(state.closure)
     log.inserts += 1
     every = union(state.arcs, inserted)
-    return replace(state, arcs=settled(minus(every, redundant_arcs(every, closure))), closure=closure)
+    return replace(state, arcs=settled(minus(every, redundant_after(every, closure, inserted))), closure=closure)
 
 
 def update_privilege(state: Lattice, role: int, privilege: int, grant: bool, log: CallLog | None = None, prune: str = "direct") -> Lattice:
@@ -236,22 +248,21 @@ def sync_exposed_stepwise(provider: ProviderStore, before: Lattice, after: Latti
     null = before.masks.select(F.col("role").alias("dst")).join(after.masks.select(F.col("role").alias("dst")), "dst", "left_anti").join(dropped, "dst", "left_anti")
     lam = settled(arcs.join(null, "dst", "left_semi").select("src", "dst"))
     if lam.limit(1).count():
-        closure = settled(delete_closed_set(arcs, closure, lam).apply(closure))
+        closure = delete_closed_set(arcs, closure, lam).apply(closure)
         log.deletes += 1
         arcs = minus(arcs, lam)
     if merges.limit(1).count():
         back = merges.select(F.col("dropped").alias("src"), F.col("kept").alias("dst"))
         wide = insert_closed_set(closure, back).apply(closure)
         log.inserts += 1
-        gone = merges.select("dropped")
-        closure = settled(wide.join(gone, wide.src == gone.dropped, "left_anti").join(gone, wide.dst == gone.dropped, "left_anti"))
+        closure = resettled(_without(wide, small(merges.select("dropped"))), provider.closure, PAIRS_READ)
         arcs = renamed(arcs, merges)
     seen = below(after.closure, after.cross.select(F.col("dst").alias("id")).distinct()).select(F.col("id").alias("src"))
     # A merged role that was hidden and has no cross arc is no role of the provider's.
     inner = after.closure.join(seen, "src", "left_semi").select("src", "dst")
     sent = settled(minus(inner, closure))
     if sent.limit(1).count():
-        closure = settled(insert_closed_set(closure, sent).apply(closure))
+        closure = insert_closed_set(closure, sent).apply(closure)
         log.inserts += 1
     every = union(arcs, after.arcs.join(seen, "src", "left_semi"))
     return replace(provider, arcs=settled(minus(every, redundant_arcs(every, closure))), closure=closure)

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from functools import reduce
 
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -11,13 +12,24 @@ from rolereach.schemas import PAIRS
 
 
 def empty(like: DataFrame) -> DataFrame:
-    return pairs_of(like.sparkSession, [])
+    out = like.select("src", "dst").filter(F.lit(False))
+    out._rows, out._local = 0, []
+    return out
 
 
 def pairs_of(spark, rows) -> DataFrame:
+    """A relation of a few known pairs; they stay on the driver as well, so that no job fetches them."""
     rows = [tuple(map(int, r)) for r in rows]
     out = spark.createDataFrame(rows, PAIRS)
-    out._rows = len(rows)
+    out._rows, out._local = len(rows), rows
+    return out
+
+
+def pairs_from(spark, found) -> DataFrame:
+    """A relation of the rows of an array of two columns, as an Arrow table."""
+    table = pa.table({"src": pa.array(found[:, 0], pa.int64()), "dst": pa.array(found[:, 1], pa.int64())})
+    out = spark.createDataFrame(table) if len(found) else spark.createDataFrame([], PAIRS)
+    out._rows, out._local = len(found), found
     return out
 
 

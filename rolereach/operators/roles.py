@@ -8,14 +8,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from rolereach.functions.ids import role_domain
-from rolereach.operators.crossarc import apply_cross_batch, delete_cross_arc
+from rolereach.operators.crossarc import apply_cross_batch, delete_cross_set, delete_service_set
 from rolereach.operators.incremental import ClosureDelta, delete_closed_set, insert_closed_set
-from rolereach.operators.minimal import conflict_violations, redundant_arcs
+from rolereach.operators.minimal import recheck_domains, redundant_after
 from rolereach.operators.privileges import Lattice, inclusion_pairs
 from rolereach.operators.relations import chain, empty, minus, pairs_of, proper, union
 from rolereach.operators.static import static_closure
 from rolereach.operators.stores import CallLog, DomainStore, ProviderStore
-from rolereach.sources.shared import settled
+from rolereach.sources.shared import rows_of, settled
 
 
 def insert_role(state: Lattice, role: int, mask: int, parents: list[int] | None = None, children: list[int] | None = None, log: CallLog | None = None) -> Lattice:
@@ -39,10 +39,10 @@ def insert_role(state: Lattice, role: int, mask: int, parents: list[int] | None
         up, down = pairs_of(spark, [(p, role) for p in parents]), pairs_of(spark, [(role, c) for c in children or []])
     up, down = settled(up), settled(down)
     first = insert_closed_set(state.closure, up).apply(state.closure)
-    closure = settled(insert_closed_set(settled(first), down).apply(first))
+    closure = insert_closed_set(first, down).apply(first)
     log.inserts += 2
-    every = union(state.arcs, up, down)
-    return replace(state, arcs=settled(minus(every, redundant_arcs(every, closure))), closure=closure, masks=settled(state.masks.select("role", "mask").unionByName(one)))
+    every, new = union(state.arcs, up, down), settled(union(up, down))
+    return replace(state, arcs=settled(minus(every, redundant_after(every, closure, new))), closure=closure, masks=settled(state.masks.select("role", "mask").unionByName(one)))
 
 
 def delete_role(state: Lattice, role: int, bridge: bool = True, inherit_cross: bool = False, log: CallLog | None = None) -> Lattice:
@@ -53,18 +53,18 @@ def delete_role(state: Lattice, role: int, bridge: bool = True, inherit_cross: b
     log = log or CallLog()
     into = settled(state.arcs.filter(F.col("dst") == role).select("src", "dst"))
     out = settled(state.arcs.filter(F.col("src") == role).select("src", "dst"))
-    closure = settled(delete_closed_set(state.arcs, state.closure, into).apply(state.closure))
+    closure = delete_closed_set(state.arcs, state.closure, into).apply(state.closure)
     arcs = minus(state.arcs, into)
-    closure = settled(delete_closed_set(arcs, closure, out).apply(closure))
+    closure = delete_closed_set(arcs, closure, out).apply(closure)
     log.deletes += 2
     arcs = minus(arcs, out)
     if bridge:
         lost = settled(minus(proper(chain(into, out)).distinct(), closure))
         if lost.limit(1).count():
-            closure = settled(insert_closed_set(closure, lost).apply(closure))
+            closure = insert_closed_set(closure, lost).apply(closure)
             log.inserts += 1
             arcs = union(arcs, lost)
-            arcs = minus(arcs, redundant_arcs(arcs, closure))
+            arcs = minus(arcs, redundant_after(arcs, closure, lost))
     cross = state.cross
     if cross is not None:
         kept = cross.filter((F.col("src") != role) & (F.col("dst") != role))
@@ -108,16 +108,27 @@ def replace_domain(provider: ProviderStore, domain: DomainStore, number: int, ar
     fresh, mirror, delta = apply_cross_batch(less, insert_domain(bare, arcs), cross, log)
     bad = None
     if restricted is not None:
-        bad = conflict_violations(delta.added, restricted.filter(role_domain("dst") == number))
+        bad = recheck_domains(delta.added, restricted, [number])
     return fresh, mirror, bad
 
 
 def delete_service_role(provider: ProviderStore, role: int, log: CallLog | None = None) -> ProviderStore:
-    """U2 for a service role: its cross arcs by K2, then its hierarchy arcs."""
+    """U2 for a service role, in at most four core calls however many arcs it has.
+
+    Its cross arcs by K2 as one set, its hierarchy arcs as one set, then one insertion of what led from its parents to its children only.
+    """
     log = log or CallLog()
-    for r in provider.arcs.filter((F.col("src") == role) & (role_domain("dst") != 0)).collect():
-        provider, _ = delete_cross_arc(provider, r["src"], r["dst"], log)
-        provider = replace(provider, arcs=settled(provider.arcs), closure=settled(provider.closure))
-    state = Lattice(provider.arcs, provider.closure, provider.service_nodes.select(F.col("id").alias("role"), F.lit(1).cast("long").alias("mask")))
-    less = delete_role(state, role, log=log)
-    return replace(provider, arcs=less.arcs, closure=less.closure, service_nodes=provider.service_nodes.filter(F.col("id") != role))
+    out = settled(provider.graph().filter(F.col("src") == role).select("src", "dst"))
+    cross = out.filter(~provider.is_service("dst"))
+    fresh, _ = delete_cross_set(provider, settled(cross), log)
+    into = settled(provider.graph().filter(F.col("dst") == role).select("src", "dst"))
+    inner = out.filter(provider.is_service("dst"))
+    fresh, _ = delete_service_set(fresh, settled(union(into, inner)), log)
+    lost = settled(minus(proper(chain(into, inner)).distinct(), fresh.closure))
+    if rows_of(lost):
+        delta = insert_closed_set(fresh.closure, lost).settle()
+        log.inserts += 1
+        closure, every = delta.apply(fresh.closure), union(fresh.arcs, lost)
+        service = None if fresh.service is None else union(fresh.service, lost)
+        fresh = replace(fresh, arcs=minus(every, settled(redundant_after(every, closure, lost))), closure=closure, service=service)
+    return replace(fresh, service_nodes=provider.service_nodes.filter(F.col("id") != role))

@@ -7,9 +7,10 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from rolereach.functions.ids import role_domain
 from rolereach.operators.exposed import exposed_graph, exposed_roles
 from rolereach.operators.minimal import reduce_graph
-from rolereach.operators.relations import nodes_of
+from rolereach.operators.relations import nodes_of, union
 from rolereach.operators.static import compose_exposed_closure, static_closure
 from rolereach.sources.shared import settled
 
@@ -68,12 +69,23 @@ class ProviderStore:
     arcs: DataFrame
     closure: DataFrame
     declared: DataFrame | None = None
+    #: The service graph as declared, with the arcs that the minimal graph leaves out as redundant.
+    service: DataFrame | None = None
+    #: Domain numbers of the service; several providers are one service graph as long as it has no cycle.
+    providers: tuple[int, ...] = (0,)
+
+    def is_service(self, column: str):
+        return role_domain(column).isin(*self.providers)
+
+    def graph(self) -> DataFrame:
+        """All arcs in force: the minimal graph and what it leaves out of the service graph."""
+        return self.arcs if self.service is None else union(self.arcs, self.service)
 
     def nodes(self) -> DataFrame:
         return self.service_nodes.unionByName(nodes_of(self.arcs)).distinct()
 
 
-def build_stores(service: DataFrame, domain: DataFrame, cross: DataFrame, service_nodes: DataFrame | None = None, settle: bool = True) -> tuple[ProviderStore, DomainStore]:
+def build_stores(service: DataFrame, domain: DataFrame, cross: DataFrame, service_nodes: DataFrame | None = None, settle: bool = True, providers: tuple[int, ...] = (0,)) -> tuple[ProviderStore, DomainStore]:
     """Load both parties: static closures of their own graphs, and the exposed closure by two joins."""
     keep = settled if settle else (lambda df: df)
     service, domain, cross = keep(service), keep(domain), keep(cross)
@@ -84,4 +96,4 @@ def build_stores(service: DataFrame, domain: DataFrame, cross: DataFrame, servic
     shipped_pairs = keep(ti.join(seen, "src", "left_semi").select("src", "dst"))
     arcs = keep(reduce_graph(exposed_graph(service, cross, domain, ti), closure))
     nodes = nodes_of(service).unionByName(cross.select(F.col("src").alias("id"))).distinct() if service_nodes is None else service_nodes
-    return ProviderStore(nodes, arcs, closure, cross), DomainStore(domain, ti, shipped, shipped_pairs)
+    return ProviderStore(nodes, arcs, closure, cross, service, providers), DomainStore(domain, ti, shipped, shipped_pairs)

@@ -7,9 +7,9 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rolereach.operators.classify import antichain_layers, bridged_rows, cartesian_blocks, collected, is_closed_set
+from rolereach.operators.classify import antichain_layers, cartesian_blocks, insert_any_set, is_closed_set
 from rolereach.operators.incremental import delete_any_set, delete_closed_set, insert_closed_set
-from rolereach.operators.relations import minus, pairs_of, union
+from rolereach.operators.relations import minus, union
 from rolereach.operators.stores import CallLog
 from rolereach.sources.shared import settled
 
@@ -50,13 +50,8 @@ def insert_batch(state: GlobalState, inserts: DataFrame, policy: str = "auto", l
     """
     log = log or CallLog()
     if policy == "auto":
-        # The batch is small, so it and the pairs it bridges are local rows: one plan is left to run.
-        spark = state.arcs.sparkSession
-        rows = collected(inserts)
-        pairs = bridged_rows(state.closure, rows)
         log.inserts += 1
-        arcs = union(state.arcs, pairs_of(spark, rows))
-        return GlobalState(arcs, insert_closed_set(state.closure, pairs_of(spark, pairs), len(pairs)).apply(state.closure))
+        return GlobalState(union(state.arcs, inserts), insert_any_set(state.closure, inserts).apply(state.closure))
     fresh = settled(minus(inserts.select("src", "dst").distinct(), state.arcs))
     arcs = union(state.arcs, fresh)
     if policy == "closed":
@@ -74,19 +69,17 @@ def insert_batch(state: GlobalState, inserts: DataFrame, policy: str = "auto", l
 def delete_batch(state: GlobalState, deletes: DataFrame, policy: str = "auto", log: CallLog | None = None, localise: bool = True) -> GlobalState:
     """Delete any batch.
 
-    ``auto``: one over-deletion, repaired in as many rounds as the batch needs (one if it is closed).
+    ``auto``: one over-deletion, repaired in as many rounds as the batch needs (one if it is closed or small).
     ``closed``: one call; refused if the batch is not a closed set. The others as B1-B3.
     """
     log = log or CallLog()
-    gone = deletes.select("src", "dst").distinct().join(state.arcs.select("src", "dst"), ["src", "dst"], "left_semi")
     if policy == "auto":
-        rows = collected(gone)
-        gone = pairs_of(state.arcs.sparkSession, rows)
-        delta, rounds = delete_any_set(state.arcs, state.closure, gone, len(rows))
+        # A pair that is no arc loses nothing: its suspects are all repaired.
+        delta, rounds = delete_any_set(state.arcs, state.closure, deletes)
         log.deletes += 1
         log.notes.append(f"{rounds} repair rounds")
-        return GlobalState(minus(state.arcs, gone), delta.apply(state.closure))
-    gone = settled(gone)
+        return GlobalState(minus(state.arcs, deletes), delta.apply(state.closure))
+    gone = settled(deletes.select("src", "dst").distinct().join(state.arcs.select("src", "dst"), ["src", "dst"], "left_semi"))
     if policy == "closed":
         if not is_closed_set(state.arcs, state.closure, gone):
             raise ValueError("the batch is not a closed set")

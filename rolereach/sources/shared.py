@@ -16,13 +16,15 @@ BROADCAST_ROWS = 2_000_000
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder of ``spark.checkpoint.dir``; a temporary one only where none is set."""
+    """The folder of ``spark.checkpoint.dir``; where none is set, a temporary one on a local master and an error on a cluster."""
     sc = spark.sparkContext
     named = sc.getConf().get("spark.checkpoint.dir")
     if named:
         return named.rstrip("/")
     known = sc._jsc.sc().getCheckpointDir()
     if not known.isDefined():
+        if not sc.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
         sc.setCheckpointDir(tempfile.mkdtemp(prefix="shared-"))
         known = sc._jsc.sc().getCheckpointDir()
     return known.get().rstrip("/")
@@ -40,10 +42,24 @@ def settled(df: DataFrame) -> DataFrame:
     seen = Observation()
     df.observe(seen, F.count(F.lit(1)).alias("rows")).write.parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
-    out._rows = seen.get["rows"]
+    out._rows, out._path = seen.get["rows"], path
     return out
 
 
+def resettled(df: DataFrame, base: DataFrame, most: int) -> DataFrame:
+    """Written again if the stored relation behind it is known to have at most ``most`` rows; otherwise left as a plan over it."""
+    n = getattr(base, "_rows", None)
+    return settled(df) if n is not None and n <= most else df
+
+
+def forgotten(df: DataFrame) -> None:
+    """Delete the files of a settled relation that no plan reads any more."""
+    path = getattr(df, "_path", None)
+    if path:
+        at = df.sparkSession._jvm.org.apache.hadoop.fs.Path(path)
+        at.getFileSystem(df.sparkSession.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
+
+
 def rows_of(df: DataFrame) -> int:
     """The number of rows; known for relations that were settled."""
     n = getattr(df, "_rows", None)
