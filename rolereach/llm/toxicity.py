@@ -3,24 +3,29 @@
 Writers hide words by look-alike characters, repeated letters and spacing. A token
 with such signs becomes a lattice: each character may stand for itself, for the
 letters it looks like, for nothing (a mark), or for one more copy of the letter
-before it, each at a cost of the channel. The Viterbi path under a trigram model of
-characters restores the word. Runs of single characters set apart are read joined, with and
-without the character at either end, and in words as the path cuts them.
-Tokens without a look-alike, an inner mark or a repeated letter have one path only and stay.
-
-Restored words are scored by a short list of learned rules (a word, or the start of a
-word). Rules are found by covering: the rule that explains most labelled toxic texts
-not yet explained, at high purity, comes next. So words that merely stand in copies of
-a toxic text are not learned once a rule explains those copies. A pure feature that
-covering passed over, because other rules explain its texts, is learned too if its texts
-are no copies: they show many different sets of rules, or their least word hashes mostly
-differ. Support must be beyond chance. A
-text scores as its strongest rule; a text without any gets the share of toxic texts
-among those without.
-
-The character model counts all documents, labelled or not, and keeps every gram. The rules
-are learned from at most about ``most_per_class`` labelled rows of each class outside the held-out fold. Defined results: null and empty texts hold no rule; a null id is not held
-out; with no labels or no rule every text gets the base score.
+before it, and white space inside a run of single characters may end a word or stand
+for nothing, each at a cost of the channel. The Viterbi path under a trigram model of
+characters restores the word. Runs of single characters set apart are also read joined, with and
+without the character at either end.
+Tokens without a look-alike, an inner mark or a repeated letter have one path only and stay; where
+only letters repeat, the lattice is a product of run lengths and its readings are compared directly.
+
+Restored words are scored by a graded model. Its features are words and starts of
+words that stand in toxic texts more often than chance allows; they are found by covering, so that words that
+merely stand in copies of a toxic text are not taken once another feature explains those
+copies. (A feature that covering passed over is taken too if its texts
+are no copies: they show many different sets of features, or their least word hashes mostly
+differ.) A feature's value in a text is log2(1 + its distinct tokens); one more value is the
+mean log-odds of the text's character trigrams between the two classes. A ridge logistic
+regression weighs them on three quarters of the training rows, and a logistic curve fitted on the
+last quarter calibrates its sums.
+
+The character model counts all documents, labelled or not, and keeps every gram. The model
+is learned from at most about ``most_per_class`` labelled rows of each class outside the held-out fold.
+In scoring, a token goes through its lattice only if some reading of it could hold a feature, which its
+skeleton (look-alikes merged, repeats collapsed) tells exactly.
+Defined results: null and empty texts hold no feature; a null id is not held
+out; with labels of one class only, or none, every text gets the share of toxic rows, below one half.
 """
 
 from __future__ import annotations
@@ -35,6 +40,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from rolereach.llm.bpe_model import Memo
 from rolereach.llm.common import fold, text_batches, written
 from rolereach.llm.labelled import label_sample
 
@@ -61,21 +67,28 @@ class CharacterModel:
     def __init__(self, counts: dict[str, int]):
         self.counts = counts
         self.total = sum(n for g, n in counts.items() if len(g) == 1 and g != _EDGE) or 1
-        self.known: dict[tuple[str, str], float] = {}
+        self.known: dict[str, float] = {}
 
-    def cost(self, context: str, c: str) -> float:
-        key = (context, c)
-        known = self.known.get(key)
+    def three(self, gram: str) -> float:
+        """The cost of a trigram's last character after its first two."""
+        known = self.known.get(gram)
         if known is None:
-            g = self.counts.get
+            g, context, c = self.counts.get, gram[:2], gram[2]
             p1 = (g(c, 0) + 0.1) / (self.total + 100)
-            p2 = (g(context[-1] + c, 0) + 2 * p1) / (g(context[-1], 0) + 2)
-            p3 = (g(context + c, 0) + 2 * p2) / (g(context, 0) + 2)
+            p2 = (g(gram[1:], 0) + 2 * p1) / (g(context[1], 0) + 2)
+            p3 = (g(gram, 0) + 2 * p2) / (g(context, 0) + 2)
             if len(self.known) > 4 * _MEMO:
                 self.known.clear()
-            known = self.known[key] = -math.log(p3)
+            known = self.known[gram] = -math.log(p3)
         return known
 
+    def cost(self, context: str, c: str) -> float:
+        return self.three(context + c)
+
+    def word(self, word: str) -> float:
+        padded = _EDGE * 2 + word + _EDGE
+        return sum(self.three(padded[i : i + 3]) for i in range(len(word) + 1))
+
 
 def grams_of(word: str) -> Iterator[str]:
     padded = _EDGE * 2 + word + _EDGE
@@ -127,30 +140,63 @@ def restore(token: str, model: CharacterModel) -> str:
     return min((cost + model.cost(context, _EDGE), text) for context, (cost, text) in paths.items())[1] if paths else ""
 
 
+#: Two or more of a letter in a row, and most readings of such runs that are compared one by one.
+_RUN = re.compile(r"([^\W\d_])\1+")
+_READINGS = 32
+
+
+def restore_letters(word: str, model: CharacterModel) -> str:
+    """What :func:`restore` gives for a word of letters: each run keeps one of its letters at least."""
+    runs = list(_RUN.finditer(word))
+    if not runs:
+        return word
+    if len(runs) == 1 and runs[0].end() - runs[0].start() == 2:  # only the trigrams about the run differ
+        at = runs[0].start()
+        padded = _EDGE + word + _EDGE
+        before, letter, after = padded[at], word[at], padded[at + 3]
+        three = model.three
+        kept = three(before + letter + letter) + three(letter + letter + after)
+        return word if kept < REPEAT + three(before + letter + after) else word[:at] + word[at + 1 :]
+    if math.prod(m.end() - m.start() for m in runs) > _READINGS:
+        return restore(word, model)
+    readings = [(0.0, "")]
+    done = 0
+    for m in runs:
+        size = m.end() - m.start()
+        readings = [(cost + (size - n) * REPEAT, text + word[done : m.start()] + m.group(1) * n) for cost, text in readings for n in range(1, size + 1)]
+        done = m.end()
+    return min((cost + model.word(text + word[done:]), text + word[done:]) for cost, text in readings)[1]
+
+
 class Reader:
     """The words of texts as written and as restored."""
 
     def __init__(self, model: CharacterModel):
-        self.model, self.known, self.runs = model, {}, {}
+        self.model, self.known, self.runs = model, Memo(_MEMO), Memo(_MEMO // 4)
+
+    def read(self, token: str) -> tuple[str, ...]:
+        """The words of a token, not remembered."""
+        words = WORD.findall(token)
+        if not _SIGNS.search(token):
+            return tuple(words)
+        if len(words) == 1 and words[0].isalpha() and not any(c in LOOKS for c in token):  # letters with marks about them
+            return tuple({words[0], restore_letters(words[0], self.model)})
+        for reading in {token.strip(about) for about in _ABOUT}:
+            if _SIGNS.search(reading):  # others have one path
+                words += WORD.findall(restore(reading, self.model))
+        return tuple(set(words))
 
     def token_words(self, token: str) -> tuple[str, ...]:
         known = self.known.get(token)
         if known is None:
-            words = WORD.findall(token)
-            if _SIGNS.search(token):
-                for reading in {token.strip(about) for about in _ABOUT}:
-                    if _SIGNS.search(reading):  # others have one path
-                        words += WORD.findall(restore(reading, self.model))
-            known = tuple(set(words))
+            known = self.read(token)
             if len(token) < 48:
-                if len(self.known) > _MEMO:
-                    self.known.clear()
-                self.known[token] = known
+                self.known.put(token, known)
         return known
 
-    def spaced(self, text: str) -> list[str]:
-        """Words of the runs of single characters: joined, without a neighbour at either end, and cut up by the model."""
-        out: list[str] = []
+    def spaced(self, text: str) -> list[tuple[str, ...]]:
+        """The words of each run of single characters: joined, without a neighbour at either end, and cut up by the model."""
+        out: list[tuple[str, ...]] = []
         for m in _SPACED.finditer(text):
             run = m.group()
             known = self.runs.get(run)
@@ -161,10 +207,8 @@ class Reader:
                     found.update(WORD.findall(joined), WORD.findall(restore(joined, self.model)))
                 known = tuple(found)
                 if len(run) < 48:
-                    if len(self.runs) > _MEMO:
-                        self.runs.clear()
-                    self.runs[run] = known
-            out += known
+                    self.runs.put(run, known)
+            out.append(known)
         return out
 
     def words(self, text: str | None) -> set[str]:
@@ -172,10 +216,22 @@ class Reader:
         out: set[str] = set()
         for token in set(low.split()):
             out.update(self.token_words(token))
-        out.update(self.spaced(low))
+        for found in self.spaced(low):
+            out.update(found)
         return out
 
 
+#: The class of each look-alike and of the letters that share one, for skeletons; fixed values that follow from LOOKS.
+_SAME = {"l": "i", "1": "i", "|": "i", "!": "i", "£": "i"} | {c: looks for c, looks in LOOKS.items() if len(looks) == 1 and c not in "!£"}
+_SKELETON = str.maketrans(_SAME)
+_TWICE = re.compile(r"(.)\1+")
+
+
+def skeleton(word: str) -> str:
+    """A word with look-alikes merged and repeats collapsed: the same for a word and for every token that can be read as it."""
+    return _TWICE.sub(r"\1", word.translate(_SKELETON))
+
+
 def features_of(words: set[str], shortest: int, longest: int) -> set[str]:
     """Whole words, and starts of words marked by a final star."""
     out = set(words)
@@ -185,39 +241,123 @@ def features_of(words: set[str], shortest: int, longest: int) -> set[str]:
     return out
 
 
-class Rules:
-    """Learned rules and the grams of the model that restores words."""
-
-    def __init__(self, rules: dict[str, float], base: float, grams: dict[str, int], shortest: int, longest: int):
-        self.rules, self.base, self.grams, self.shortest, self.longest = rules, base, grams, shortest, longest
-        self.reader, self.known = None, {}
-
-    def of_words(self, words) -> float:
-        best = 0.0
-        rules = self.rules
+class ToxicityModel:
+    """Weights of features, trigram log-odds, the calibration, and the grams of the model that restores words."""
+
+    def __init__(self, weights: dict[str, float], odds: dict[str, float], curve: tuple[float, float, float], base: float, grams: dict[str, int], shortest: int, longest: int):
+        #: ``curve``: the weight of the mean trigram log-odds, then slope and shift of the calibration; the intercept is in the shift.
+        self.weights, self.odds, self.curve, self.base, self.grams, self.shortest, self.longest = weights, odds, curve, base, grams, shortest, longest
+        self.reader = None
+
+    def _open(self) -> None:
+        self.reader, self.tokens = Reader(CharacterModel(self.grams)), Memo(2 * _MEMO)
+        self.bones = {skeleton(f.rstrip("*")) for f in self.weights}
+        self.reach = max(map(len, self.bones), default=0)
+
+    def _may_hold(self, token: str) -> bool:
+        """Whether a reading of a token with signs could hold a feature.
+
+        Readings start at the token's start or after a character that is no letter. Marks may
+        also be left out, so tokens with an inner mark are always read.
+        """
+        core = token.strip(_ABOUT[0])
+        if any(not c.isalnum() for c in core):
+            return True
+        for part in {core, token.strip(_ABOUT[1]), token}:
+            starts = [0, *(i + 1 for i, c in enumerate(part) if not c.isalpha())]
+            for i in starts:
+                bone = skeleton(part[i:])
+                if any(bone[:n] in self.bones for n in range(1, min(self.reach, len(bone)) + 1)):
+                    return True
+        return False
+
+    def hits(self, words) -> tuple[str, ...]:
+        weights, out = self.weights, set()
         for w in words:
-            if w in rules:
-                best = max(best, rules[w])
+            if w in weights:
+                out.add(w)
             for n in range(self.shortest, min(self.longest, len(w)) + 1):
-                best = max(best, rules.get(w[:n] + "*", 0.0))
-        return best
+                if w[:n] + "*" in weights:
+                    out.add(w[:n] + "*")
+        return tuple(out)
+
+    def lean(self, word: str) -> float:
+        """The mean log-odds of a word's trigrams."""
+        padded, get = _EDGE * 2 + word + _EDGE, self.odds.get
+        return sum([get(padded[i : i + 3], 0.0) for i in range(len(word) + 1)]) / (len(word) + 1)
+
+    def of_token(self, token: str) -> tuple[tuple[str, ...], float]:
+        if _SIGNS.search(token) and self._may_hold(token):
+            words = self.reader.token_words(token)
+        else:
+            words = WORD.findall(token)
+        return self.hits(words), max(map(self.lean, words)) if words else 0.0
 
-    def score(self, text: str | None) -> float:
+    def values(self, text: str | None) -> tuple[dict[str, int], float]:
+        """The number of distinct tokens of each feature that the text holds, and its mean trigram log-odds."""
         if self.reader is None:
-            self.reader = Reader(CharacterModel(self.grams))
-        low, best = (text or "").lower(), 0.0
-        known = self.known
-        for token in set(low.split()):
-            s = known.get(token)
-            if s is None:
-                s = self.of_words(self.reader.token_words(token))
+            self._open()
+        low, counts, lean, get = (text or "").lower(), {}, 0.0, self.tokens.get
+        own = set(low.split())
+        for token in own:
+            known = get(token)
+            if known is None:
+                known = self.of_token(token)
                 if len(token) < 48:
-                    if len(known) > _MEMO:
-                        known.clear()
-                    known[token] = s
-            if s > best:
-                best = s
-        return max(best, self.of_words(self.reader.spaced(low)), self.base)
+                    self.tokens.put(token, known)
+            lean += known[1]
+            for f in known[0]:
+                counts[f] = counts.get(f, 0) + 1
+        for words in self.reader.spaced(low):
+            for f in self.hits(words):
+                counts[f] = counts.get(f, 0) + 1
+        return counts, lean / len(own) if own else 0.0
+
+    def score(self, text: str | None) -> float:
+        if not self.weights and not self.odds:
+            return self.base
+        counts, lean = self.values(text)
+        v, slope, shift = self.curve
+        z = slope * (sum(self.weights[f] * math.log2(1 + n) for f, n in counts.items()) + v * lean) + shift
+        return 1 / (1 + math.exp(-max(-40.0, min(40.0, z))))
+
+
+def logistic(rows: np.ndarray, columns: np.ndarray, values: np.ndarray, y: np.ndarray, k: int, ridge: float, rounds: int = 600) -> np.ndarray:
+    """Weights of a ridge logistic regression on a sparse table with ``k`` columns; the last weight is the free intercept.
+
+    Accelerated gradient steps scaled by each column's curvature bound, restarted when they overshoot.
+    """
+    n, most = len(y), np.bincount(rows, minlength=len(y)).max(initial=0) + 1
+    size = np.append(np.bincount(columns, values**2, k), n) * 0.25 * most + ridge
+    w = last = np.zeros(k + 1)
+    t = 1.0
+    for _ in range(rounds):
+        t_next = (1 + math.sqrt(1 + 4 * t * t)) / 2
+        at = w + (t - 1) / t_next * (w - last)
+        z = np.bincount(rows, values * at[columns], n) + at[k]
+        err = 1 / (1 + np.exp(-np.clip(z, -40, 40))) - y
+        slope = np.append(np.bincount(columns, values * err[rows], k) + ridge * at[:k], err.sum())
+        new = at - slope / size
+        if (slope * (new - w)).sum() > 0:
+            t_next = 1.0
+        last, w, t = w, new, t_next
+    return w
+
+
+def calibrated(z: np.ndarray, y: np.ndarray, pull: float = 1.0) -> tuple[float, float]:
+    """Slope and shift of the logistic curve of ``y`` over ``z``, pulled towards (1, 0); by Newton steps."""
+    a, b = 1.0, 0.0
+    for _ in range(50):
+        p = 1 / (1 + np.exp(-np.clip(a * z + b, -40, 40)))
+        g = np.array([((p - y) * z).sum() + pull * (a - 1), (p - y).sum() + pull * b])
+        q = p * (1 - p)
+        h = np.array([[(q * z * z).sum() + pull, (q * z).sum()], [(q * z).sum(), q.sum() + pull]])
+        step = np.linalg.solve(h, g)
+        step *= min(1.0, 2.0 / max(1e-12, np.abs(step).max()))
+        a, b = max(0.05, a - step[0]), b - step[1]
+        if np.abs(step).max() < 1e-9:
+            break
+    return float(a), float(b)
 
 
 def evidence(toxic: float, clean: float, share: float) -> float:
@@ -320,41 +460,101 @@ def count_grams(texts: DataFrame) -> DataFrame:
     return texts.mapInArrow(count, "g string, n long").groupBy("g").agg(F.sum("n").alias("n"))
 
 
-def learn(train: DataFrame, texts: DataFrame, purity: float = 0.9, least: int = 3, shortest: int = 4, longest: int = 8) -> Rules:
-    """Rules from rows (text, y), read under the model of all ``texts`` (one column).
+def _counted(reading: ToxicityModel, shortest: int, longest: int, wanted: set[str]):
+    """For each task the rows (f, n): in how many texts each wanted feature stands."""
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        reader, sums = Reader(CharacterModel(reading.grams)), Counter()
+        for b in batches:
+            for text in b.column(0).to_pylist():
+                sums.update(features_of(reader.words(text), shortest, longest) & wanted)
+        yield pa.RecordBatch.from_arrays([pa.array(list(sums), pa.string()), pa.array(list(sums.values()), pa.int64())], names=["f", "n"])
+
+    return count
+
 
-    The driver gets every gram of the texts, a table that grows with their scripts and styles, and the candidate rules' texts.
+def learn(train: DataFrame, texts: DataFrame, purity: float = 0.6, least: int = 3, shortest: int = 4, longest: int = 8, ridge: float = 0.05) -> ToxicityModel:
+    """The model from rows (text, y, part), read under the character model of all ``texts`` (one column).
+
+    Rows of ``part`` 0 calibrate, the others fit. The driver gets every gram of the texts, a table that grows
+    with their scripts and styles, and of the bounded training rows the features they hold.
     """
     text_batches(train.sparkSession)
     every = count_grams(texts).toArrow()
     grams = dict(zip(every.column("g").to_pylist(), every.column("n").to_pylist(), strict=True))
-    reading = Rules({}, 0.0, grams, shortest, longest)
+    reading = ToxicityModel({}, {}, (0.0, 1.0, 0.0), 0.0, grams, shortest, longest)
+    many = {r["y"]: r["n"] for r in train.groupBy("y").agg(F.count("*").alias("n")).collect()}
+    share = many.get(1, 0) / max(1, sum(many.values()))
+    reading.base = min(share, 0.49)
+    if len(many) < 2:
+        return reading
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         reader = Reader(CharacterModel(reading.grams))
         for b in batches:
             for lo in range(0, b.num_rows, 64):  # a text has many features: small batches go out
-                some = b.slice(lo, 64)
-                made = [sorted(features_of(reader.words(t), shortest, longest)) for t in some.column(0).to_pylist()]
-                yield pa.RecordBatch.from_arrays([pa.array(made, pa.list_(pa.string())), some.column(1)], names=["f", "y"])
-
-    kind = train.schema["y"].dataType.simpleString()
-    read_rows = written(train.select("text", "y").mapInArrow(read, f"f array<string>, y {kind}").withColumns({"row": F.monotonically_increasing_id(), "mark": F.array_min(F.transform("f", lambda x: F.xxhash64(x)))}), "read")
-    many = {r["y"]: r["n"] for r in read_rows.groupBy("y").agg(F.count("*").alias("n")).collect()}
-    flat = read_rows.select("row", "y", "mark", F.explode("f").alias("f"))
-    own = F.when(F.col("y") == 1, F.xxhash64("row"))
-    counts = flat.groupBy("f").agg(F.sum("y").alias("toxic"), F.sum(1 - F.col("y")).alias("clean"), F.bit_xor(own).alias("x"), F.bit_xor(F.xxhash64(own, F.lit(1))).alias("x2"))
-    counts = counts.filter((F.col("toxic") >= least) & (F.col("toxic") >= purity * (F.col("toxic") + F.col("clean") + 0.5)))
+                made = [sorted(features_of(reader.words(t), shortest, longest)) for t in b.slice(lo, 64).column(0).to_pylist()]
+                yield pa.RecordBatch.from_arrays([pa.array(made, pa.list_(pa.string()))], names=["f"])
+
+    toxic_rows = written(train.filter("y = 1").select("text").mapInArrow(read, "f array<string>").withColumns({"row": F.monotonically_increasing_id(), "mark": F.array_min(F.transform("f", lambda x: F.xxhash64(x)))}), "read")
+    flat = toxic_rows.select("row", "mark", F.explode("f").alias("f"))
+    own = F.xxhash64("row")
+    counts = flat.groupBy("f").agg(F.count("*").alias("toxic"), F.bit_xor(own).alias("x"), F.bit_xor(F.xxhash64(own, F.lit(1))).alias("x2")).filter(F.col("toxic") >= least)
+    counts = written(counts, "counts")
+    # The wanted features are those of the bounded toxic rows; a clean text tells only which of them it holds.
+    wanted = set(counts.select("f").toArrow().column(0).to_pylist())
+    clean_counts = train.filter("y = 0").select("text").mapInArrow(_counted(reading, shortest, longest, wanted), "f string, n long").groupBy("f").agg(F.sum("n").alias("clean"))
+    counts = counts.join(clean_counts, "f", "left").fillna(0, ["clean"]).filter(F.col("toxic") >= purity * (F.col("toxic") + F.col("clean") + 0.5))
     # Of features with the same texts only the most exact goes on, as in cover(): a whole word, else the longest start.
     exact = F.max_by("f", F.struct(~F.endswith("f", F.lit("*")), F.length("f"), F.col("f")))
     candidates = written(counts.groupBy("toxic", "clean", "x", "x2").agg(exact.alias("f")).select("f", "clean"), "candidates")
     clean = Counter({r["f"]: r["clean"] for r in candidates.collect()})
-    texts = flat.filter("y = 1").join(F.broadcast(candidates.select("f")), "f").groupBy("row", "mark").agg(F.collect_list("f").alias("f")).collect()
-    share = many.get(1, 0) / max(1, sum(many.values()))
-    rules, unexplained = cover([set(r["f"]) for r in texts], [r["mark"] for r in texts], clean, share, purity)
-    rest = unexplained + many.get(1, 0) - len(texts)
-    base = rest / (rest + many.get(0, 0)) if rest + many.get(0, 0) else 0.0
-    return Rules(rules, min(base, 0.49), grams, shortest, longest)
+    found = flat.join(F.broadcast(candidates.select("f")), "f").groupBy("row", "mark").agg(F.collect_list("f").alias("f")).collect()
+    rules, _ = cover([set(r["f"]) for r in found], [r["mark"] for r in found], clean, share, purity)
+    return fitted(train, reading, sorted(rules), ridge)
+
+
+def trigram_odds(train: DataFrame) -> dict[str, float]:
+    """The log-odds of each character trigram between the toxic and the clean training rows."""
+    own = {y: {r["g"]: r["n"] for r in count_grams(train.filter(F.col("y") == y).select("text")).filter(F.length("g") == 3).collect()} for y in (0, 1)}
+    grams = own[0].keys() | own[1].keys()
+    total = {y: sum(c.values()) + len(grams) for y, c in own.items()}
+    return {g: math.log((own[1].get(g, 0) + 1) / total[1]) - math.log((own[0].get(g, 0) + 1) / total[0]) for g in grams}
+
+
+def fitted(train: DataFrame, reading: ToxicityModel, features: list[str], ridge: float) -> ToxicityModel:
+    """The weights of the features and of the trigrams' mean log-odds, and the calibration."""
+    place = {f: k for k, f in enumerate(features)}
+    blank = ToxicityModel(dict.fromkeys(features, 0.0), trigram_odds(train.filter("part <> 0")), (0.0, 1.0, 0.0), reading.base, reading.grams, reading.shortest, reading.longest)
+
+    def value(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            made = [blank.values(t) for t in b.column(0).to_pylist()]
+            at = [[place[f] for f in counts] for counts, _ in made]
+            size = [[math.log2(1 + n) for n in counts.values()] for counts, _ in made]
+            yield pa.RecordBatch.from_arrays([b.column(1), b.column(2), pa.array(at, pa.list_(pa.int32())), pa.array(size, pa.list_(pa.float64())), pa.array([x for _, x in made], pa.float64())], names=["y", "part", "at", "size", "lean"])
+
+    kinds = ", ".join(f"{c} {train.schema[c].dataType.simpleString()}" for c in ("y", "part"))
+    got = train.select("text", "y", "part").mapInArrow(value, f"{kinds}, at array<int>, size array<double>, lean double").toPandas()
+    got = got.sort_values(["y", "part", "lean"], kind="stable").reset_index(drop=True)  # rows come in any order; sums are to be the same
+    k, y, part = len(features), got["y"].to_numpy(float), got["part"].to_numpy() % 4
+    n = np.array([len(x) for x in got["at"]], int)
+    rows = np.concatenate([np.repeat(np.arange(len(got)), n), np.arange(len(got))])
+    columns = np.concatenate([*(np.asarray(x, int) for x in got["at"]), np.full(len(got), k)])
+    scale = max(1e-9, float(got["lean"].std(ddof=0)))
+    values = np.concatenate([*(np.asarray(x, float) for x in got["size"]), got["lean"].to_numpy() / scale])
+
+    def fit(keep: np.ndarray) -> np.ndarray:
+        place_of = np.cumsum(keep) - 1
+        some = keep[rows]
+        return logistic(place_of[rows[some]], columns[some], values[some], y[keep], k + 1, ridge)
+
+    w = fit(part != 0)
+    z = np.bincount(rows, values * w[columns], len(y)) + w[k + 1]
+    slope, shift = calibrated(z[part == 0], y[part == 0])
+    w = fit(np.ones(len(y), bool))  # the final weights use all rows; the curve was fitted where the weights had not been
+    weights = {f: float(w[i]) for f, i in place.items()}
+    return ToxicityModel(weights, blank.odds, (float(w[k]) / scale, slope, slope * float(w[k + 1]) + shift), reading.base, reading.grams, reading.shortest, reading.longest)
 
 
 def score_toxicity(
@@ -365,13 +565,14 @@ def score_toxicity(
     taught = label_sample(labels, label_col, modulus, held, most_per_class)
     own = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
     # At most about two times most_per_class rows of two numbers: a proven bound.
-    train = written(own.join(F.broadcast(taught), "id").select("text", "y"), "train")
-    rules = learn(train, own.select("text"))
+    part = F.pmod(F.xxhash64("id"), F.lit(4)).cast("int").alias("part")
+    train = written(own.join(F.broadcast(taught), "id").select("text", "y", part), "train")
+    model = learn(train, own.select("text"))
     kind = docs.schema[id_col].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            made = [rules.score(t) for t in b.column(1).to_pylist()]
+            made = [model.score(t) for t in b.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(made, pa.float64())], names=["id", "score"])
 
     scores = own.mapInArrow(run, f"id {kind}, score double")

@@ -1,3 +1,4 @@
+import math
 import random
 from collections import Counter
 
@@ -191,7 +192,64 @@ def test_copied_rare_words_do_not_push_out_a_rule(spark, monkeypatch):
     monkeypatch.setattr(toxicity, "cover", lambda toxic, *more: seen.extend(toxic) or own(toxic, *more))
     copied = " ".join("rare" + "".join("abcdefghij"[int(c)] for c in f"{k:03d}") for k in range(300))
     rows = [(copied, 1)] * 40 + [(f"lomi snarlix ta{'abcdefghij'[k % 10]}", 1) for k in range(20)] + [(f"lomi ta{'abcdefghij'[k % 10]}", 0) for k in range(60)]
-    train = spark.createDataFrame(rows, "text string, y int")
-    rules = toxicity.learn(train, train.select("text")).rules
+    train = spark.createDataFrame([(*r, k % 4) for k, r in enumerate(rows)], "text string, y int, part int")
+    rules = toxicity.learn(train, train.select("text")).weights
     assert "snarlix" in rules
     assert len(set().union(*seen)) < 10  # one feature stands for all those of the copies
+
+
+def plain_score(model, text):
+    """The score with every token through its whole lattice, no gate and no memory."""
+    chars = toxicity.CharacterModel(model.grams)
+    low, tokens = (text or "").lower(), []
+    for token in set((text or "").lower().split()):
+        words = set(toxicity.WORD.findall(token))
+        for about in toxicity._ABOUT:
+            words |= set(toxicity.WORD.findall(plain_restore(token.strip(about), chars)[1]))
+        tokens.append(words)
+    counts = Counter()
+    for words in [*tokens, *toxicity.Reader(chars).spaced(low)]:
+        counts.update({f for f in model.weights if any(w == f or f.endswith("*") and w.startswith(f[:-1]) for w in words)})
+    odds = lambda w: [model.odds.get(("^^" + w + "^")[i : i + 3], 0.0) for i in range(len(w) + 1)]
+    lean = [max((sum(odds(w)) / len(odds(w)) for w in seen), default=0.0) for seen in leaned(model, chars, text)]
+    v, slope, shift = model.curve
+    z = slope * (sum(model.weights[f] * math.log2(1 + n) for f, n in counts.items()) + v * (sum(lean) / len(lean) if lean else 0.0)) + shift
+    return 1 / (1 + math.exp(-z))
+
+
+def leaned(model, chars, text):
+    """The words whose trigrams count: as the reader gives them where a feature can be hidden, else as written."""
+    reader = toxicity.Reader(chars)
+    model.score("")
+    return [reader.read(t) if toxicity._SIGNS.search(t) and model._may_hold(t) else toxicity.WORD.findall(t) for t in set((text or "").lower().split())]
+
+
+def test_scores_equal_a_plain_reading(spark):
+    rng = random.Random(8)
+    insults, plain = ["stupid", "idiot", "scum"], ["the", "still", "solid", "student", "ideal", "lasting", "apple", "ballot"]
+    rows = []
+    for k in range(240):
+        words = [rng.choice(plain) for _ in range(8)] + ([rng.choice(insults)] if k % 4 == 0 else [])
+        rng.shuffle(words)
+        rows.append((" ".join(words), int(k % 4 == 0), k % 3))
+    train = spark.createDataFrame(rows, "text string, y int, part int")
+    model = toxicity.learn(train, train.select("text"))
+    assert set(insults) <= set(model.weights)
+    hidden = ["stup1d", "$tupid", "st-upid", "1d10t", "s c u m", "scuum", "(idi0t)", "sscum!", "bal1ot", "app1e", "4pple"]
+    for _ in range(60):
+        text = " ".join(rng.choice(plain + insults + hidden) for _ in range(rng.randint(0, 6)))
+        assert abs(model.score(text) - plain_score(model, text)) < 1e-9, text
+    assert all(model.score(f"the {w} still solid") >= 0.5 for w in hidden[:8])
+    assert all(model.score(f"the {w} still solid") < 0.5 for w in [*plain, *hidden[8:]])
+
+
+def test_logistic_and_calibration_reach_the_optimum():
+    rng = np.random.default_rng(3)
+    x = (rng.random((400, 5)) < 0.3) * rng.random((400, 5))
+    y = (rng.random(400) < 1 / (1 + np.exp(-(x @ [3, -2, 1, 0, 2] - 1)))).astype(float)
+    rows, columns = np.nonzero(x)
+    w = toxicity.logistic(rows, columns, x[rows, columns], y, 5, 0.05, 4000)
+    p = 1 / (1 + np.exp(-(x @ w[:5] + w[5])))
+    assert np.abs(x.T @ (p - y) + 0.05 * w[:5]).max() < 1e-3 and abs((p - y).sum()) < 1e-3
+    a, b = toxicity.calibrated(np.array([-2.0, -1, 1, 2] * 50), np.array([0.0, 0, 1, 1] * 50))
+    assert a > 1 and abs(b) < 1e-6
