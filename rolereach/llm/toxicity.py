@@ -15,10 +15,11 @@ words that stand in toxic texts more often than chance allows; they are found by
 merely stand in copies of a toxic text are not taken once another feature explains those
 copies. (A feature that covering passed over is taken too if its texts
 are no copies: they show many different sets of features, or their least word hashes mostly
-differ.) A feature's value in a text is log2(1 + its distinct tokens); one more value is the
-mean log-odds of the text's character trigrams between the two classes. A ridge logistic
-regression weighs them on three quarters of the training rows, and a logistic curve fitted on the
-last quarter calibrates its sums.
+differ.) A feature weighs the log-odds of its share of toxic and of clean texts, each regularised by
+half a text. A token counts for its weightiest feature; a text's sum is over its features, each weight times
+log2(1 + its distinct tokens); a text without any has the mean log-odds of its character trigrams
+instead. A logistic curve over the sums, fitted on a quarter of the training rows that the weights
+have not seen, calibrates the score; the final weights use all training rows.
 
 The character model counts all documents, labelled or not, and keeps every gram. The model
 is learned from at most about ``most_per_class`` labelled rows of each class outside the held-out fold.
@@ -241,18 +242,50 @@ def features_of(words: set[str], shortest: int, longest: int) -> set[str]:
     return out
 
 
+class TrigramOdds:
+    """The log-odds of character trigrams between two classes; letters beyond the most frequent ones are one letter."""
+
+    def __init__(self, own: dict[int, dict[str, int]], letters: int = 63):
+        often = Counter()
+        for counts in own.values():
+            for g, n in counts.items():
+                if len(g) == 1 and g != _EDGE:
+                    often[g] += n
+        alphabet = sorted(often, key=lambda c: (-often[c], c))
+        self.width = letters + 1
+        # 0 is the edge of a word; the last number stands for all rarer letters.
+        self.place = np.zeros(0x110000, np.uint8)
+        for k, c in enumerate(alphabet):
+            self.place[ord(c)] = min(k + 1, letters)
+        sums = {y: np.ones(self.width**3) for y in (0, 1)}
+        for y, counts in own.items():
+            for g, n in counts.items():
+                if len(g) == 3:
+                    a, b, c = (0 if x == _EDGE else int(self.place[ord(x)]) for x in g)
+                    sums[y][(a * self.width + b) * self.width + c] += n
+        self.table = np.log(sums[1] / sums[1].sum()) - np.log(sums[0] / sums[0].sum())
+
+    def mean(self, low: str) -> float:
+        seq = np.concatenate([[0, 0], self.place[np.frombuffer(low.encode("utf-32-le"), np.uint32)], [0]]).astype(np.int64)
+        last, middle = seq[2:], seq[1:-1]
+        first = np.where(middle > 0, seq[:-2], 0)
+        keep = (last > 0) | (middle > 0)
+        return float(self.table[((first * self.width + middle) * self.width + last)[keep]].mean()) if keep.any() else 0.0
+
+
 class ToxicityModel:
     """Weights of features, trigram log-odds, the calibration, and the grams of the model that restores words."""
 
-    def __init__(self, weights: dict[str, float], odds: dict[str, float], curve: tuple[float, float, float], base: float, grams: dict[str, int], shortest: int, longest: int):
-        #: ``curve``: the weight of the mean trigram log-odds, then slope and shift of the calibration; the intercept is in the shift.
+    def __init__(self, weights: dict[str, float], odds: TrigramOdds | None, curve: tuple[float, float], base: float, grams: dict[str, int], shortest: int, longest: int):
+        #: ``curve``: slope and shift of the calibration.
         self.weights, self.odds, self.curve, self.base, self.grams, self.shortest, self.longest = weights, odds, curve, base, grams, shortest, longest
         self.reader = None
 
     def _open(self) -> None:
         self.reader, self.tokens = Reader(CharacterModel(self.grams)), Memo(2 * _MEMO)
         self.bones = {skeleton(f.rstrip("*")) for f in self.weights}
-        self.reach = max(map(len, self.bones), default=0)
+        self.starts = sorted({len(f) - 1 for f in self.weights if f.endswith("*")})
+        self.sizes = sorted(set(map(len, self.bones)))
 
     def _may_hold(self, token: str) -> bool:
         """Whether a reading of a token with signs could hold a feature.
@@ -261,89 +294,80 @@ class ToxicityModel:
         also be left out, so tokens with an inner mark are always read.
         """
         core = token.strip(_ABOUT[0])
-        if any(not c.isalnum() for c in core):
+        if core.isalpha() and self._starts(skeleton(core)):
+            return True
+        if not core.isalnum() and core:
             return True
         for part in {core, token.strip(_ABOUT[1]), token}:
-            starts = [0, *(i + 1 for i, c in enumerate(part) if not c.isalpha())]
-            for i in starts:
-                bone = skeleton(part[i:])
-                if any(bone[:n] in self.bones for n in range(1, min(self.reach, len(bone)) + 1)):
+            if part.isalpha():
+                if part != core and self._starts(skeleton(part)):
                     return True
+            elif any(self._starts(skeleton(part[i:])) for i in (0, *(i + 1 for i, c in enumerate(part) if not c.isalpha()))):
+                return True
+        return False
+
+    def _starts(self, bone: str) -> bool:
+        bones = self.bones
+        for n in self.sizes:
+            if bone[:n] in bones:
+                return True
         return False
 
     def hits(self, words) -> tuple[str, ...]:
-        weights, out = self.weights, set()
+        weights, out = self.weights, []
         for w in words:
             if w in weights:
-                out.add(w)
-            for n in range(self.shortest, min(self.longest, len(w)) + 1):
+                out.append(w)
+            for n in self.starts:
+                if n > len(w):
+                    break
                 if w[:n] + "*" in weights:
-                    out.add(w[:n] + "*")
-        return tuple(out)
-
-    def lean(self, word: str) -> float:
-        """The mean log-odds of a word's trigrams."""
-        padded, get = _EDGE * 2 + word + _EDGE, self.odds.get
-        return sum([get(padded[i : i + 3], 0.0) for i in range(len(word) + 1)]) / (len(word) + 1)
+                    out.append(w[:n] + "*")
+        return tuple(set(out)) if out else ()
 
-    def of_token(self, token: str) -> tuple[tuple[str, ...], float]:
+    def of_token(self, token: str) -> tuple[str, ...]:
         if _SIGNS.search(token) and self._may_hold(token):
-            words = self.reader.token_words(token)
-        else:
-            words = WORD.findall(token)
-        return self.hits(words), max(map(self.lean, words)) if words else 0.0
+            return self.hits(self.reader.token_words(token))
+        return self.hits(WORD.findall(token))
 
-    def values(self, text: str | None) -> tuple[dict[str, int], float]:
-        """The number of distinct tokens of each feature that the text holds, and its mean trigram log-odds."""
+    def found(self, text: str | None) -> list[tuple[str, ...]]:
+        """The features of each distinct token, and of each spaced run, that holds any."""
         if self.reader is None:
             self._open()
-        low, counts, lean, get = (text or "").lower(), {}, 0.0, self.tokens.get
-        own = set(low.split())
-        for token in own:
-            known = get(token)
+        low, out, recent = (text or "").lower(), [], self.tokens.new.get
+        for token in set(low.split()):
+            known = recent(token)
             if known is None:
-                known = self.of_token(token)
-                if len(token) < 48:
-                    self.tokens.put(token, known)
-            lean += known[1]
-            for f in known[0]:
-                counts[f] = counts.get(f, 0) + 1
-        for words in self.reader.spaced(low):
-            for f in self.hits(words):
-                counts[f] = counts.get(f, 0) + 1
-        return counts, lean / len(own) if own else 0.0
+                known = self.tokens.get(token)
+                if known is None:
+                    known = self.of_token(token)
+                    if len(token) < 48:
+                        self.tokens.put(token, known)
+            if known:
+                out.append(known)
+        return out + [h for h in map(self.hits, self.reader.spaced(low)) if h]
+
+    def lean(self, text: str | None) -> float:
+        return self.odds.mean((text or "").lower())
+
+    def total(self, found: list[tuple[str, ...]]) -> float:
+        """The sum of a text's features."""
+        counts: dict[str, int] = {}
+        weight = self.weights.__getitem__
+        for own in found:
+            best = max(own, key=lambda f: (weight(f), f)) if len(own) > 1 else own[0]
+            counts[best] = counts.get(best, 0) + 1
+        return sum(weight(f) * math.log2(1 + n) for f, n in sorted(counts.items()))
 
     def score(self, text: str | None) -> float:
-        if not self.weights and not self.odds:
+        if self.odds is None:
             return self.base
-        counts, lean = self.values(text)
-        v, slope, shift = self.curve
-        z = slope * (sum(self.weights[f] * math.log2(1 + n) for f, n in counts.items()) + v * lean) + shift
+        found = self.found(text)
+        slope, shift = self.curve
+        z = slope * (self.total(found) if found else self.lean(text)) + shift
         return 1 / (1 + math.exp(-max(-40.0, min(40.0, z))))
 
 
-def logistic(rows: np.ndarray, columns: np.ndarray, values: np.ndarray, y: np.ndarray, k: int, ridge: float, rounds: int = 600) -> np.ndarray:
-    """Weights of a ridge logistic regression on a sparse table with ``k`` columns; the last weight is the free intercept.
-
-    Accelerated gradient steps scaled by each column's curvature bound, restarted when they overshoot.
-    """
-    n, most = len(y), np.bincount(rows, minlength=len(y)).max(initial=0) + 1
-    size = np.append(np.bincount(columns, values**2, k), n) * 0.25 * most + ridge
-    w = last = np.zeros(k + 1)
-    t = 1.0
-    for _ in range(rounds):
-        t_next = (1 + math.sqrt(1 + 4 * t * t)) / 2
-        at = w + (t - 1) / t_next * (w - last)
-        z = np.bincount(rows, values * at[columns], n) + at[k]
-        err = 1 / (1 + np.exp(-np.clip(z, -40, 40))) - y
-        slope = np.append(np.bincount(columns, values * err[rows], k) + ridge * at[:k], err.sum())
-        new = at - slope / size
-        if (slope * (new - w)).sum() > 0:
-            t_next = 1.0
-        last, w, t = w, new, t_next
-    return w
-
-
 def calibrated(z: np.ndarray, y: np.ndarray, pull: float = 1.0) -> tuple[float, float]:
     """Slope and shift of the logistic curve of ``y`` over ``z``, pulled towards (1, 0); by Newton steps."""
     a, b = 1.0, 0.0
@@ -473,7 +497,7 @@ def _counted(reading: ToxicityModel, shortest: int, longest: int, wanted: set[st
     return count
 
 
-def learn(train: DataFrame, texts: DataFrame, purity: float = 0.6, least: int = 3, shortest: int = 4, longest: int = 8, ridge: float = 0.05) -> ToxicityModel:
+def learn(train: DataFrame, texts: DataFrame, purity: float = 0.6, least: int = 3, shortest: int = 4, longest: int = 8) -> ToxicityModel:
     """The model from rows (text, y, part), read under the character model of all ``texts`` (one column).
 
     Rows of ``part`` 0 calibrate, the others fit. The driver gets every gram of the texts, a table that grows
@@ -482,7 +506,7 @@ def learn(train: DataFrame, texts: DataFrame, purity: float = 0.6, least: int =
     text_batches(train.sparkSession)
     every = count_grams(texts).toArrow()
     grams = dict(zip(every.column("g").to_pylist(), every.column("n").to_pylist(), strict=True))
-    reading = ToxicityModel({}, {}, (0.0, 1.0, 0.0), 0.0, grams, shortest, longest)
+    reading = ToxicityModel({}, None, (1.0, 0.0), 0.0, grams, shortest, longest)
     many = {r["y"]: r["n"] for r in train.groupBy("y").agg(F.count("*").alias("n")).collect()}
     share = many.get(1, 0) / max(1, sum(many.values()))
     reading.base = min(share, 0.49)
@@ -511,50 +535,56 @@ def learn(train: DataFrame, texts: DataFrame, purity: float = 0.6, least: int =
     clean = Counter({r["f"]: r["clean"] for r in candidates.collect()})
     found = flat.join(F.broadcast(candidates.select("f")), "f").groupBy("row", "mark").agg(F.collect_list("f").alias("f")).collect()
     rules, _ = cover([set(r["f"]) for r in found], [r["mark"] for r in found], clean, share, purity)
-    return fitted(train, reading, sorted(rules), ridge)
+    return fitted(train, reading, sorted(rules))
+
+
+def trigram_odds(train: DataFrame) -> TrigramOdds:
+    """From the toxic and the clean training rows."""
+    return TrigramOdds({y: {r["g"]: r["n"] for r in count_grams(train.filter(F.col("y") == y).select("text")).collect()} for y in (0, 1)})
 
 
-def trigram_odds(train: DataFrame) -> dict[str, float]:
-    """The log-odds of each character trigram between the toxic and the clean training rows."""
-    own = {y: {r["g"]: r["n"] for r in count_grams(train.filter(F.col("y") == y).select("text")).filter(F.length("g") == 3).collect()} for y in (0, 1)}
-    grams = own[0].keys() | own[1].keys()
-    total = {y: sum(c.values()) + len(grams) for y, c in own.items()}
-    return {g: math.log((own[1].get(g, 0) + 1) / total[1]) - math.log((own[0].get(g, 0) + 1) / total[0]) for g in grams}
+def log_odds(toxic: np.ndarray, clean: np.ndarray, texts: tuple[int, int]) -> np.ndarray:
+    """How much more of the toxic texts than of the clean ones hold a feature, each count regularised by half a text."""
+    return np.log((toxic + 0.5) / (texts[1] + 1)) - np.log((clean + 0.5) / (texts[0] + 1))
 
 
-def fitted(train: DataFrame, reading: ToxicityModel, features: list[str], ridge: float) -> ToxicityModel:
-    """The weights of the features and of the trigrams' mean log-odds, and the calibration."""
+def fitted(train: DataFrame, reading: ToxicityModel, features: list[str]) -> ToxicityModel:
+    """The features' weights and the calibration, from one pass over the bounded training rows."""
     place = {f: k for k, f in enumerate(features)}
-    blank = ToxicityModel(dict.fromkeys(features, 0.0), trigram_odds(train.filter("part <> 0")), (0.0, 1.0, 0.0), reading.base, reading.grams, reading.shortest, reading.longest)
+    blank = ToxicityModel(dict.fromkeys(features, 0.0), trigram_odds(train.filter("part <> 0")), (1.0, 0.0), reading.base, reading.grams, reading.shortest, reading.longest)
 
     def value(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            made = [blank.values(t) for t in b.column(0).to_pylist()]
-            at = [[place[f] for f in counts] for counts, _ in made]
-            size = [[math.log2(1 + n) for n in counts.values()] for counts, _ in made]
-            yield pa.RecordBatch.from_arrays([b.column(1), b.column(2), pa.array(at, pa.list_(pa.int32())), pa.array(size, pa.list_(pa.float64())), pa.array([x for _, x in made], pa.float64())], names=["y", "part", "at", "size", "lean"])
+            texts = b.column(0).to_pylist()
+            made = [blank.found(t) for t in texts]
+            at = [[[place[f] for f in own] for own in found] for found in made]
+            lean = [0.0 if found else blank.lean(t) for t, found in zip(texts, made, strict=True)]
+            yield pa.RecordBatch.from_arrays([b.column(1), b.column(2), pa.array(at, pa.list_(pa.list_(pa.int32()))), pa.array(lean, pa.float64())], names=["y", "part", "at", "lean"])
 
     kinds = ", ".join(f"{c} {train.schema[c].dataType.simpleString()}" for c in ("y", "part"))
-    got = train.select("text", "y", "part").mapInArrow(value, f"{kinds}, at array<int>, size array<double>, lean double").toPandas()
-    got = got.sort_values(["y", "part", "lean"], kind="stable").reset_index(drop=True)  # rows come in any order; sums are to be the same
-    k, y, part = len(features), got["y"].to_numpy(float), got["part"].to_numpy() % 4
-    n = np.array([len(x) for x in got["at"]], int)
-    rows = np.concatenate([np.repeat(np.arange(len(got)), n), np.arange(len(got))])
-    columns = np.concatenate([*(np.asarray(x, int) for x in got["at"]), np.full(len(got), k)])
-    scale = max(1e-9, float(got["lean"].std(ddof=0)))
-    values = np.concatenate([*(np.asarray(x, float) for x in got["size"]), got["lean"].to_numpy() / scale])
-
-    def fit(keep: np.ndarray) -> np.ndarray:
-        place_of = np.cumsum(keep) - 1
-        some = keep[rows]
-        return logistic(place_of[rows[some]], columns[some], values[some], y[keep], k + 1, ridge)
-
-    w = fit(part != 0)
-    z = np.bincount(rows, values * w[columns], len(y)) + w[k + 1]
-    slope, shift = calibrated(z[part == 0], y[part == 0])
-    w = fit(np.ones(len(y), bool))  # the final weights use all rows; the curve was fitted where the weights had not been
-    weights = {f: float(w[i]) for f, i in place.items()}
-    return ToxicityModel(weights, blank.odds, (float(w[k]) / scale, slope, slope * float(w[k + 1]) + shift), reading.base, reading.grams, reading.shortest, reading.longest)
+    got = train.select("text", "y", "part").mapInArrow(value, f"{kinds}, at array<array<int>>, lean double").toArrow()
+    y, part, lean = (got.column(c).to_numpy() for c in ("y", "part", "lean"))
+    found = got.column("at").to_pylist()
+    held = [sorted({f for own in at for f in own}) for at in found]
+
+    def weighed(keep: np.ndarray) -> ToxicityModel:
+        sums = np.zeros((2, len(features)))
+        for i in np.flatnonzero(keep):
+            sums[y[i], held[i]] += 1
+        w = log_odds(sums[1], sums[0], (int((y[keep] == 0).sum()), int((y[keep] == 1).sum())))
+        return ToxicityModel({f: float(w[k]) for f, k in place.items()}, blank.odds, (1.0, 0.0), reading.base, reading.grams, reading.shortest, reading.longest)
+
+    aside = part % 4 == 0
+    model = weighed(~aside)
+    prior = math.log(reading.base / (1 - reading.base))
+    named = lambda i: [tuple(features[k] for k in own) for own in found[i]]
+    z = np.array([model.total(named(i)) if found[i] else lean[i] for i in np.flatnonzero(aside)])
+    order = np.lexsort((z, y[aside]))  # rows come in any order; sums are to be the same
+    slope, shift = calibrated(z[order] + prior, y[aside][order].astype(float))
+    model = weighed(np.ones(len(y), bool))
+    model.weights = {f: w for f, w in model.weights.items() if w > 0}
+    model.curve = (slope, slope * prior + shift)
+    return model
 
 
 def score_toxicity(

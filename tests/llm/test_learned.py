@@ -209,19 +209,17 @@ def plain_score(model, text):
         tokens.append(words)
     counts = Counter()
     for words in [*tokens, *toxicity.Reader(chars).spaced(low)]:
-        counts.update({f for f in model.weights if any(w == f or f.endswith("*") and w.startswith(f[:-1]) for w in words)})
-    odds = lambda w: [model.odds.get(("^^" + w + "^")[i : i + 3], 0.0) for i in range(len(w) + 1)]
-    lean = [max((sum(odds(w)) / len(odds(w)) for w in seen), default=0.0) for seen in leaned(model, chars, text)]
-    v, slope, shift = model.curve
-    z = slope * (sum(model.weights[f] * math.log2(1 + n) for f, n in counts.items()) + v * (sum(lean) / len(lean) if lean else 0.0)) + shift
-    return 1 / (1 + math.exp(-z))
-
-
-def leaned(model, chars, text):
-    """The words whose trigrams count: as the reader gives them where a feature can be hidden, else as written."""
-    reader = toxicity.Reader(chars)
-    model.score("")
-    return [reader.read(t) if toxicity._SIGNS.search(t) and model._may_hold(t) else toxicity.WORD.findall(t) for t in set((text or "").lower().split())]
+        own = [f for f in model.weights if any(w == f or f.endswith("*") and w.startswith(f[:-1]) for w in words)]
+        counts.update([max(own, key=lambda f: (model.weights[f], f))] if own else [])
+    lean, letter = [], lambda c: 0 if c == "^" else int(model.odds.place[ord(c)])
+    for word in toxicity.WORD.findall(low):
+        padded = "^^" + word + "^"
+        for i in range(len(word) + 1):
+            a, b, c = map(letter, padded[i : i + 3])
+            lean.append(float(model.odds.table[(a * 64 + b) * 64 + c]))
+    slope, shift = model.curve
+    z = sum(model.weights[f] * math.log2(1 + n) for f, n in counts.items()) if counts else sum(lean) / len(lean) if lean else 0.0
+    return 1 / (1 + math.exp(-slope * z - shift))
 
 
 def test_scores_equal_a_plain_reading(spark):
@@ -243,13 +241,12 @@ def test_scores_equal_a_plain_reading(spark):
     assert all(model.score(f"the {w} still solid") < 0.5 for w in [*plain, *hidden[8:]])
 
 
-def test_logistic_and_calibration_reach_the_optimum():
+def test_calibration_reaches_the_optimum():
     rng = np.random.default_rng(3)
-    x = (rng.random((400, 5)) < 0.3) * rng.random((400, 5))
-    y = (rng.random(400) < 1 / (1 + np.exp(-(x @ [3, -2, 1, 0, 2] - 1)))).astype(float)
-    rows, columns = np.nonzero(x)
-    w = toxicity.logistic(rows, columns, x[rows, columns], y, 5, 0.05, 4000)
-    p = 1 / (1 + np.exp(-(x @ w[:5] + w[5])))
-    assert np.abs(x.T @ (p - y) + 0.05 * w[:5]).max() < 1e-3 and abs((p - y).sum()) < 1e-3
+    z = rng.normal(size=500)
+    y = (rng.random(500) < 1 / (1 + np.exp(-(2 * z - 1)))).astype(float)
+    a, b = toxicity.calibrated(z, y)
+    p = 1 / (1 + np.exp(-(a * z + b)))
+    assert abs(((p - y) * z).sum() + a - 1) < 1e-6 and abs((p - y).sum() + b) < 1e-6
     a, b = toxicity.calibrated(np.array([-2.0, -1, 1, 2] * 50), np.array([0.0, 0, 1, 1] * 50))
     assert a > 1 and abs(b) < 1e-6
