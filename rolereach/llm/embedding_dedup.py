@@ -7,8 +7,9 @@ both lie in one bucket, so link counts are summed without making rows of pairs,
 a bucket gives the components a spanning forest only. Large buckets are cut into
 pairs of chunks.
 
-With the default 12 signs in 24 tables a pair at cosine 0.93 is met with probability
-0.997, a pair at 0.98 with more than 0.99999.
+The number of signs follows from the classes of the largest label, so that a bucket of unrelated vectors holds
+about ``LOAD`` of them at any size; the number of tables follows from the signs, so that a pair at the least cosine is met with
+probability ``recall`` (0.997) and pairs above it with more.
 
 Defined results: a vector that is null, empty, zero or not finite throughout, or whose
 label or id is null, links with nothing and is its own component; vectors of different
@@ -18,6 +19,7 @@ length link with nothing; rows that repeat an id count as rows.
 from __future__ import annotations
 
 import functools
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -30,8 +32,15 @@ from rolereach.llm.common import chunk_pairs, text_batches, written
 from rolereach.llm.components import connected_components
 from rolereach.llm.vectors import matrix, rows_by_length, sound
 
-#: Rows of a bucket's chunk, and rows that one shard of buckets should hold.
-CHUNK, SHARD = 2_048, 16_384
+#: Rows of a bucket's chunk, rows that one shard of buckets should hold, and unrelated vectors in a bucket.
+CHUNK, SHARD, LOAD = 2_048, 16_384, 32
+
+
+def signs_and_tables(classes: int, least: float, recall: float) -> tuple[int, int]:
+    """How many signs a bucket of one label's ``classes`` vectors needs, and how many tables then reach the recall."""
+    bits = min(30, max(1, math.ceil(math.log2(max(2, classes) / LOAD))))
+    met = (1 - math.acos(least) / math.pi) ** bits
+    return bits, max(1, math.ceil(math.log(1 - recall) / math.log(1 - met)))
 
 
 @functools.lru_cache(maxsize=8)
@@ -87,7 +96,7 @@ def embedding_classes(vectors: DataFrame, id_col: str, vec_col: str, label_col:
 
 
 def near_vectors(
-    vectors: DataFrame, least: float = 0.93, bits: int = 12, tables: int = 24, seed: int = 5, id_col: str = "vec_id", vec_col: str = "embedding", label_col: str = "label"
+    vectors: DataFrame, least: float = 0.93, recall: float = 0.997, seed: int = 5, id_col: str = "vec_id", vec_col: str = "embedding", label_col: str = "label"
 ) -> DataFrame:
     """One row per vector: the id, ``n_links``, ``component_id`` and ``kept``."""
     text_batches(vectors.sparkSession)
@@ -95,7 +104,9 @@ def near_vectors(
     classes = rows.filter("sound").groupBy("h1", "h2").agg(F.min("id").alias("rep"), F.count("*").alias("many"), F.min_by("vec", "id").alias("vec"), F.first("label").alias("label"))
     classes = written(classes, "classes")
     kind = classes.schema["label"].dataType.simpleString()
-    shards = max(1, -(-classes.count() * tables // SHARD))
+    many = classes.groupBy("label").agg(F.count("*").alias("n")).agg(F.max("n"), F.sum("n")).first()
+    bits, tables = signs_and_tables(many[0] or 0, least, recall)
+    shards = max(1, -(-(many[1] or 0) * tables // SHARD))
 
     def deal(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:

@@ -7,8 +7,10 @@ coordinates. Candidates lie in blocks by descending length. A query first meets
 longest candidates of all (a pool of fixed size), which gives it a threshold; it
 is then sent only to blocks whose longest vector can still reach the threshold by
 the Cauchy-Schwarz inequality. Within a block the partial sum over the first coordinates
-plus the product of the residual lengths bounds the rest; what passes is scored in
-whole numbers.
+plus the product of the residual lengths bounds the rest; what passes goes on to more coordinates,
+in steps of an eighth of them, and what passes all steps is scored in whole numbers. How much a step
+prunes depends on the vectors: little until late where all directions are alike, nearly all at once
+where few directions hold most of the lengths (``pruning`` counts it).
 
 Bounds hold a margin above rounding, so no candidate is lost. Scores are exact while
 ``dim x max(component)^2`` stays below 2^63.
@@ -33,9 +35,9 @@ from rolereach.llm.vectors import matrix, rows_by_length, sound
 
 #: Longest vectors that give each query its first threshold; rows of a block of
 #: candidates; rows of a chunk; most blocks by length (larger ones are cut by chunks).
-POOL, BLOCK, CHUNK, BLOCKS = 1_024, 2_048, 4_096, 4_096
-#: Share of the squared lengths that the leading coordinates should hold.
-LEAD = 0.5
+POOL, BLOCK, CHUNK, BLOCKS = 1_024, 8_192, 8_192, 4_096
+#: Share of the squared lengths that the first step's coordinates should hold, and steps over all coordinates.
+LEAD, STEPS = 0.5, 8
 
 
 def _moments(vectors: DataFrame) -> dict[int, np.ndarray]:
@@ -70,13 +72,24 @@ def _best(scores: np.ndarray, ids: np.ndarray, k: int) -> np.ndarray:
     return np.lexsort((ids, -scores))[:k]
 
 
-def search_block(q_ids, q, q_floor, c_ids, c, rotation, lead: int, k: int, step: int = 1024):
-    """The k best of one block's candidates for each query, of those at or above its floor."""
+def steps_of(dim: int, lead: int) -> list[int]:
+    """The numbers of coordinates after which a pair is judged."""
+    return sorted({lead, *(n for n in (dim * s // STEPS for s in range(1, STEPS)) if n > lead)})
+
+
+def search_block(q_ids, q, q_floor, c_ids, c, rotation, lead: int, k: int, step: int = 1024, seen: dict | None = None):
+    """The k best of one block's candidates for each query, of those at or above its floor.
+
+    ``seen`` counts pairs: all, those left after the lengths, after each step, and scored.
+    """
     order = np.lexsort((c_ids, -(c.astype(np.float64) ** 2).sum(axis=1)))
     c_ids, c = c_ids[order], c[order]
     rc, rq = c @ rotation, q @ rotation
     c_len, q_len = np.sqrt((rc**2).sum(axis=1)), np.sqrt((rq**2).sum(axis=1))
-    c_rest, q_rest = np.sqrt((rc[:, lead:] ** 2).sum(axis=1)), np.sqrt((rq[:, lead:] ** 2).sum(axis=1))
+    stops = steps_of(c.shape[1], lead)
+    c_rest, q_rest = ([np.sqrt((r[:, n:] ** 2).sum(axis=1)) for n in stops] for r in (rc, rq))
+    seen = {} if seen is None else seen
+    seen["pairs"] = seen.get("pairs", 0) + len(q) * len(c)
     best: list[tuple[np.ndarray, np.ndarray]] = [(np.zeros(0, np.int64), np.zeros(0, np.int64))] * len(q)
     floor = q_floor.astype(np.float64).copy()
     exact = q.astype(np.int64)
@@ -86,12 +99,24 @@ def search_block(q_ids, q, q_floor, c_ids, c, rotation, lead: int, k: int, step:
         if not len(live):
             break
         some = slice(at, at + step)
-        bound = rq[live, :lead] @ rc[some, :lead].T + q_rest[live, None] * c_rest[None, some]
-        passed = bound + margin[live, None] >= floor[live, None]
-        whole = c[some].astype(np.int64)
+        partial = rq[live, :lead] @ rc[some, :lead].T
+        passed = partial + q_rest[0][live, None] * c_rest[0][None, some] + margin[live, None] >= floor[live, None]
+        seen["met"] = seen.get("met", 0) + passed.size
+        whole, near_all = c[some].astype(np.int64), rc[some]
         for row, i in enumerate(live):
             near = np.flatnonzero(passed[row])
             near = near[c_ids[some][near] != q_ids[i]]
+            part = partial[row, near]
+            seen[lead] = seen.get(lead, 0) + len(near)
+            for at_step in range(1, len(stops)):
+                a, b = stops[at_step - 1], stops[at_step]
+                part = part + near_all[near, a:b] @ rq[i, a:b]
+                stay = part + q_rest[at_step][i] * c_rest[at_step][some][near] + margin[i] >= floor[i]
+                near, part = near[stay], part[stay]
+                seen[b] = seen.get(b, 0) + len(near)
+                if not len(near):
+                    break
+            seen["scored"] = seen.get("scored", 0) + len(near)
             if len(near):
                 s, ids = np.concatenate([best[i][0], whole[near] @ exact[i]]), np.concatenate([best[i][1], c_ids[some][near]])
                 top = _best(s, ids, k)

@@ -1,10 +1,11 @@
 """Line deduplication over levelled sorted runs of line hashes.
 
 A run holds one row per line key: a 128-bit hash in two halves and the number of
-documents with that key, sorted by hash. A new batch is counted, merged with the
-runs by an anti-join (which keys are new) and added as a run of level 0. When a
-level has ``fanout`` runs they are compacted into one run of the next level. A key
-is in at most ``fanout - 1`` runs of each of the few levels, so a lookup reads a
+documents with that key, sorted by hash. A new batch is counted and merge-anti-joined
+with the runs: keys that no run has become a run of level 0 of their own, and for keys
+that are known only the further documents are kept, as increments. So a key lies in
+exactly one run. When a level has ``fanout`` runs they are compacted into one run of the next
+level, and ``fanout`` increment tables into one; what was compacted is deleted. A lookup reads a
 number of runs that grows with the logarithm of the number of batches.
 
 Defined results: null and empty texts are one empty line; a key shorter than
@@ -66,12 +67,13 @@ class LineRuns:
     def __init__(self, spark: SparkSession, fanout: int = 3):
         self.spark, self.fanout = spark, fanout
         self.levels: list[list[DataFrame]] = []
+        self.increments: list[DataFrame] = []
 
     def runs(self) -> list[DataFrame]:
         return [r for level in self.levels for r in level]
 
     def _sorted(self, keys: DataFrame) -> DataFrame:
-        return written(keys.sortWithinPartitions("hi", "lo"), "run")
+        return written(keys.select("hi", "lo", "docs").sortWithinPartitions("hi", "lo"), "run")
 
     def _all(self, runs: list[DataFrame]) -> DataFrame:
         out = runs[0]
@@ -79,43 +81,55 @@ class LineRuns:
             out = out.unionByName(r)
         return out
 
-    def add(self, lines: DataFrame) -> DataFrame:
-        """Add a batch of (id, hi, lo) rows; returns its run, whose column ``fresh`` marks keys that no earlier run has.
+    def add(self, lines: DataFrame) -> None:
+        """Add a batch of (id, hi, lo) rows: its new keys as a run, its known keys as increments.
 
         A batch holds documents that no earlier batch held.
         """
         counted = lines.select("id", "hi", "lo").distinct().groupBy("hi", "lo").agg(F.count("*").alias("docs"))
-        counted = written(counted, "batch")
         if self.runs():
-            seen = self._all(self.runs()).select("hi", "lo")
-            fresh = counted.join(seen, ["hi", "lo"], "left_anti").withColumn("fresh", F.lit(True))
-            known = counted.join(seen, ["hi", "lo"], "left_semi").withColumn("fresh", F.lit(False))
-            run = self._sorted(fresh.unionByName(known).repartition("hi", "lo"))
+            # One merge join tells both: keys without a match are new, the others are increments.
+            seen = self._all(self.runs()).select("hi", "lo", F.lit(True).alias("known")).hint("merge")
+            marked = written(counted.join(seen, ["hi", "lo"], "left"), "batch")
+            run = self._sorted(marked.filter("known IS NULL"))
+            self.increments.append(written(marked.filter("known").select("hi", "lo", "docs"), "increments"))
+            dropped(marked)
         else:
-            run = self._sorted(counted.withColumn("fresh", F.lit(True)))
-        dropped(counted)
+            run = self._sorted(counted)
         if not self.levels:
             self.levels.append([])
         self.levels[0].append(run)
         self._compact()
-        return run
+
+    def _further(self) -> DataFrame:
+        return self._all(self.increments).groupBy("hi", "lo").agg(F.sum("docs").cast("long").alias("docs"))
 
     def _compact(self) -> None:
+        if len(self.increments) >= self.fanout:
+            merged = written(self._further(), "increments")
+            for old in self.increments:
+                dropped(old)
+            self.increments = [merged]
         for k in range(99):
             if k == len(self.levels) or len(self.levels[k]) < self.fanout:
                 return
-            merged = self._all(self.levels[k]).groupBy("hi", "lo").agg(F.sum("docs").cast("long").alias("docs"), F.bool_or("fresh").alias("fresh"))
-            merged = self._sorted(merged)
+            # No key is in two runs, so a compaction only merges their order.
+            merged = self._sorted(self._all(self.levels[k]).repartition("hi", "lo"))
+            for old in self.levels[k]:
+                dropped(old)
             if k + 1 == len(self.levels):
                 self.levels.append([])
             self.levels[k + 1].append(merged)
             self.levels[k] = []
 
     def common(self, least: int) -> DataFrame:
-        """Keys (hi, lo) found in at least ``least`` documents."""
+        """Keys (hi, lo) found in at least ``least`` documents: a key's own run and its increments together."""
         if not self.runs():
             return self.spark.createDataFrame([], "hi long, lo long")
-        total = self._all(self.runs()).groupBy("hi", "lo").agg(F.sum("docs").alias("docs"))
+        total = self._all(self.runs())
+        if self.increments:
+            more = self._further().withColumnRenamed("docs", "more")
+            total = total.join(more, ["hi", "lo"], "left").withColumn("docs", F.col("docs") + F.coalesce("more", F.lit(0)))
         return total.filter(F.col("docs") >= least).select("hi", "lo")
 
 

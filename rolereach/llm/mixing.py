@@ -2,7 +2,7 @@
 
 A source's budget is filled by whole passes over it and a remainder. The remainder
 is fitted on the source's histogram of document lengths: first the same share of
-every length, then a bounded-knapsack dynamic program over what is left, so that
+every length, rounded, then a bounded-knapsack dynamic program over what is left, so that
 the chosen lengths add up to the budget (or as near below it as lengths allow).
 Which documents of a length are taken follows a seeded hash of the id.
 
@@ -23,8 +23,6 @@ from pyspark.sql import functions as F
 
 from rolereach.llm.common import written
 
-#: Words of a remainder that the dynamic program fits at most; what is above is first filled greedily.
-WIDTH = 1 << 17
 #: Hash prefixes that cut the documents of one length into ranked portions.
 PORTIONS = 1024
 
@@ -56,22 +54,36 @@ def source_targets(sizes: DataFrame, weights: tuple[float, ...] = (1.0, 2.0, 3.0
     return w.withColumn("_l", level).select("source", "source_size", F.least(F.col("_cap"), F.coalesce(F.col("_l") * F.col("_w"), F.col("_cap"))).alias("target"))
 
 
-def fit_budget(lengths: np.ndarray, counts: np.ndarray, budget: int) -> np.ndarray:
-    """How many documents of each length to take so that their words come to ``budget``, or just below."""
-    lengths, counts = lengths.astype(np.int64), counts.astype(np.int64)
+def shares(lengths: np.ndarray, counts: np.ndarray, budget: int) -> tuple[np.ndarray, int]:
+    """The budget's share of every length in whole documents, and the words that are left.
+
+    Shares are rounded down, then up where most was lost, until no more is left than two of the longest documents hold.
+    """
     words = int((lengths * counts).sum())
     if budget >= words:
-        return counts.copy()
+        return counts.copy(), 0
     # Python's integers: products of counts and budgets may pass 63 bits.
     take = np.array([int(c) * budget // words for c in counts], dtype=np.int64)
-    rest = budget - int((lengths * take).sum())
-    for k in np.argsort(-lengths, kind="stable"):
-        if rest <= WIDTH:
+    lost = [int(c) * budget % words for c in counts]
+    rest, window = budget - int((lengths * take).sum()), 2 * int(lengths.max())
+    for k in sorted(range(len(counts)), key=lambda k: (-lost[k], int(lengths[k]))):
+        if rest <= window:
             break
-        if lengths[k]:
-            more = min(int(counts[k] - take[k]), (rest - WIDTH) // int(lengths[k]))
-            take[k] += more
-            rest -= more * int(lengths[k])
+        if lost[k]:
+            take[k] += 1
+            rest -= int(lengths[k])
+    return take, rest
+
+
+def fit_budget(lengths: np.ndarray, counts: np.ndarray, budget: int) -> np.ndarray:
+    """How many documents of each length to take so that their words come to ``budget``, or just below.
+
+    The same at any size: shares first, then a bounded knapsack over what is left, at most two of the longest documents.
+    """
+    lengths, counts = lengths.astype(np.int64), counts.astype(np.int64)
+    if not len(lengths):
+        return counts
+    take, rest = shares(lengths, counts, budget)
     # Reachable sums as bits of one number; a length with m documents left is tried in portions 1, 2, 4 ...
     mask, reach, steps = (1 << rest + 1) - 1, 1, []
     for k in np.argsort(lengths, kind="stable"):

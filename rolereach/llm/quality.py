@@ -172,7 +172,7 @@ def learn_quality(docs: DataFrame, labels: DataFrame, modulus: int = 4, held: in
     return fit(written(rows.select("x", F.col("id.y").alias("y")), "train"))
 
 
-def drop_low_quality(docs: DataFrame, model: FourierRidge, threshold: float = 0.5, text_col: str = "text") -> DataFrame:
+def drop_low_quality(docs: DataFrame, model: FourierRidge, threshold: float = 0.7, text_col: str = "text") -> DataFrame:
     """The rows of ``docs`` whose text scores at least ``threshold``; one pass, no shuffle."""
     text_batches(docs.sparkSession)
     at = docs.columns.index(text_col)

@@ -34,16 +34,16 @@ def test_lines_equal_brute_force(spark):
 
 def test_runs_mark_fresh_keys_and_compact(spark):
     runs = line_runs.LineRuns(spark, fanout=2)
-    counts = []
     for k in range(5):
         batch = spark.createDataFrame([(10 * k + j, j + k, 0) for j in range(4)], "id long, hi long, lo long")
-        counts.append(runs.add(batch).filter("fresh").count())
-    assert counts == [4, 1, 1, 1, 1]
+        runs.add(batch)
+        every = runs._all(runs.runs())
+        assert every.count() == every.select("hi", "lo").distinct().count() == k + 4  # each key in one run
     assert [len(level) for level in runs.levels] == [1, 0, 1]
     assert {r.hi for r in runs.common(4).collect()} == {3, 4}
 
 
-def test_fit_budget_reaches_what_a_full_search_reaches():
+def test_fit_budget_finds_the_best_remainder():
     rng = np.random.default_rng(3)
     for _ in range(300):
         lengths = np.unique(rng.integers(0, 30, rng.integers(1, 6)))
@@ -52,8 +52,23 @@ def test_fit_budget_reaches_what_a_full_search_reaches():
         take = mixing.fit_budget(lengths, counts, budget)
         assert (take >= 0).all() and (take <= counts).all()
         got = int((take * lengths).sum())
-        # greedy shares may rule out some sums; never over budget, and within one longest document
-        assert got <= budget and (budget - got <= max(lengths) or got == (lengths * counts).sum())
+        assert got <= budget
+        if budget >= (lengths * counts).sum():
+            assert (take == counts).all()
+            continue
+        # Of all choices on top of the shares that come first, none comes nearer.
+        first, rest = mixing.shares(lengths.astype(np.int64), counts.astype(np.int64), budget)
+        sums = {0}
+        for size, left in zip(lengths, counts - first, strict=True):
+            sums = {s + k * int(size) for s in sums for k in range(int(left) + 1) if s + k * int(size) <= rest}
+        assert budget - got == rest - max(sums)
+
+
+def test_fit_budget_of_long_documents():
+    # Far more words than any window; the gap is that of a full search all the same.
+    lengths, counts = np.array([3, 7, 40_000, 90_001]), np.array([2, 1, 50, 400])
+    for budget in (1_000_000, 7_654_321, 20_000_003):
+        assert 0 <= budget - int((mixing.fit_budget(lengths, counts, budget) * lengths).sum()) < 40_000
 
 
 def plain_targets(sizes):

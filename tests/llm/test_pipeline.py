@@ -33,6 +33,16 @@ def test_stages_on_odd_rows_and_empty_tables(spark):
             assert n <= 3 * table.count(), name
 
 
+def test_stages_keep_columns_of_any_name(spark):
+    names = ["_id", "_copy", "_row", "n_lines", "n_dropped", "kept_text", "_twice", "_gone", "_first", "_text", "_c0", "carried", "id", "size", "src", "rank", "row", "a.b", "copies", "hi", "lo", "named"]
+    docs = spark.read.parquet(f"{SF}/documents.parquet").limit(60).withColumns({n: F.concat(F.lit(n), F.col("doc_id").cast("string")) for n in names})
+    docs = corpus_pipeline.written(docs, "named")
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        out = stage(spark, docs, SF)
+        assert out.columns == docs.columns, name
+        assert all(r[n] == n + str(r["doc_id"]) for r in out.collect() for n in names), name
+
+
 def test_every_query_is_registered():
     assert sorted(int(n[2:].split("_")[0]) for n in queries.queries()) == list(range(1, 11))
     assert os.path.exists(SF)

@@ -46,12 +46,49 @@ def test_near_vectors_equal_brute_force(spark):
     assert embedding_dedup.near_vectors(spark.createDataFrame([], SCHEMA)).count() == 0
 
 
+def test_signs_and_tables_follow_the_size():
+    met = [embedding_dedup.signs_and_tables(n, 0.93, 0.997) for n in (0, 1_000, 10**6, 10**9)]
+    assert [b for b, _ in met] == [1, 5, 15, 25] and [t for _, t in met] == sorted(t for _, t in met)
+    for bits, tables in met:
+        assert 1 - (1 - (1 - np.arccos(0.93) / np.pi) ** bits) ** tables >= 0.997
+
+
+def test_pairs_just_above_the_least_cosine_are_met(spark, monkeypatch):
+    monkeypatch.setattr(embedding_dedup, "LOAD", 1)  # as many signs as thirty times the vectors would get
+    rng = np.random.default_rng(4)
+    rows, n, d = [], 600, 32
+    for k in range(n):
+        x, r = rng.standard_normal((2, d))
+        x /= np.linalg.norm(x)
+        r -= (r @ x) * x
+        c = rng.uniform(0.9305, 0.95)
+        rows += [(2 * k, x.tolist(), 0), (2 * k + 1, (c * x + np.sqrt(1 - c * c) * r / np.linalg.norm(r)).tolist(), 0)]
+    got = {r.vec_id: r.n_links for r in embedding_dedup.near_vectors(spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int")).collect()}
+    assert sum(got[2 * k] > 0 for k in range(n)) >= 0.985 * n
+
+
 def test_large_buckets_are_cut_without_loss(spark, monkeypatch):
     monkeypatch.setattr(embedding_dedup, "CHUNK", 16)
     monkeypatch.setattr(embedding_dedup, "SHARD", 100)
     test_near_vectors_equal_brute_force(spark)
 
 
+def test_bounds_prune_step_by_step():
+    rng = np.random.default_rng(5)
+    for spread, most in ((np.ones(32), 0.9), (0.6 ** np.arange(32), 0.05)):
+        x = np.floor(256 * rng.standard_normal((2_000, 32)) * spread)
+        rotation, lead = inner_product_topk._basis(x.T @ x)
+        seen: dict = {}
+        ids = np.arange(2_000)
+        found = inner_product_topk.search_block(ids[:40], x[:40], np.full(40, -np.inf), ids, x, rotation, lead, 5, step=64, seen=seen)
+        for i in range(40):
+            scores = (x.astype(np.int64) @ x[i].astype(np.int64)).copy()
+            scores[i] = np.iinfo(np.int64).min
+            assert found[i][1].tolist() == np.lexsort((ids, -scores))[:5].tolist()
+        steps = [seen[n] for n in inner_product_topk.steps_of(32, lead)]
+        assert steps == sorted(steps, reverse=True) and seen["scored"] <= most * seen["pairs"] and seen["scored"] < seen["met"]
+
+
 def test_top_products_equal_brute_force(spark, monkeypatch):
     for block, chunk, pool in ((2048, 4096, 1024), (40, 32, 8)):
         monkeypatch.setattr(inner_product_topk, "BLOCK", block)
