@@ -83,7 +83,7 @@ def test_bounds_prune_step_by_step():
         found = inner_product_topk.search_block(ids[:40], x[:40], np.full(40, -np.inf), ids, x, rotation, lead, 5, step=64, seen=seen)
         for i in range(40):
             scores = (x.astype(np.int64) @ x[i].astype(np.int64)).copy()
-            scores[i] = np.iinfo(np.int64).min
+            scores[i] = -(1 << 62)
             assert found[i][1].tolist() == np.lexsort((ids, -scores))[:5].tolist()
         steps = [seen[n] for n in inner_product_topk.steps_of(32, lead)]
         assert steps == sorted(steps, reverse=True) and seen["scored"] <= most * seen["pairs"] and seen["scored"] < seen["met"]
