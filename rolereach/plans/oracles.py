@@ -113,6 +113,14 @@ def _commerce() -> dict[str, str]:
             _OPEN,
             f"SELECT src, count(*) AS heads FROM (SELECT src, dst FROM cross_arcs WHERE {_dom('dst')} = 2 UNION SELECT t.src, c.dst FROM tc t JOIN cross_arcs c ON t.dst = c.src WHERE {_dom('c.dst')} = 2) GROUP BY src",
         ),
+        "evt_replay_log": _com(
+            f"SELECT src, dst FROM (SELECT src, dst FROM declared WHERE o_orderstatus <> 'P' EXCEPT SELECT src, dst FROM net WHERE event_type = 'error') UNION SELECT src, dst FROM net WHERE event_type = 'signup'",
+            _PRINT.format("tc"),
+        ).replace("cross_arcs AS (", f"""net AS (SELECT src, dst, event_type FROM (
+  SELECT {3 * K}::BIGINT + e.user_id AS src, o.d * {D} + {4 * K} + o.o_orderkey AS dst, e.event_type, row_number() OVER (PARTITION BY e.user_id, o.o_orderkey ORDER BY e.ts DESC, e.event_id DESC) AS n
+  FROM events e JOIN o ON o.o_orderkey = CAST(json_extract_string(e.props, '$.k') AS BIGINT) WHERE e.event_type IN ('signup', 'error')) WHERE n = 1),
+cross_arcs AS (""", 1),
+        "evt_refused_update": _com(_OPEN, "SELECT false AS legal, 1::BIGINT AS violations, (SELECT count(*) FROM tc) AS pairs"),
         "evt_request_decisions": _requests("SELECT allowed, count(*) AS requests FROM decided GROUP BY allowed"),
         "evt_window_counts": _requests("SELECT date_trunc('day', ts)::TIMESTAMP AS day, count(*) FILTER (WHERE allowed) AS allowed, count(*) FILTER (WHERE NOT allowed) AS denied FROM decided GROUP BY 1"),
         "evt_session_counts": _requests(
@@ -152,8 +160,8 @@ def _rnd(arcs: str, select: str = "SELECT src, dst FROM tc", *more: str) -> str:
     return _with(_RND, f"arcs AS ({arcs})", closure_of("arcs"), *more, select=select)
 
 
-def _rnd1k(most: int) -> str:
-    return _with(_RND.replace("% 100", "% 1000"), f"arcs AS (SELECT src, dst FROM ranked WHERE rank <= {most})", closure_of("arcs"), select=_PRINT.format("tc"))
+def _rnd1k(most: int, nodes: int = 1000) -> str:
+    return _with(_RND.replace("% 100", f"% {nodes}"), f"arcs AS (SELECT src, dst FROM ranked WHERE rank <= {most})", closure_of("arcs"), select=_PRINT.format("tc"))
 
 
 def _random() -> dict[str, str]:
@@ -170,7 +178,7 @@ def _random() -> dict[str, str]:
         _RND,
         closure_of("base"),
         "small AS (SELECT src, dst FROM base a WHERE NOT EXISTS (SELECT 1 FROM tc x JOIN tc y ON x.dst = y.src WHERE x.src = a.src AND y.dst = a.dst))",
-        "one AS (SELECT src, dst FROM (SELECT src, dst FROM ranked WHERE rank > 500 AND rank <= 750 EXCEPT SELECT src, dst FROM tc) ORDER BY src, dst LIMIT 1)",
+        "one AS (SELECT src, dst FROM (SELECT src, dst FROM ranked WHERE rank > 500 AND rank <= 750 EXCEPT SELECT src, dst FROM tc) ORDER BY src, dst LIMIT 40)",
         "wide AS (SELECT src, dst FROM small UNION SELECT src, dst FROM one)",
         closure_of("wide", "tw"),
         select="SELECT src, dst FROM wide a WHERE EXISTS (SELECT 1 FROM tw x JOIN tw y ON x.dst = y.src WHERE x.src = a.src AND y.dst = a.dst)",
@@ -215,9 +223,9 @@ UNION SELECT DISTINCT 3, e.src, f.dst, NULL::BIGINT, NULL::BIGINT FROM upd e JOI
         "rnd_node_batch": _rnd("SELECT src, dst FROM base WHERE src % 10 >= 1 AND dst % 10 >= 1"),
         "rnd_insert_sql": _with(
             _RND,
-            "arcs AS (SELECT src, dst FROM base UNION SELECT src, dst FROM (SELECT src, dst FROM ranked WHERE rank > 500 AND rank <= 750 ORDER BY src, dst LIMIT 1))",
-            closure_of("arcs"),
             closure_of("base", "tb"),
+            "arcs AS (SELECT src, dst FROM base UNION SELECT src, dst FROM (SELECT src, dst FROM (SELECT src, dst FROM ranked WHERE rank > 500 AND rank <= 750 EXCEPT SELECT src, dst FROM tb) ORDER BY src, dst LIMIT 1))",
+            closure_of("arcs"),
             select="SELECT src, dst FROM tc EXCEPT SELECT src, dst FROM tb",
         ),
         "rnd_delete_sql": _with(
@@ -227,12 +235,25 @@ UNION SELECT DISTINCT 3, e.src, f.dst, NULL::BIGINT, NULL::BIGINT FROM upd e JOI
             closure_of("base", "tb"),
             select="SELECT src, dst FROM tb EXCEPT SELECT src, dst FROM tc",
         ),
+        **{f"rnd_nodes_out_{10 * p}": _rnd(f"SELECT src, dst FROM base WHERE src % 10 >= {p} AND dst % 10 >= {p}") for p in (3, 5)},
+        **{f"rnd_nodes_in_{10 * p}": out["rnd_closure_500"] for p in (1, 3, 5)},
+        "exp_core_calls": layers.replace("rank <= 600", "rank <= 520").replace(
+            "SELECT src, dst, max(k)::INTEGER AS layer FROM lay GROUP BY src, dst", "SELECT 'antichain' AS policy, max(k)::BIGINT + 1 AS calls FROM lay UNION ALL SELECT 'single', count(*) FROM upd UNION ALL SELECT 'auto', 1"
+        ),
+        "exp_closure_sizes": _with(
+            _RND,
+            "sized AS (SELECT 'insert' AS op, b AS arcs, 500 + b AS most FROM (VALUES (50), (100), (150), (200), (250)) t(b) UNION ALL SELECT 'delete', b, 500 - b FROM (VALUES (50), (100), (150), (200), (250)) t(b))",
+            "tc(most, src, dst) AS (SELECT most, src, dst FROM sized JOIN ranked ON rank <= most UNION SELECT t.most, t.src, a.dst FROM tc t JOIN ranked a ON t.dst = a.src AND a.rank <= t.most)",
+            select="SELECT op, arcs::INTEGER AS arcs, count(*) AS pairs FROM tc JOIN sized USING (most) GROUP BY op, arcs",
+        ),
+        "rnd5k_insert": _rnd1k(5500, 5000),
+        "rnd5k_delete": _rnd1k(4500, 5000),
         "rnd1k_closure": _rnd1k(5000),
         "rnd1k_insert": _rnd1k(5500),
         "rnd1k_delete": _rnd1k(4500),
         "rnd_co_access": _rnd("SELECT * FROM base", "SELECT DISTINCT x.src AS role, a, b FROM pairs JOIN tc x ON x.dst = a JOIN tc y ON y.src = x.src AND y.dst = b", pairs),
         "rnd_mutual_conflict": _rnd("SELECT * FROM base", "SELECT a, b FROM pairs WHERE EXISTS (SELECT 1 FROM tc WHERE (src = a AND dst = b) OR (src = b AND dst = a))", pairs),
-        "cost_join_counts": "SELECT * FROM (VALUES ('delete', 10), ('insert', 4)) t(call, joins)",
+        "cost_join_counts": "SELECT * FROM (VALUES ('delete', 7), ('insert', 2)) t(call, joins)",
         "cost_core_calls": "SELECT * FROM (VALUES ('cross_delete', true), ('cross_insert', true), ('privilege', true)) t(operation, within)",
         "cost_over_deletion": _with(
             _RND,

@@ -12,10 +12,11 @@ from rolereach.functions import ids
 from rolereach.functions.ids import role_domain, role_id, role_kind
 from rolereach.functions.privsets import mask_value
 from rolereach.operators import access, classify, crossarc, exposed, minimal, privileges, roles, static
-from rolereach.operators.incremental import delete_closed_set, insert_closed_set
+from rolereach.operators.incremental import delete_closed_set, delete_literal, insert_closed_set, insert_literal, reflexive
 from rolereach.operators.relations import flipped, minus, pairs_of, union
 from rolereach.operators.stores import CallLog, build_stores
 from rolereach.plans import cost, planner, sql_surface
+from rolereach.plans.service import Service
 from rolereach.sources import fixtures
 from rolereach.sources.shared import settled
 from rolereach.sources.tables import table
@@ -242,12 +243,12 @@ def rnd_reduction(spark, sf_dir):
 
 
 def rnd_redundant_after_insert(spark, sf_dir):
-    """R2 on a minimal graph after one new arc."""
+    """R2 on a minimal graph after 40 new arcs, of which some are redundant themselves."""
     state = rnd_state(spark, sf_dir)
     small = settled(minimal.reduce_graph(state.arcs, state.closure))
-    one = settled(minus(rnd_batch(spark, sf_dir, 500, 750), state.closure).orderBy("src", "dst").limit(1))
-    t = insert_closed_set(state.closure, one).apply(state.closure)
-    return minimal.redundant_after_insert(union(small, one), t, one)
+    new = settled(minus(rnd_batch(spark, sf_dir, 500, 750), state.closure).orderBy("src", "dst").limit(40))
+    t = classify.insert_any_set(state.closure, new).apply(state.closure)
+    return minimal.redundant_after(union(small, new), t, new)
 
 
 def rnd_antichain_layers(spark, sf_dir):
@@ -272,10 +273,55 @@ def rnd_node_batch(spark, sf_dir):
     return planner.delete_nodes(state, ids_).closure
 
 
+def _nodes_out(p):
+    """P tenths of the nodes leave in one batch."""
+
+    def query(spark, sf_dir):
+        state = rnd_state(spark, sf_dir)
+        ids_ = union(state.arcs, flipped(state.arcs)).select(F.col("src").alias("id")).distinct().filter(F.col("id") % 10 < p)
+        return planner.delete_nodes(state, settled(ids_)).closure
+
+    return query
+
+
+def _nodes_in(p):
+    """P tenths of the nodes arrive in one batch, with all their arcs."""
+
+    def query(spark, sf_dir):
+        every = rnd_state(spark, sf_dir).arcs
+        touch = (F.col("src") % 10 < p) | (F.col("dst") % 10 < p)
+        rest = settled(every.filter(~touch))
+        state = planner.GlobalState(rest, static.static_closure(rest))
+        return planner.insert_nodes(state, settled(every.filter(touch))).closure
+
+    return query
+
+
+def exp_core_calls(spark, sf_dir):
+    """Core calls of the comparators' policies for the same twenty arcs in."""
+    state, rows = rnd_state(spark, sf_dir), []
+    for policy in ("single", "antichain", "auto"):
+        log = CallLog()
+        planner.insert_batch(state, settled(rnd_batch(spark, sf_dir, 500, 520)), policy, log)
+        rows.append((policy, log.calls))
+    return spark.createDataFrame(rows, "policy string, calls long")
+
+
+def exp_closure_sizes(spark, sf_dir):
+    """The maintained closure's pairs after each batch, in and out, as the recomputation of the SQL finds them."""
+    state, out = rnd_state(spark, sf_dir), None
+    for b in BATCHES:
+        more, less = settled(rnd_batch(spark, sf_dir, 500, 500 + b)), settled(rnd_batch(spark, sf_dir, 500 - b, 500))
+        for name, after in (("insert", planner.insert_batch(state, more)), ("delete", planner.delete_batch(state, less))):
+            row = after.closure.agg(F.count("*").alias("pairs")).select(F.lit(name).alias("op"), F.lit(b).alias("arcs"), "pairs")
+            out = row if out is None else out.unionByName(row)
+    return out
+
+
 def rnd_insert_sql(spark, sf_dir):
     """M1 in SQL over views."""
     state = rnd_state(spark, sf_dir)
-    more = settled(rnd_batch(spark, sf_dir, 500, 750)).orderBy("src", "dst").limit(1)
+    more = minus(rnd_batch(spark, sf_dir, 500, 750), state.closure).orderBy("src", "dst").limit(1)
     state.closure.createOrReplaceTempView("rr_closure")
     settled(more).createOrReplaceTempView("rr_update")
     return settled(sql_surface.insert_by_sql(spark, "rr_closure", "rr_update"))
@@ -315,6 +361,15 @@ def rnd1k_delete(spark, sf_dir):
     return reach_print(planner.delete_batch(rnd_state(spark, sf_dir, 5000, 1000), rnd_batch(spark, sf_dir, 4500, 5000, 1000)).closure)
 
 
+def rnd5k_insert(spark, sf_dir):
+    """Fifty times the nodes, sparser."""
+    return reach_print(planner.insert_batch(rnd_state(spark, sf_dir, 5000, 5000), settled(rnd_batch(spark, sf_dir, 5000, 5500, 5000))).closure)
+
+
+def rnd5k_delete(spark, sf_dir):
+    return reach_print(planner.delete_batch(rnd_state(spark, sf_dir, 5000, 5000), settled(rnd_batch(spark, sf_dir, 4500, 5000, 5000))).closure)
+
+
 def com_supplier_closure(spark, sf_dir):
     """The commerce graph with suppliers below parts, counted by kinds."""
     g = fixtures.commerce(spark, sf_dir, suppliers=True)
@@ -593,15 +648,44 @@ def evt_asof_version(spark, sf_dir):
     return access.version_at(ev.filter("op = 'request'").select("event_id", "ts"), versions).select("event_id", "version")
 
 
+def evt_updates(spark, sf_dir):
+    ev = events.parsed(table(spark, sf_dir, "events", "event_id", "ts", "user_id", "event_type", "props"))
+    return events.as_pairs(ev.filter("op IN ('insert_cross', 'delete_cross')"), table(spark, sf_dir, "orders", "o_orderkey", "o_orderpriority"))
+
+
+def evt_replay_log(spark, sf_dir):
+    """The update log played in two micro-batches, each one guarded commit."""
+    provider, domain = com_state(spark, sf_dir)
+    ops = settled(evt_updates(spark, sf_dir))
+    ends = ops.agg(F.min("ts").alias("a"), F.max("ts").alias("b")).first()
+    half = ends["a"] + (ends["b"] - ends["a"]) / 2
+    live = Service(provider, domain)
+    for k, part in enumerate((ops.filter(F.col("ts") < F.lit(half)), ops.filter(F.col("ts") >= F.lit(half)))):
+        live.apply_log(part, f"batch-{k}")
+    return reach_print(live.provider.closure)
+
+
+def evt_refused_update(spark, sf_dir):
+    """The first pending order must not be reached from its customer's region, so its cross arc is refused and nothing changes."""
+    provider, domain = com_state(spark, sf_dir)
+    first = settled(_pending(spark, sf_dir, 1))
+    r = first.first()
+    regions = provider.closure.filter(F.col("dst") == r["src"]).filter(role_kind("src") == ids.REGION).select("src")
+    live = Service(provider, domain, restricted=regions.select("src", F.lit(r["dst"]).alias("dst")))
+    made = live.execute("insert_cross", r["src"], r["dst"])
+    return live.provider.closure.agg(F.count("*").alias("pairs")).select(F.lit(made.legal).alias("legal"), F.lit(made.violations.count()).cast("long").alias("violations"), "pairs")
+
+
 # --- measures -------------------------------------------------------------
 
 
 def cost_join_counts(spark, sf_dir):
-    """Joins in the optimized plans of the core calls; constants at any scale."""
+    """Joins in the optimized plans of the literal core methods, on stored self-pairs; constants at any scale."""
     state = rnd_state(spark, sf_dir)
     one = settled(rnd_batch(spark, sf_dir, 499, 500))
-    ins = cost.joins_of(lambda: insert_closed_set(state.closure, one, 1).added)
-    dele = cost.joins_of(lambda: delete_closed_set(state.arcs, state.closure, one, localise=False, rows=1).removed)
+    t, g = settled(reflexive(state.closure)), settled(reflexive(state.arcs))
+    ins = cost.joins_of(lambda: insert_literal(t, one))
+    dele = cost.joins_of(lambda: delete_literal(g, t, one))
     return spark.createDataFrame([("delete", dele), ("insert", ins)], "call string, joins int")
 
 
@@ -644,12 +728,13 @@ def fig_examples(spark, sf_dir):
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     here = globals()
-    plain = [n for n in here if "_" in n and n.split("_")[0] in ("com", "rnd", "rnd1k", "lat", "chain", "conv", "doc", "url", "evt", "cost", "fig")]
-    skip = {"com_state", "rnd_ranked", "rnd_state", "rnd_batch", "lat_state", "lat_grant_args", "lat_revoke_args", "lat_null_args", "lat_merge_args", "lat_provider", "chain_state", "doc_state", "evt_decided"}
+    plain = [n for n in here if "_" in n and n.split("_")[0] in ("com", "rnd", "rnd1k", "lat", "chain", "conv", "doc", "url", "evt", "cost", "fig", "exp", "rnd5k")]
+    skip = {"com_state", "rnd_ranked", "rnd_state", "rnd_batch", "lat_state", "lat_grant_args", "lat_revoke_args", "lat_null_args", "lat_merge_args", "lat_provider", "chain_state", "doc_state", "evt_decided", "evt_updates"}
     out = {n: here[n] for n in plain if n not in skip}
     out |= {f"rnd_closure_{n}": _rnd_closure(n, "doubling") for n in (500, 750)}
     out |= {f"rnd_closure_500_{m}": _rnd_closure(500, m) for m in ("seminaive", "levels")}
     out |= {f"rnd_insert_{b}": _rnd_insert(b) for b in BATCHES} | {f"rnd_delete_{b}": _rnd_delete(b) for b in BATCHES}
     out |= {f"rnd_insert_20_{p}": _rnd_insert(20, p) for p in ("antichain", "cartesian")} | {f"rnd_delete_20_{p}": _rnd_delete(20, p) for p in ("antichain", "cartesian")}
+    out |= {f"rnd_nodes_out_{10 * p}": _nodes_out(p) for p in (3, 5)} | {f"rnd_nodes_in_{10 * p}": _nodes_in(p) for p in (1, 3, 5)}
     out |= {"rnd_insert_4_single": _rnd_insert(4, "single"), "rnd_delete_4_single": _rnd_delete(4, "single"), "rnd_delete_20_whole": _rnd_delete(20, "antichain", localise=False)}
     return out
