@@ -21,7 +21,7 @@ from rolereach.operators import crossarc, privileges, roles, static  # noqa: E40
 from rolereach.operators.exposed import exposed_graph  # noqa: E402
 from rolereach.operators.incremental import delete_closed_set, insert_closed_set  # noqa: E402
 from rolereach.plans import planner, workloads  # noqa: E402
-from rolereach.plans.cost import elapsed  # noqa: E402
+from rolereach.plans.cost import elapsed, slope, speed_up  # noqa: E402
 from rolereach.sources.shared import settled  # noqa: E402
 
 
@@ -53,6 +53,11 @@ def main() -> None:
         more, less = settled(workloads.rnd_batch(spark, sf_dir, 500, 500 + b)), settled(workloads.rnd_batch(spark, sf_dir, 500 - b, 500))
         measure(f"rnd_insert_{b}", lambda u=more: planner.insert_batch(state, u).closure)
         measure(f"rnd_delete_{b}", lambda u=less: planner.delete_batch(state, u).closure)
+    # Recomputation of the graph that a batch leaves, up to a fifth both ways, as the reference plots it.
+    for b in workloads.BATCHES[:2]:
+        for op, m in (("insert", 500 + b), ("delete", 500 - b)):
+            after = workloads.rnd_state(spark, sf_dir, m)
+            measure(f"rnd_recompute_{op}_{b}", lambda a=after.arcs: static.static_closure(a))
     sink = state.arcs.groupBy("dst").agg(F.count("*").alias("n")).orderBy(F.col("n").desc(), "dst").first()["dst"]
     star = settled(state.arcs.filter(F.col("dst") == sink))
     measure("rnd_delete_star", lambda: delete_closed_set(state.arcs, state.closure, star).apply(state.closure))
@@ -81,7 +86,10 @@ def main() -> None:
     measure("lat_grant", lambda: privileges.grant_privilege(*lat).closure)
     total = time.perf_counter() - began
     headline = sum(took[f"rnd_{op}_{b}"] for op in ("insert", "delete") for b in workloads.BATCHES)
-    print(json.dumps({"metric": "maintenance of ten random batches", "value": round(headline, 3), "unit": "sec", "queries": took, "sf": os.path.basename(sf_dir.rstrip("/")), "wall_sec": round(total, 1)}))
+    sizes = list(workloads.BATCHES)
+    measures = {f"speed_up_{op}_{b}": round(speed_up(took[f"rnd_recompute_{op}_{b}"], took[f"rnd_{op}_{b}"]), 2) for op in ("insert", "delete") for b in sizes[:2]}
+    measures |= {f"slope_{op}_ms_an_arc": round(1000 * slope(sizes, [took[f"rnd_{op}_{b}"] for b in sizes]), 3) for op in ("insert", "delete")}
+    print(json.dumps({"metric": "maintenance of ten random batches", "value": round(headline, 3), "unit": "sec", "queries": took, "measures": measures, "sf": os.path.basename(sf_dir.rstrip("/")), "wall_sec": round(total, 1)}))
     spark.stop()
 
 

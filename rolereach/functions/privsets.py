@@ -7,9 +7,10 @@ from pyspark.sql import functions as F
 
 
 def bit(privilege) -> Column:
-    """The mask of one privilege number, 0 to 62."""
-    p = privilege if isinstance(privilege, Column) else F.lit(privilege)
-    return F.call_function("shiftleft", F.lit(1).cast("long"), p.cast("int"))
+    """The mask of one privilege number, 0 to 62; any other number is an error, since it would name another privilege."""
+    p = (privilege if isinstance(privilege, Column) else F.lit(privilege)).cast("int")
+    wrong = F.raise_error(F.concat(F.lit("a privilege must be 0 to 62, not "), p.cast("string"))).cast("long")
+    return F.when(p.between(0, 62) | p.isNull(), F.call_function("shiftleft", F.lit(1).cast("long"), p)).otherwise(wrong)
 
 
 def holds(mask, privilege) -> Column:
