@@ -11,7 +11,7 @@ from rolereach.functions.ids import DOMAIN
 from rolereach.operators.incremental import ClosureDelta, delete_any_set, delete_closed_set, insert_closed_set
 from rolereach.operators.minimal import redundant_after_insert, redundant_arcs
 from rolereach.operators.relations import below, chain, empty, minus, pairs_of, proper, union
-from rolereach.operators.stores import CallLog, DomainStore, ProviderStore
+from rolereach.operators.stores import CallLog, DomainStore, ProviderStore, lacking
 from rolereach.sources.shared import rows_of, settled, small
 
 
@@ -85,14 +85,14 @@ def delete_cross_set(provider: ProviderStore, gone: DataFrame, log: CallLog | No
     redundant and no longer are come back by one insertion.
     """
     log = log or CallLog()
-    held = _kept_rows(gone, settled(gone.select("src", "dst").join(provider.arcs.select("src", "dst"), ["src", "dst"], "left_semi").distinct()))
+    held = _kept_rows(gone, settled(known_pairs(provider.arcs, gone)))
     declared = minus(provider.declared, gone) if provider.declared is not None else None
     fresh, delta = replace(provider, declared=declared), _nothing(gone)
     if rows_of(held):
         # The delta is settled, never the closure: the cut closure is read as closure less delta.
         delta = delete_any_set(provider.graph(), provider.closure, held)[0].settle()
         log.deletes += 1
-        cut, arcs = delta.apply(provider.closure), minus(provider.arcs, held)
+        cut, arcs = delta.apply(provider.closure), minus(provider.arcs, small(held))
         lost = settled(orphan_arcs(provider, arcs, cut, held.select(F.col("dst").alias("id")).distinct()))
         fresh = replace(fresh, arcs=arcs, closure=cut)
         if rows_of(lost):
@@ -136,9 +136,10 @@ def apply_cross_batch(provider: ProviderStore, domain: DomainStore, inserts: Dat
     heads = settled(asked.select(F.col("dst").alias("id")).distinct())
     at = small(settled(below(domain.closure, heads)).select(F.col("id").alias("src")))
     arcs = domain.arcs.join(at, "src", "left_semi").select("src", "dst")
-    arcs = settled(union(asked, minus(arcs, domain.shipped)))
+    arcs = settled(union(asked, lacking(arcs, domain.shipped)))
     inner = domain.closure.join(at, "src", "left_semi").select("src", "dst")
-    sent = settled(union(asked, chain(small(asked), domain.closure), minus(inner, domain.shipped_pairs)))
+    inner = settled(inner)
+    sent = settled(union(asked, chain(small(asked), domain.closure), lacking(inner, domain.shipped_pairs)))
     log.rows_sent += rows_of(sent) + rows_of(arcs)
     delta = insert_closed_set(provider.closure, sent).settle()
     log.inserts += 1

@@ -9,13 +9,21 @@ from pyspark.sql import functions as F
 
 from rolereach.functions.ids import role_domain
 from rolereach.operators.incremental import known_of
+from rolereach.operators.located import PAIRS_READ
 from rolereach.operators.relations import above, below, flipped, meet, minus, self_pairs, union
 from rolereach.operators.static import reachable_by_search
 from rolereach.sources.shared import rows_of, settled, small
 
 
+def _is_small(closure: DataFrame) -> bool:
+    n = getattr(closure, "_rows", None)
+    return n is not None and n <= PAIRS_READ
+
+
 def _held(closure: DataFrame, asked: DataFrame) -> DataFrame:
     """The rows of ``asked`` whose pair (a, b) the closure holds; the closure is filtered in place while the pairs are few."""
+    if _is_small(closure):
+        return asked.join(closure.select(F.col("src").alias("a"), F.col("dst").alias("b")), ["a", "b"], "left_semi")
     pairs = settled(asked.select(F.col("a").alias("src"), F.col("b").alias("dst")).distinct())
     known = known_of(closure, pairs).select(F.col("src").alias("a"), F.col("dst").alias("b"))
     return asked.join(known, ["a", "b"], "left_semi")
@@ -60,7 +68,12 @@ def redundant_after_insert(arcs: DataFrame, closure: DataFrame, inserted: DataFr
 
 
 def redundant_after(arcs: DataFrame, closure: DataFrame, inserted: DataFrame) -> DataFrame:
-    """Arcs of a graph, minimal before, that are redundant once arcs came in: R1 for the new ones, R2 for the others."""
+    """Arcs of a graph, minimal before, that are redundant once arcs came in: R1 for the new ones, R2 for the others.
+
+    On a closure of few known rows one plan of R1 for all arcs costs less than the scans that R2 saves.
+    """
+    if _is_small(closure):
+        return redundant_arcs(arcs, closure)
     inserted = inserted if getattr(inserted, "_rows", None) is not None else settled(inserted.select("src", "dst").distinct())
     return union(redundant_arcs(arcs, closure, inserted), redundant_after_insert(arcs, closure, inserted))
 

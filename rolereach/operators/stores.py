@@ -10,9 +10,9 @@ from pyspark.sql import functions as F
 from rolereach.functions.ids import role_domain
 from rolereach.operators.exposed import exposed_graph, exposed_roles
 from rolereach.operators.minimal import reduce_graph
-from rolereach.operators.relations import nodes_of, union
+from rolereach.operators.relations import meet, minus, nodes_of, union
 from rolereach.operators.static import compose_exposed_closure, static_closure
-from rolereach.sources.shared import settled
+from rolereach.sources.shared import rows_of, settled, small
 
 
 @dataclass
@@ -31,6 +31,12 @@ class CallLog:
         return self.inserts + self.deletes
 
 
+def lacking(some: DataFrame, stored: DataFrame) -> DataFrame:
+    """The pairs of a small relation that a stored one lacks; the stored one is filtered in place while they are few."""
+    some = settled(some.select("src", "dst"))
+    return minus(some, meet(stored.select("src", "dst"), small(some)))
+
+
 @dataclass
 class Message:
     """What a domain ships to the provider: arcs and closure pairs below one of its roles."""
@@ -52,11 +58,11 @@ class DomainStore:
         """The domain's side of K1: what the provider lacks at or below ``dst``, and the pairs that the arc makes."""
         spark = self.arcs.sparkSession
         reached = self.closure.filter(F.col("src") == dst)
-        own = reached.select(F.col("dst").alias("id")).unionByName(spark.createDataFrame([(dst,)], "id long"))
-        at = own.select(F.col("id").alias("src"))
+        own = settled(reached.select(F.col("dst").alias("id")).unionByName(spark.createDataFrame([(dst,)], "id long")))
+        at = small(own.select(F.col("id").alias("src")), rows_of(own))
         cross = spark.createDataFrame([(src, dst)], "src long, dst long")
-        arcs = self.arcs.join(at, "src", "left_semi").select("src", "dst").join(self.shipped, ["src", "dst"], "left_anti")
-        inner = self.closure.join(at, "src", "left_semi").select("src", "dst").join(self.shipped_pairs, ["src", "dst"], "left_anti")
+        arcs = lacking(self.arcs.join(at, "src", "left_semi"), self.shipped)
+        inner = lacking(self.closure.join(at, "src", "left_semi"), self.shipped_pairs)
         all_below = own.select(F.lit(src).cast("long").alias("src"), F.col("id").alias("dst"))
         return Message(cross.unionByName(arcs), all_below.unionByName(inner))
 
