@@ -4,13 +4,15 @@ from __future__ import annotations
 
 from dataclasses import replace
 
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from rolereach.functions.ids import DOMAIN
+from rolereach.operators import located
 from rolereach.operators.incremental import ClosureDelta, delete_any_set, delete_closed_set, insert_closed_set
 from rolereach.operators.minimal import redundant_after_insert, redundant_arcs
-from rolereach.operators.relations import below, chain, empty, minus, pairs_of, proper, union
+from rolereach.operators.relations import below, chain, empty, minus, pairs_from, pairs_of, proper, union
 from rolereach.operators.stores import CallLog, DomainStore, ProviderStore, lacking
 from rolereach.sources.shared import rows_of, settled, small
 
@@ -85,7 +87,9 @@ def delete_cross_set(provider: ProviderStore, gone: DataFrame, log: CallLog | No
     redundant and no longer are come back by one insertion.
     """
     log = log or CallLog()
-    held = _kept_rows(gone, settled(known_pairs(provider.arcs, gone)))
+    spark = provider.arcs.sparkSession
+    found = located.held(provider.arcs, gone)
+    held = settled(known_pairs(provider.arcs, gone)) if found is None else pairs_from(spark, found)
     declared = minus(provider.declared, gone) if provider.declared is not None else None
     fresh, delta = replace(provider, declared=declared), _nothing(gone)
     if rows_of(held):
@@ -93,15 +97,13 @@ def delete_cross_set(provider: ProviderStore, gone: DataFrame, log: CallLog | No
         delta = delete_any_set(provider.graph(), provider.closure, held)[0].settle()
         log.deletes += 1
         cut, arcs = delta.apply(provider.closure), minus(provider.arcs, small(held))
-        lost = settled(orphan_arcs(provider, arcs, cut, held.select(F.col("dst").alias("id")).distinct()))
+        below_them = None if found is None else located.orphans(arcs, cut, provider.service_nodes, np.unique(found[:, 1]))
+        lost = settled(orphan_arcs(provider, arcs, cut, held.select(F.col("dst").alias("id")).distinct())) if below_them is None else pairs_from(spark, below_them)
         fresh = replace(fresh, arcs=arcs, closure=cut)
         if rows_of(lost):
-            # Close the set by one composition through the cut closure.
-            middle = chain(lost, cut).unionByName(lost).distinct()
-            sent = settled(union(lost, proper(chain(middle, lost))))
-            second = delete_closed_set(arcs, cut, sent).settle()
+            second = _delete_orphans(arcs, cut, lost).settle()
             log.deletes += 1
-            fresh = replace(fresh, arcs=minus(arcs, lost), closure=second.apply(cut))
+            fresh = replace(fresh, arcs=minus(arcs, small(lost)), closure=second.apply(cut))
             delta = ClosureDelta(empty(gone), delta.removed.unionByName(second.removed))
     if remember is not None and declared is not None:
         back = settled(minus(declared, fresh.closure))
@@ -111,11 +113,13 @@ def delete_cross_set(provider: ProviderStore, gone: DataFrame, log: CallLog | No
     return fresh, delta
 
 
-def _kept_rows(asked: DataFrame, held: DataFrame) -> DataFrame:
-    """``held`` with the driver's copy of ``asked``, if nothing was lost on the way."""
-    if getattr(asked, "_local", None) is not None and getattr(asked, "_rows", None) == held._rows:
-        held._local = asked._local
-    return held
+def _delete_orphans(arcs: DataFrame, closure: DataFrame, lost: DataFrame) -> ClosureDelta:
+    """The second deletion of K2; as join plans, of the set closed by one composition through the cut closure."""
+    found = located.deletion(arcs, closure, lost)
+    if found is not None:
+        return ClosureDelta(empty(closure), pairs_from(arcs.sparkSession, found))
+    middle = chain(lost, closure).unionByName(lost).distinct()
+    return delete_closed_set(arcs, closure, settled(union(lost, proper(chain(middle, lost)))), strategy="joins")
 
 
 def delete_cross_arc(provider: ProviderStore, src: int, dst: int, log: CallLog | None = None, remember: DomainStore | None = None) -> tuple[ProviderStore, ClosureDelta]:

@@ -7,7 +7,7 @@ import pytest
 from oracle import closure, random_dag, reduction
 
 from rolereach.functions.ids import DOMAIN
-from rolereach.operators import classify, crossarc, exposed, minimal, relations, roles, static
+from rolereach.operators import classify, crossarc, exposed, located, minimal, relations, roles, static
 from rolereach.operators.stores import CallLog, build_stores
 from rolereach.sources import fixtures
 
@@ -132,6 +132,21 @@ def test_domain_and_service_arcs(spark):
         crossarc.insert_service_arc(provider, 2, 1)
 
 
+def test_located_and_joined_deletions_are_one(spark, monkeypatch):
+    rng = random.Random(23)
+    of = lambda rows: relations.pairs_of(spark, sorted(rows))
+    service, inner, cross, top, _ = make(rng)
+    provider, _ = build_stores(of(service), of(inner), of(cross), spark.createDataFrame([(x,) for x in top], "id long"))
+    gone = set(rng.sample(sorted(got(provider.arcs) & cross), 2))
+    want = rebuilt(service, inner, {c for c in cross if c in got(provider.arcs)} - gone)
+    less, delta = crossarc.delete_cross_set(provider, of(gone | {(-1, -2)}))
+    assert (got(less.closure), got(less.arcs)) == want
+    for name in ("held", "orphans", "deletion"):
+        monkeypatch.setattr(located, name, lambda *_: None)
+    joined, again = crossarc.delete_cross_set(provider, of(gone | {(-1, -2)}))
+    assert (got(joined.closure), got(joined.arcs)) == want and got(delta.removed) == got(again.removed)
+
+
 def test_a_remembered_cross_arc_comes_back(spark, figure):
     (provider, domain), g = figure
     # a5>c5 was dropped as redundant through a9>c2>c5; when a9>c2 leaves, it is needed again
