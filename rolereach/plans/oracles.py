@@ -93,7 +93,6 @@ def _commerce() -> dict[str, str]:
         "com_domain_pivot": _com(_OPEN, f"SELECT {_dom('src')} AS from_domain, " + ", ".join(f"count(*) FILTER (WHERE {_dom('dst')} = {k}) AS to_{k}" for k in range(6)) + f" FROM tc GROUP BY {_dom('src')}"),
         "com_insert_cross_arc": _com(n40.format(1), _PRINT.format("tc")),
         "com_insert_cross_arc_graph": _com(n40.format(1), _PRINT.format("exposed_arcs")),
-        "com_cross_batch": _com(n40.format(40), _PRINT.format("tc")),
         "com_cross_batch_whole": _com("SELECT src, dst FROM declared", _PRINT.format("tc")),
         "com_delete_cross_arc": _com(gone, _PRINT.format("tc")),
         "com_insert_domain": _com(_OPEN, _PRINT.format("tc")),
@@ -324,10 +323,10 @@ def _lattices() -> dict[str, str]:
     new_role = D + 6 * K + 888_888
     two = "two AS (SELECT bit_or(mask) AS mask FROM (SELECT mask FROM r ORDER BY bit_count(mask), role LIMIT 2))"
     svc = f"""
-sv AS (SELECT o_custkey, bit_or(1::BIGINT << ((CAST(substr(o_orderpriority, 1, 1) AS INTEGER) - 1) * 3 + CASE o_orderstatus WHEN 'F' THEN 0 WHEN 'O' THEN 1 ELSE 2 END)) AS mask FROM orders WHERE o_custkey < 150 GROUP BY 1),
+sv AS (SELECT o_custkey, bit_or(1::BIGINT << ((CAST(substr(o_orderpriority, 1, 1) AS INTEGER) - 1) * 3 + CASE o_orderstatus WHEN 'F' THEN 0 WHEN 'O' THEN 1 ELSE 2 END)) AS mask FROM orders GROUP BY 1),
 sr AS (SELECT {3 * K}::BIGINT + min(o_custkey) AS role, mask FROM sv GROUP BY mask),
 named AS (SELECT u.user_id, e.role FROM used u JOIN every_role e ON e.domain = u.domain AND e.mask = u.mask),
-cross_arcs AS (SELECT DISTINCT sr.role AS src, named.role AS dst FROM sv JOIN sr ON sr.mask = sv.mask JOIN named ON named.user_id = sv.o_custkey % (SELECT max(user_id) + 1 FROM events) WHERE sv.o_custkey % 10 = 0),
+cross_arcs AS (SELECT DISTINCT sr.role AS src, named.role AS dst FROM sv JOIN sr ON sr.mask = sv.mask JOIN named ON named.user_id = sv.o_custkey % (SELECT max(user_id) + 1 FROM events)),
 st AS (SELECT a.role AS src, b.role AS dst FROM sr a JOIN sr b ON a.mask <> b.mask AND a.mask & b.mask = b.mask)"""
     merged = _with(
         _LAT,
@@ -375,10 +374,10 @@ st AS (SELECT a.role AS src, b.role AS dst FROM sr a JOIN sr b ON a.mask <> b.ma
         "lat_insert_role": _lattice_sql(f"SELECT role, mask FROM r UNION ALL SELECT {new_role}, mask FROM two WHERE mask NOT IN (SELECT mask FROM r)", two),
         "lat_delete_role": _lattice_sql("SELECT role, mask FROM r WHERE role <> (SELECT role FROM r ORDER BY abs(bit_count(mask) - 5), role LIMIT 1)"),
         "lat_minimal_check": _with(_LAT, select="SELECT domain::INTEGER AS domain, 0::BIGINT AS redundant, 0::BIGINT AS reducible FROM every_role GROUP BY domain"),
-        "lat_exposed_closure": exposed,
-        "lat_sync_exposed": synced,
-        "lat_sync_stepwise": merged,
-    } | {f"{name}_whole": sql.replace(" WHERE o_custkey < 150", "").replace(" WHERE sv.o_custkey % 10 = 0", "") for name, sql in (("lat_exposed_closure", exposed), ("lat_sync_exposed", synced), ("lat_sync_stepwise", merged))}
+        "lat_exposed_closure_whole": exposed,
+        "lat_sync_exposed_whole": synced,
+        "lat_sync_stepwise_whole": merged,
+    }
 
 
 # --- the rest -------------------------------------------------------------

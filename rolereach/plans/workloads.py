@@ -116,11 +116,6 @@ def com_delete_cross_arc(spark, sf_dir):
     return reach_print(crossarc.delete_cross_arc(provider, r["src"], r["dst"])[0].closure)
 
 
-def com_cross_batch(spark, sf_dir):
-    provider, domain = com_state(spark, sf_dir)
-    return reach_print(crossarc.apply_cross_batch(provider, domain, _pending(spark, sf_dir, 40))[0].closure)
-
-
 def com_cross_batch_whole(spark, sf_dir):
     """The whole pending set in one batch."""
     provider, domain = com_state(spark, sf_dir)
@@ -500,31 +495,31 @@ def lat_minimal_check(spark, sf_dir):
     return all_.join(bad, "domain", "left").join(twin, "domain", "left").fillna(0, ["redundant", "reducible"])
 
 
-def lat_provider(spark, sf_dir, whole=False):
+def lat_provider(spark, sf_dir):
     def build():
-        g = fixtures.lattice(spark, sf_dir, whole)
+        g = fixtures.lattice(spark, sf_dir)
         return (*build_stores(g.service, g.domain, g.cross), g)
 
-    return stored(spark, sf_dir, "lat-provider-whole" if whole else "lat-provider", build)
+    return stored(spark, sf_dir, "lat-provider", build)
 
 
-def lat_exposed_closure(spark, sf_dir, whole=False):
-    """W9 on the lattices: the provider's closure by target domain."""
-    return lat_provider(spark, sf_dir, whole)[0].closure.groupBy(role_domain("dst").alias("domain")).agg(F.count("*").alias("pairs"), F.countDistinct("dst").alias("roles"))
+def lat_exposed_closure_whole(spark, sf_dir):
+    """W9 on the lattices, all customers with their cross arcs: the provider's closure by target domain."""
+    return lat_provider(spark, sf_dir)[0].closure.groupBy(role_domain("dst").alias("domain")).agg(F.count("*").alias("pairs"), F.countDistinct("dst").alias("roles"))
 
 
-def lat_sync_exposed(spark, sf_dir, whole=False):
+def lat_sync_exposed_whole(spark, sf_dir):
     """A grant in domain 1, then the provider's slice of that domain by two joins."""
-    provider, _, g = lat_provider(spark, sf_dir, whole)
+    provider, _, g = lat_provider(spark, sf_dir)
     state, role, p = lat_grant_args(spark, sf_dir)
     after = privileges.update_privilege(replace(state, cross=g.cross), role, p, True)
     t0 = provider.closure.filter(role_domain("dst") == 0)
     return privileges.sync_exposed(provider.closure, t0, after, 1).filter(role_domain("dst") == 1)
 
 
-def lat_sync_stepwise(spark, sf_dir, whole=False):
+def lat_sync_stepwise_whole(spark, sf_dir):
     """P14 by core calls on the provider's state, for the grant that merges two roles."""
-    provider, _, g = lat_provider(spark, sf_dir, whole)
+    provider, _, g = lat_provider(spark, sf_dir)
     args = lat_merge_args(spark, sf_dir) or lat_grant_args(spark, sf_dir)
     own = g.cross.filter(role_domain("dst") == 1)
     before, log = replace(args[0], cross=own), CallLog()
@@ -533,19 +528,6 @@ def lat_sync_stepwise(spark, sf_dir, whole=False):
     return out.closure.filter(role_domain("dst") == 1)
 
 
-def lat_exposed_closure_whole(spark, sf_dir):
-    """All customers in the lattice, each with its cross arcs; so for the next two."""
-    return lat_exposed_closure(spark, sf_dir, True)
-
-
-def lat_sync_exposed_whole(spark, sf_dir):
-    return lat_sync_exposed(spark, sf_dir, True)
-
-
-def lat_sync_stepwise_whole(spark, sf_dir):
-    return lat_sync_stepwise(spark, sf_dir, True)
-
-
 # --- chains, conversations, documents, pages -------------------------------
 
 

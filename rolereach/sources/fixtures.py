@@ -87,31 +87,26 @@ def lattice_roles(spark: SparkSession, sf_dir: str) -> DataFrame:
     return m.select(role_id(F.col("domain"), ids.USER, F.col("k")).alias("role"), "mask")
 
 
-def service_masks(spark: SparkSession, sf_dir: str, whole: bool = False) -> DataFrame:
-    """Rows (c_custkey, mask): the (priority, status) codes of customers below 150, or of all."""
+def service_masks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rows (c_custkey, mask): the (priority, status) codes of each customer's orders."""
     o = table(spark, sf_dir, "orders", "o_custkey", "o_orderstatus", "o_orderpriority")
-    o = o if whole else o.filter("o_custkey < 150")
     status = F.when(F.col("o_orderstatus") == "F", 0).when(F.col("o_orderstatus") == "O", 1).otherwise(2)
     code = (F.substring("o_orderpriority", 1, 1).cast("int") - 1) * 3 + status
     return o.select("o_custkey", code.alias("p")).groupBy("o_custkey").agg(pack("p").alias("mask"))
 
 
-def lattice(spark: SparkSession, sf_dir: str, whole: bool = False) -> Graphs:
-    """F-LAT: five event domains and the customers' lattice, with cross arcs from every tenth customer to its user's roles.
-
-    ``whole`` takes all customers, with cross arcs from each of them.
-    """
+def lattice(spark: SparkSession, sf_dir: str) -> Graphs:
+    """F-LAT: five event domains and the customers' lattice, with cross arcs from each customer to its user's roles."""
     from rolereach.operators.privileges import hasse_arcs
 
     roles = lattice_roles(spark, sf_dir)
-    customers = service_masks(spark, sf_dir, whole)
+    customers = service_masks(spark, sf_dir)
     merged = customers.groupBy("mask").agg(F.min("o_custkey").alias("k"))
     service_roles = merged.select(role_id(0, ids.CUSTOMER, F.col("k")).alias("role"), "mask")
     users = event_masks(spark, sf_dir)
     n = table(spark, sf_dir, "events", "user_id").agg(F.max("user_id").alias("n"))
     named = users.join(roles.select(ids.role_domain("role").alias("domain"), "mask", "role"), ["domain", "mask"]).select("user_id", "role")
-    linked = customers if whole else customers.filter("o_custkey % 10 = 0")
-    linked = linked.join(merged, "mask").crossJoin(F.broadcast(n))
+    linked = customers.join(merged, "mask").crossJoin(F.broadcast(n))
     linked = linked.select(role_id(0, ids.CUSTOMER, F.col("k")).alias("src"), (F.col("o_custkey") % (F.col("n") + 1)).alias("user_id"))
     cross = linked.join(named, "user_id").select("src", F.col("role").alias("dst")).distinct()
     masks = roles.unionByName(service_roles)

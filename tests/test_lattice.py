@@ -161,4 +161,4 @@ def test_the_whole_service_lattice_takes_every_customer(spark):
 
     sf = "/root/testdata/sf0.01"
     every = spark.read.parquet(f"{sf}/orders.parquet").select("o_custkey").distinct().count()
-    assert fixtures.service_masks(spark, sf, whole=True).count() == every > fixtures.service_masks(spark, sf).count()
+    assert fixtures.service_masks(spark, sf).count() == every
