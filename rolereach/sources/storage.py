@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import json
 import uuid
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -12,6 +13,7 @@ from rolereach.functions.ids import role_domain
 from rolereach.operators.incremental import ClosureDelta
 from rolereach.operators.relations import minus
 from rolereach.schemas import PAIRS
+from rolereach.sources.shared import small
 
 
 class VersionedRelation:
@@ -74,28 +76,31 @@ class VersionedRelation:
         self._publish(m)
         return m["version"]
 
-    def commit(self, delta: ClosureDelta, batch: str | None = None, compact_at: float = 0.1) -> int:
-        """Publish a delta; compacts when the deltas come to ``compact_at`` of the base."""
+    def commit(self, delta: ClosureDelta, batch: str | None = None, compact_at: float = 0.1, most_deltas: int = 64) -> int:
+        """Publish a delta; compacts when the deltas come to ``compact_at`` of the base or are more than ``most_deltas``."""
         m = self.manifest()
         if batch is not None and batch in m["batches"]:
             return m["version"]
         entry = {"added": self._put(delta.added, "added"), "removed": self._put(delta.removed, "removed")}
         n = sum(self._get(p).count() for p in entry.values())
         v = self._next(deltas=[*m["deltas"], entry], batches=[*m["batches"], *([batch] if batch is not None else [])], changed=m["changed"] + n)
-        if m["changed"] + n > compact_at * max(1, m["rows"]):
+        if m["changed"] + n > compact_at * max(1, m["rows"]) or len(m["deltas"]) + 1 > most_deltas:
             v = self.compact()
         return v
 
     def read(self, version: int | None = None, domain: int | None = None) -> DataFrame:
-        """The relation at a version; ``domain`` prunes to the files of one target domain."""
+        """The relation at a version, by one anti-join of the base with all deltas' net change; ``domain`` prunes to the files of one target domain."""
         m = self.manifest(version)
         if m["base"] is None:
             return self.spark.createDataFrame([], PAIRS)
         pick = lambda p: self._get(p) if domain is None else self._get(p).filter(F.col("domain") == domain)
-        out = pick(m["base"]).select("src", "dst")
-        for d in m["deltas"]:
-            out = minus(out, pick(d["removed"])).unionByName(pick(d["added"]).select("src", "dst"))
-        return out
+        base = pick(m["base"]).select("src", "dst")
+        if not m["deltas"]:
+            return base
+        steps = [pick(d[side]).select("src", "dst", F.lit(2 * k + (side == "added")).alias("_step")) for k, d in enumerate(m["deltas"]) for side in ("removed", "added")]
+        # The last step that names a pair decides on it; an even one is a removal.
+        net = reduce(DataFrame.unionByName, steps).groupBy("src", "dst").agg(F.max("_step").alias("_step"))
+        return minus(base, small(net, m["changed"])).unionByName(net.filter("_step % 2 = 1").select("src", "dst"))
 
     def compact(self) -> int:
         rel = self.read()

@@ -64,6 +64,21 @@ def test_versions(spark, graph, tmp_path):
     assert plan.count() > 0
 
 
+def test_the_last_delta_that_names_a_pair_decides(spark, tmp_path):
+    of = lambda *rows: relations.pairs_of(spark, rows)
+    store = storage.VersionedRelation(spark, str(tmp_path / "net"))
+    store.create(of((1, 2), (2, 3)))
+    store.commit(incremental.ClosureDelta(of((3, 4)), of((1, 2))), compact_at=9.0)
+    store.commit(incremental.ClosureDelta(of((1, 2), (5, 6)), of((3, 4))), compact_at=9.0)
+    v = store.commit(incremental.ClosureDelta(of((3, 4), (5, 6)), of((5, 6), (2, 3))), compact_at=9.0)
+    assert got(store.read()) == {(1, 2), (3, 4), (5, 6)} and len(store.manifest()["deltas"]) == 3
+    plan = store.read()._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("Join LeftAnti") == 1
+    assert got(store.read(v - 1)) == {(1, 2), (2, 3), (5, 6)}
+    store.commit(incremental.ClosureDelta(of((7, 8)), of((9, 9))), compact_at=9.0, most_deltas=3)
+    assert store.manifest()["deltas"] == [] and got(store.read()) == {(1, 2), (3, 4), (5, 6), (7, 8)}
+
+
 def test_formats(spark, graph, tmp_path):
     arcs, _, g = graph
     for kind in ("parquet", "orc", "csv", "json"):
