@@ -14,7 +14,8 @@ Arc w exists where arc a existed at time k. So the compiled gadgets are four
 tables (left part, right part, birth time, time at which a state lost an arc), and
 one entry of the transition table is settled by following the copies back; it is
 kept once settled. Every prefix of a word has exactly one accepted path, so a
-sweep over the word never backtracks: it holds the one state of each prefix.
+sweep over the word never backtracks: it holds the one state of each prefix, and
+the path is read back from the states.
 """
 
 from __future__ import annotations
@@ -157,40 +158,19 @@ class MergeAutomaton:
         return last, count
 
     def path(self, word: bytes) -> tuple[int, ...]:
-        """The arcs of the accepted path of one pre-token.
+        """The arcs of the accepted path of one pre-token, read back from the sweep's last tokens.
 
-        From each state the longest arc that the state has comes first. A position whose
-        arcs all fail is dead for good, since only one path leads to it.
+        The start state has every arc, so a word that is a label is one arc.
         """
-        n, walk, labels = len(word), self.walk.get, self.labels
-        out: list[int] = []
-        choices: list[list[int]] = []
-        dead = bytearray(n + 1)
-        at, x = 0, -1
-        while at < n:
-            if len(choices) == len(out):
-                arcs = []
-                for j in range(at + 1, n + 1):
-                    t = walk(word[at:j])
-                    if t is None:
-                        break
-                    if t >= 0:
-                        arcs.append(t)
-                choices.append(arcs)
-            arcs = choices[-1]
-            while arcs:
-                t = arcs.pop()
-                to = at + len(labels[t])
-                if not dead[to] and (x < 0 or self.leads(x, t)):
-                    out.append(t)
-                    at, x = to, t
-                    break
-            else:
-                dead[at] = 1
-                choices.pop()
-                at -= len(labels[out.pop()])
-                x = out[-1] if out else -1
-        return tuple(out)
+        whole = self.walk.get(word, -1)
+        if whole >= 0:
+            return (whole,)
+        last, _ = self.sweep(word)
+        out, at = [], len(word)
+        while at:
+            out.append(last[at])
+            at -= len(self.labels[last[at]])
+        return tuple(reversed(out))
 
     def piece(self, text: str) -> tuple[int, ...]:
         words = PRETOKEN.findall(text)

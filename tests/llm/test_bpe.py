@@ -1,5 +1,6 @@
 """The token automaton, its prefix counts and its round trip against the public library."""
 
+import itertools
 import random
 
 from rolereach import _tokenizer_assets
@@ -7,7 +8,7 @@ import pytest
 from tokenizers import Tokenizer
 
 from rolereach.llm import bpe_codec, token_counts
-from rolereach.llm.bpe_model import automaton
+from rolereach.llm.bpe_model import MergeAutomaton, automaton
 
 PATH = _tokenizer_assets.path("byte_bpe_50k.json")
 ALPHABET = "aaaaaabcdeéñ ß  \n\t'sreveldtm0123日本　\x85\x1c!!--==\U0001f600"
@@ -34,6 +35,65 @@ def test_ids_and_decoding_equal_the_library(library):
     assert c.encode(None) == []
 
 
+def small_vocabulary(rng):
+    """A random vocabulary over three letters, and its merges; as in a trained one, a merge joins what earlier merges leave."""
+    names = list("abc")
+    merges = []
+    while len(names) < 14:
+        a, b = rng.choice(names), rng.choice(names)
+        if a + b not in names and len(a + b) <= 5 and merged(a + b, merges) == [a, b]:
+            names.append(a + b)
+            merges.append((a, b))
+    return names, merges
+
+
+def gadgets(names, merges):
+    """The arcs of each state after all gadgets, each carried out on the whole automaton."""
+    arcs = {s: {"a", "b", "c"} for s in ("", "a", "b", "c")}
+    for a, b in merges:
+        arcs[a + b] = set(arcs[b])
+        arcs[a].discard(b)
+        for own in arcs.values():
+            if a in own:
+                own.add(a + b)
+    return arcs
+
+
+def merged(word, merges):
+    out = list(word)
+    for a, b in merges:
+        k = 0
+        while k + 1 < len(out):
+            if out[k : k + 2] == [a, b]:
+                out[k : k + 2] = [a + b]
+            k += 1
+    return out
+
+
+def tokenizations(word, names):
+    if not word:
+        yield []
+    for t in names:
+        if word.startswith(t):
+            for rest in tokenizations(word[len(t) :], names):
+                yield [t, *rest]
+
+
+def test_transitions_equal_gadgets_and_accept_one_tokenization():
+    rng = random.Random(11)
+    for _ in range(12):
+        names, merges = small_vocabulary(rng)
+        spec = {"model": {"vocab": {t: i for i, t in enumerate(names)}, "merges": [list(m) for m in merges]}, "added_tokens": []}
+        model, arcs = MergeAutomaton(spec), gadgets(names, merges)
+        for i, x in enumerate(names):
+            assert {y for j, y in enumerate(names) if model.leads(i, j)} == arcs[x]
+        for n in range(1, 7):
+            for letters in itertools.product("abc", repeat=n):
+                word = "".join(letters)
+                accepted = [w for w in tokenizations(word, names) if all(y in arcs[x] for x, y in zip(["", *w], w))]
+                assert accepted == [merged(word, merges)] == [[names[t] for t in model.path(word.encode())]]
+
+
 def test_broken_sequences_decode_like_the_library(library):
     rng, c = random.Random(5), bpe_codec.codec(PATH)
     for _ in range(500):
