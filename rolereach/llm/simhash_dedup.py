@@ -60,7 +60,10 @@ def shingle_hashes(text: str | None, words_per_shingle: int) -> np.ndarray:
 
 def fingerprint(text: str | None, words_per_shingle: int = 3) -> int:
     """Bit k is set if it is set in over half of the shingles' hashes; as a signed 64-bit number."""
-    h = shingle_hashes(text, words_per_shingle)
+    return majority(shingle_hashes(text, words_per_shingle))
+
+
+def majority(h: np.ndarray) -> int:
     if not len(h):
         return 0
     bits = np.unpackbits(h.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")

@@ -1,8 +1,10 @@
 """Groups of documents whose word-shingle sets have a Jaccard similarity of at least 0.8, found by wide SimHash.
 
-At that similarity about 15 of 100 fingerprint bits differ, while distances of unrelated texts lie within a few
-bits of a half: a vantage point's triangle bound then separates nothing. So candidates come from bands
-of a 384-bit fingerprint in place of a tree: texts that agree in all bits of one band are compared by
+Candidates come from two searches. The first is the vantage-point tree of ``simhash_dedup`` over the 64-bit
+fingerprints of the sets: classes within 3 bits of each other, in chains of such steps. But at a similarity of 0.8 about
+15 of 100 fingerprint bits differ, while distances of unrelated texts lie within a few
+bits of a half: a vantage point's triangle bound then separates nothing. So what lies beyond the tree's radius comes from bands
+of a 384-bit fingerprint: texts that agree in all bits of one band are compared by
 their whole fingerprints. The bits of a band follow from the number of texts, so that a bucket of unrelated ones stays within
 a chunk at any size (32 bands of 12 bits up to 8 million texts; beyond, bands draw their bits from all 384); the number of
 bands follows from the bits. A pair at similarity 0.8 meets with probability 0.99, at 0.9 with more than 0.9999. Short texts,
@@ -32,7 +34,7 @@ from pyspark.sql import types as T
 from rolereach.llm.common import anti_rows, chunk_pairs, semi_rows, text_batches, written
 from rolereach.llm.components import connected_components
 from rolereach.llm.embedding_dedup import least_reached as _forest
-from rolereach.llm.simhash_dedup import shingle_hashes
+from rolereach.llm.simhash_dedup import fingerprint_links, majority, shingle_hashes
 
 BANDS, BITS = 32, 12
 WORDS64 = BANDS * BITS // 64
@@ -40,6 +42,8 @@ WORDS64 = BANDS * BITS // 64
 SHORT, LONG = 50, 40
 #: Differing bits up to which texts are candidates: long ones, and pairs with a short one.
 FAR_LONG, FAR_SHORT = 96, 150
+#: Differing bits of 64 up to which the tree links.
+TREE_BITS = 3
 #: Rows of a bucket's chunk, of a cluster's chunk, and of a shard.
 CHUNK, CLUSTER_CHUNK, SHARD = 2_048, 256, 16_384
 #: Unrelated texts a bucket holds on average, at most, where bits follow from the number of texts.
@@ -116,13 +120,13 @@ def wide_fingerprint(h: np.ndarray) -> np.ndarray:
 
 
 def sketches(docs: DataFrame, words: int, id_col: str, text_col: str) -> DataFrame:
-    """Rows (id, hi, lo, n, fp): the set's name, its size and its fingerprint; one pass, no shuffle."""
+    """Rows (id, hi, lo, n, fp, prefix, fp64): the set's name, its size, its wide fingerprint, its least shingles if it is short, and the tree's fingerprint; one pass, no shuffle."""
     text_batches(docs.sparkSession)
     kind = docs.schema[id_col].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            hi, lo, n, fp = [], [], [], []
+            hi, lo, n, fp, tree = [], [], [], [], []
             for t in b.column(1).to_pylist():
                 h = shingle_set(t, words)
                 x, y = set_name(h)
@@ -130,9 +134,11 @@ def sketches(docs: DataFrame, words: int, id_col: str, text_col: str) -> DataFra
                 lo.append(y)
                 n.append(len(h))
                 fp.append(np.packbits(wide_fingerprint(h)).tobytes())
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(hi, pa.int64()), pa.array(lo, pa.int64()), pa.array(n, pa.int32()), pa.array(fp, pa.binary()), _prefixes(b.column(1), n, words)], names=["id", "hi", "lo", "n", "fp", "prefix"])
+                tree.append(majority(h))
+            made = [pa.array(hi, pa.int64()), pa.array(lo, pa.int64()), pa.array(n, pa.int32()), pa.array(fp, pa.binary()), _prefixes(b.column(1), n, words), pa.array(tree, pa.int64())]
+            yield pa.RecordBatch.from_arrays([b.column(0), *made], names=["id", "hi", "lo", "n", "fp", "prefix", "fp64"])
 
-    return docs.select(id_col, text_col).mapInArrow(run, f"id {kind}, hi long, lo long, n int, fp binary, prefix array<long>")
+    return docs.select(id_col, text_col).mapInArrow(run, f"id {kind}, hi long, lo long, n int, fp binary, prefix array<long>, fp64 long")
 
 
 #: The share of a set, from its least hashes on, of which a similar set must share one.
@@ -154,7 +160,23 @@ def _bit_matrix(fps) -> np.ndarray:
 
 
 def candidate_edges(classes: DataFrame) -> DataFrame:
-    """Edges (a, b) between classes that may be similar: spanning forests of the buckets."""
+    """Edges (a, b) between classes that may be similar: those of the tree, and those of the bands and prefixes."""
+    return tree_edges(classes).unionByName(band_edges(classes))
+
+
+def tree_edges(classes: DataFrame) -> DataFrame:
+    """Edges (a, b) that join the same classes as all pairs within ``TREE_BITS`` of 64 would: each class to the least
+    of its fingerprint, and the links that the vantage-point tree finds between distinct fingerprints."""
+    own = classes.select("fp64", "cls")
+    distinct = written(own.groupBy("fp64").agg(F.min("cls").alias("first")), "distinct")
+    links = fingerprint_links(distinct.select(F.col("fp64").alias("fp")), TREE_BITS)
+    ends = [distinct.select(F.col("fp64").alias(f"fp_{x}"), F.col("first").alias(x)) for x in "ab"]
+    across = links.toDF("fp_a", "fp_b").join(ends[0], "fp_a").join(ends[1], "fp_b").select("a", "b")
+    return own.join(distinct, "fp64").filter("cls <> first").select(F.col("cls").alias("a"), F.col("first").alias("b")).unionByName(across)
+
+
+def band_edges(classes: DataFrame) -> DataFrame:
+    """Edges (a, b) between classes that meet in a band or share a prefix: spanning forests of the buckets."""
     many = classes.count()
     width = band_bits(many)
     bands = len(_positions(width))
@@ -246,7 +268,7 @@ def similar_classes(docs: DataFrame, words: int = 5, similarity: float = SIMILAR
     if similarity < SIMILARITY:
         raise ValueError(f"the candidate search is laid out for similarities of {SIMILARITY} or more")
     rows = written(sketches(docs, words, id_col, text_col), "sketches")
-    classes = rows.groupBy("hi", "lo").agg(F.min("id").alias("least"), F.first("n").alias("n"), F.first("fp").alias("fp"), F.first("prefix").alias("prefix"))
+    classes = rows.groupBy("hi", "lo").agg(F.min("id").alias("least"), F.first("n").alias("n"), F.first("fp").alias("fp"), F.first("prefix").alias("prefix"), F.first("fp64").alias("fp64"))
     classes = written(classes.withColumn("cls", F.monotonically_increasing_id()), "classes")
     clusters = connected_components(written(candidate_edges(classes), "candidates"), "a", "b")
     members = written(clusters.join(classes, F.col("node") == F.col("cls")).select("cls", "root", "least", "hi", "lo"), "members")

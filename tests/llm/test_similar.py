@@ -94,3 +94,19 @@ def test_keys_are_the_bits_of_the_band():
     for bits in (12, 17):
         for row, keys in zip(fp, S.band_keys(fp, bits), strict=True):
             assert [sum(int(row[p]) << k for k, p in enumerate(places)) for places in S._positions(bits)] == keys.tolist()
+
+
+def test_the_tree_gives_candidates_of_its_own(spark):
+    rng = np.random.default_rng(4)
+    fp64 = rng.integers(0, 2**64, 300, dtype=np.uint64)
+    for k in range(0, 200, 2):  # pairs at 0 to 4 bits
+        fp64[k + 1] = fp64[k]
+        for bit in rng.choice(64, k // 2 % 5, replace=False):
+            fp64[k + 1] ^= np.uint64(1) << np.uint64(bit)
+    # Their wide fingerprints have nothing in common, so that no band meets.
+    rows = [(k, 100, rng.bytes(48), [], int(v)) for k, v in enumerate(fp64.view(np.int64).tolist())]
+    classes = spark.createDataFrame(rows, "cls long, n int, fp binary, prefix array<long>, fp64 long")
+    found = S.connected_components(S.candidate_edges(classes), "a", "b").collect()
+    root = {r.node: r.root for r in found}
+    near = [(i, j) for i in range(300) for j in range(i) if int(fp64[i] ^ fp64[j]).bit_count() <= S.TREE_BITS]
+    assert len(near) >= 60 and all(root[i] == root[j] for i, j in near)
