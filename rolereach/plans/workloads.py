@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import functools
 from collections.abc import Callable
 from dataclasses import replace
 
@@ -34,6 +35,18 @@ def stored(spark: SparkSession, sf_dir: str, name: str, build: Callable):
     return _STATES[key]
 
 
+def _own_graph(query: Callable) -> Callable:
+    """The query on a random graph that it reads from the table itself, not on one that an earlier query loaded."""
+
+    @functools.wraps(query)
+    def run(spark, sf_dir):
+        for key in [k for k in _STATES if k[:2] == (spark.sparkContext.applicationId, sf_dir) and k[2].startswith("rnd")]:
+            del _STATES[key]
+        return query(spark, sf_dir)
+
+    return run
+
+
 # --- commerce -------------------------------------------------------------
 
 
@@ -719,4 +732,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     out |= {f"rnd_insert_20_{p}": _rnd_insert(20, p) for p in ("antichain", "cartesian")} | {f"rnd_delete_20_{p}": _rnd_delete(20, p) for p in ("antichain", "cartesian")}
     out |= {f"rnd_nodes_out_{10 * p}": _nodes_out(p) for p in (3, 5)} | {f"rnd_nodes_in_{10 * p}": _nodes_in(p) for p in (1, 3, 5)}
     out |= {"rnd_insert_4_single": _rnd_insert(4, "single"), "rnd_delete_4_single": _rnd_delete(4, "single"), "rnd_delete_20_whole": _rnd_delete(20, "antichain", localise=False)}
-    return out
+    return {n: _own_graph(q) if n.startswith(("rnd", "exp", "cost")) else q for n, q in out.items()}

@@ -42,3 +42,22 @@ def test_query(spark, duck, name):
     assert sorted(df.columns) == sorted(names)
     want = [dict(zip(names, r)) for r in cur.fetchall()]
     assert rows_of([r.asDict() for r in df.collect()], names) == rows_of(want, names)
+
+
+READERS = [*(f"rnd_insert_{b}" for b in workloads.BATCHES), "rnd_mutual_conflict", "rnd_node_batch", "rnd_nodes_out_30", "rnd_nodes_out_50", "rnd_reduction", "rnd_redundant_arcs"]
+
+
+def test_random_graphs_are_read_by_each_query(spark, duck, tmp_path):
+    """A query after another one in the session reads the table itself, as it is then."""
+    folder = str(tmp_path)
+    duck.execute(f"COPY lineitem TO '{folder}/lineitem.parquet'")
+    queries = workloads.queries()
+    queries["rnd_insert_250"](spark, folder).count()
+    duck.execute(f"COPY (SELECT * REPLACE (l_partkey * 7 + 3 AS l_partkey) FROM lineitem) TO '{folder}/lineitem.parquet'")
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW lineitem AS SELECT * FROM '{folder}/lineitem.parquet'")
+    for name in READERS:
+        cur = con.execute(oracles.oracle_sql()[name])
+        names = [c[0] for c in cur.description]
+        want = [dict(zip(names, r)) for r in cur.fetchall()]
+        assert rows_of([r.asDict() for r in queries[name](spark, folder).collect()], names) == rows_of(want, names), name
