@@ -2,6 +2,10 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -74,6 +78,68 @@ def _levels(arcs: DataFrame) -> DataFrame:
     return done if done is not None else arcs
 
 
+#: Arcs of one part up to which a task works out its closure by itself, and arcs that a task gets on average.
+PART_ARCS, TASK_ARCS = 20_000, 200_000
+
+
+def closure_by_parts(arcs: DataFrame, part: str) -> DataFrame:
+    """S1 for arcs (src, dst, part) of which no path leaves its part: parts are dealt to tasks, and no pair is shuffled or stored.
+
+    The claim is checked: a role with arcs of two parts sends all to the joins of S3. So does a null part, and a part of more than
+    ``PART_ARCS`` arcs goes to them alone. The result is a plan, worked out where it is read; it holds each pair once.
+    """
+    arcs = settled(proper(arcs.select("src", "dst", F.col(part).alias("part"))).distinct())
+    ends = arcs.select(F.col("src").alias("id"), "part").unionByName(arcs.select(F.col("dst").alias("id"), "part"))
+    split = ends.groupBy("id").agg(F.min("part").alias("a"), F.max("part").alias("b")).filter("a IS NULL OR a <> b")
+    if split.limit(1).count() or arcs.filter("part IS NULL").limit(1).count():
+        return static_closure(arcs)
+    sizes = arcs.groupBy("part").agg(F.count("*").alias("n"))
+    large = settled(sizes.filter(F.col("n") > PART_ARCS).select("part"))
+    some = arcs.join(large, "part", "left_anti") if rows_of(large) else arcs
+    # Tasks are dealt by hash, so a part lies in one task; its closure is larger than its arcs, so tasks get few arcs.
+    some = some.select("src", "dst", F.xxhash64("part").alias("part")).repartition(max(1, -(-rows_of(arcs) // TASK_ARCS)), "part")
+    out = some.mapInArrow(_closed, "src long, dst long")
+    return out.unionByName(static_closure(arcs.join(large, "part", "left_semi"))) if rows_of(large) else out
+
+
+def _closed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The closure of a task's arcs; parts in which a role has several arcs out, or reaches itself, apart from the others."""
+    read = [np.stack([b.column(k).to_numpy(zero_copy_only=False) for k in range(3)]) for b in batches if b.num_rows]
+    if not read:
+        return
+    src, dst, part = np.concatenate(read, axis=1)
+    ids, ends = np.unique(np.concatenate([src, dst]), return_inverse=True)
+    x, y = ends.reshape(2, -1)
+    to = np.full(len(ids) + 1, len(ids))
+    to[x] = y
+    for _ in range(len(ids).bit_length()):
+        to = to[to]
+    odd = (np.bincount(x, minlength=len(ids)) > 1) | (to[:-1] < len(ids))
+    apart = np.isin(part, part[odd[x]])
+    for some, tree in ((~apart, True), (apart, False)):
+        for a, b in _steps(x[some], y[some], len(ids), tree):
+            for at in range(0, len(a), 65_536):
+                yield pa.RecordBatch.from_arrays([pa.array(ids[v[at : at + 65_536]]) for v in (a, b)], names=["src", "dst"])
+
+
+def _steps(src: np.ndarray, dst: np.ndarray, n: int, tree: bool) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """New pairs by the length of path. Where each role has one arc out at most and none reaches itself (``tree``) all are new."""
+    order = np.argsort(src, kind="stable")
+    src, dst = src[order], dst[order]
+    first = np.searchsorted(src, np.arange(n + 1))
+    count, known = np.diff(first), src * n + dst
+    x, y = src, dst
+    while len(x):
+        yield x, y
+        more = count[y]
+        at = np.repeat(first[y] - np.cumsum(more) + more, more) + np.arange(more.sum())
+        x, y = np.repeat(x, more), dst[at]
+        if not tree:
+            fresh = np.setdiff1d((x * n + y)[x != y], known)
+            known = np.union1d(known, fresh)
+            x, y = fresh // n, fresh % n
+
+
 def reachable_by_search(arcs: DataFrame, src: int, dst: int, most_rounds: int = 10_000) -> bool:
     """Decide one request by searching, one frontier join per step."""
     spark = arcs.sparkSession

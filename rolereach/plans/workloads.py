@@ -553,7 +553,8 @@ def chain_state(spark, sf_dir):
 
 
 def chain_closure(spark, sf_dir):
-    return static.static_closure(fixtures.event_chains(spark, sf_dir)).groupBy("src").agg(F.count("*").alias("reached"))
+    """A user's events are a chain of their own, so the closure is worked out user by user."""
+    return static.closure_by_parts(fixtures.event_chains(spark, sf_dir), "user_id").groupBy("src").agg(F.count("*").alias("reached"))
 
 
 def chain_cut(spark, sf_dir):

@@ -138,3 +138,23 @@ def test_search_paths_and_witnesses(spark):
     assert static.reachable_by_search(arcs, 1, 5) and not static.reachable_by_search(arcs, 5, 1)
     assert static.witness_path(arcs, t, 1, 5) == [1, 2, 3, 5] and static.witness_path(arcs, t, 2, 4) == []
     assert static.enumerate_paths(arcs, 3, 100).count() == 5 + 5 + 2 - 1
+
+
+def test_closure_by_parts(spark, monkeypatch):
+    """Parts of every kind against brute force, with no pair shuffled; a part that is large, null or not apart from another goes by joins."""
+    rng = random.Random(8)
+    graphs = [random_dag(rng, rng.randint(3, 9), 0.4) for _ in range(20)] + [{(i, i + 1) for i in range(k)} for k in range(1, 21)] + [{(0, 1), (1, 2), (2, 0), (2, 3)}]
+    want = {p for p in spread([closure(g) for g in graphs]) if p[0] != p[1]}
+    rows = [(k * STEP + a, k * STEP + b, k) for k, g in enumerate(graphs) for a, b in g]
+    parted = lambda rows: spark.createDataFrame(rows, "src long, dst long, user long")
+    out = static.closure_by_parts(parted(rows + rows[:5]), "user")
+    assert got(out) == want
+    counted = out.groupBy("src").count()
+    counted.count()
+    # One shuffle deals the arcs, one takes the counts; before, every round of doubling shuffled all pairs.
+    assert counted._jdf.queryExecution().sparkPlan().toString().count("Exchange") <= 2
+    for odd in ([(a, b, None if k == 3 else k) for a, b, k in rows], [(a, b, 4 if (a, b) == rows[9][:2] else k) for a, b, k in rows]):
+        assert got(static.closure_by_parts(parted(odd), "user")) == want
+    monkeypatch.setattr(static, "PART_ARCS", 12)
+    assert got(static.closure_by_parts(parted(rows), "user")) == want
+    assert got(static.closure_by_parts(parted([]), "user")) == set()
