@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -83,31 +83,37 @@ PART_ARCS, TASK_ARCS = 20_000, 200_000
 
 
 def closure_by_parts(arcs: DataFrame, part: str) -> DataFrame:
-    """S1 for arcs (src, dst, part) of which no path leaves its part: parts are dealt to tasks, and no pair is shuffled or stored.
+    """S1 for arcs (src, dst, part) of which no path leaves its part: no pair is shuffled or stored.
 
-    The claim is checked: a role with arcs of two parts sends all to the joins of S3. So does a null part, and a part of more than
-    ``PART_ARCS`` arcs goes to them alone. The result is a plan, worked out where it is read; it holds each pair once.
+    The result is a plan, worked out where it is read; it holds each pair once.
     """
-    arcs = settled(proper(arcs.select("src", "dst", F.col(part).alias("part"))).distinct())
+    return by_parts(arcs.withColumn("mark", F.lit(False)), part, _closed, static_closure)
+
+
+def by_parts(arcs: DataFrame, part: str, work: Callable, joins: Callable, task_arcs: int = TASK_ARCS) -> DataFrame:
+    """Pairs made of arcs (src, dst, part, mark) by ``work`` in tasks that hold whole parts.
+
+    That no path leaves its part is checked: a role with arcs of two parts sends all to ``joins``, which takes (src, dst, mark).
+    So does a null part, and a part of more than ``PART_ARCS`` arcs goes there alone.
+    """
+    arcs = settled(proper(arcs.select("src", "dst", F.col(part).alias("part"), "mark")).distinct())
     ends = arcs.select(F.col("src").alias("id"), "part").unionByName(arcs.select(F.col("dst").alias("id"), "part"))
     split = ends.groupBy("id").agg(F.min("part").alias("a"), F.max("part").alias("b")).filter("a IS NULL OR a <> b")
     if split.limit(1).count() or arcs.filter("part IS NULL").limit(1).count():
-        return static_closure(arcs)
+        return joins(arcs.drop("part"))
     sizes = arcs.groupBy("part").agg(F.count("*").alias("n"))
     large = settled(sizes.filter(F.col("n") > PART_ARCS).select("part"))
     some = arcs.join(large, "part", "left_anti") if rows_of(large) else arcs
     # Tasks are dealt by hash, so a part lies in one task; its closure is larger than its arcs, so tasks get few arcs.
-    some = some.select("src", "dst", F.xxhash64("part").alias("part")).repartition(max(1, -(-rows_of(arcs) // TASK_ARCS)), "part")
-    out = some.mapInArrow(_closed, "src long, dst long")
-    return out.unionByName(static_closure(arcs.join(large, "part", "left_semi"))) if rows_of(large) else out
+    some = some.select("src", "dst", F.xxhash64("part").alias("part"), F.col("mark").cast("long").alias("mark")).repartition(max(1, -(-rows_of(arcs) // task_arcs)), "part")
+    out = some.mapInArrow(work, "src long, dst long")
+    return out.unionByName(joins(arcs.join(large, "part", "left_semi").drop("part"))) if rows_of(large) else out
 
 
-def _closed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """The closure of a task's arcs; parts in which a role has several arcs out, or reaches itself, apart from the others."""
-    read = [np.stack([b.column(k).to_numpy(zero_copy_only=False) for k in range(3)]) for b in batches if b.num_rows]
-    if not read:
-        return
-    src, dst, part = np.concatenate(read, axis=1)
+def read_parts(batches: Iterator[pa.RecordBatch]):
+    """A task's ids; its arcs as positions among them, with marks; and which of them lie in parts where a role has several arcs out or reaches itself."""
+    read = [np.stack([b.column(k).to_numpy(zero_copy_only=False) for k in range(4)]) for b in batches if b.num_rows]
+    src, dst, part, mark = np.concatenate(read, axis=1) if read else np.zeros((4, 0), np.int64)
     ids, ends = np.unique(np.concatenate([src, dst]), return_inverse=True)
     x, y = ends.reshape(2, -1)
     to = np.full(len(ids) + 1, len(ids))
@@ -115,14 +121,23 @@ def _closed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for _ in range(len(ids).bit_length()):
         to = to[to]
     odd = (np.bincount(x, minlength=len(ids)) > 1) | (to[:-1] < len(ids))
-    apart = np.isin(part, part[odd[x]])
+    return ids, x, y, mark > 0, np.isin(part, part[odd[x]])
+
+
+def pair_batches(ids: np.ndarray, x: np.ndarray, y: np.ndarray) -> Iterator[pa.RecordBatch]:
+    for at in range(0, len(x), 65_536):
+        yield pa.RecordBatch.from_arrays([pa.array(ids[v[at : at + 65_536]]) for v in (x, y)], names=["src", "dst"])
+
+
+def _closed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The closure of a task's arcs."""
+    ids, x, y, _, apart = read_parts(batches)
     for some, tree in ((~apart, True), (apart, False)):
-        for a, b in _steps(x[some], y[some], len(ids), tree):
-            for at in range(0, len(a), 65_536):
-                yield pa.RecordBatch.from_arrays([pa.array(ids[v[at : at + 65_536]]) for v in (a, b)], names=["src", "dst"])
+        for a, b in steps_of(x[some], y[some], len(ids), tree):
+            yield from pair_batches(ids, a, b)
 
 
-def _steps(src: np.ndarray, dst: np.ndarray, n: int, tree: bool) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+def steps_of(src: np.ndarray, dst: np.ndarray, n: int, tree: bool) -> Iterator[tuple[np.ndarray, np.ndarray]]:
     """New pairs by the length of path. Where each role has one arc out at most and none reaches itself (``tree``) all are new."""
     order = np.argsort(src, kind="stable")
     src, dst = src[order], dst[order]

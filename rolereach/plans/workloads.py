@@ -13,7 +13,7 @@ from rolereach.functions import ids
 from rolereach.functions.ids import role_domain, role_id, role_kind
 from rolereach.functions.privsets import mask_value
 from rolereach.operators import access, classify, crossarc, exposed, minimal, privileges, roles, static
-from rolereach.operators.incremental import delete_closed_set, delete_literal, insert_closed_set, insert_literal, reflexive
+from rolereach.operators.incremental import cut_by_parts, delete_closed_set, delete_literal, insert_closed_set, insert_literal, reflexive
 from rolereach.operators.relations import flipped, minus, pairs_of, union
 from rolereach.operators.stores import CallLog, build_stores
 from rolereach.plans import cost, planner, sql_surface
@@ -558,11 +558,11 @@ def chain_closure(spark, sf_dir):
 
 
 def chain_cut(spark, sf_dir):
-    """The middle arc of every chain leaves: an antichain, so one deletion."""
-    arcs, closure = chain_state(spark, sf_dir)
+    """The middle arc of every chain leaves: an antichain, so one deletion, worked out user by user."""
+    arcs = settled(fixtures.event_chains(spark, sf_dir))
     half = arcs.groupBy("user_id").agg(F.floor((F.count("*") + 1) / 2).alias("pos"))
     gone = settled(arcs.join(half, ["user_id", "pos"]).select("src", "dst"))
-    return delete_closed_set(arcs, closure, gone).apply(closure).groupBy("src").agg(F.count("*").alias("reached"))
+    return cut_by_parts(arcs, gone, "user_id").groupBy("src").agg(F.count("*").alias("reached"))
 
 
 def conv_recursive_sql(spark, sf_dir):

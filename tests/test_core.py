@@ -158,3 +158,20 @@ def test_closure_by_parts(spark, monkeypatch):
     monkeypatch.setattr(static, "PART_ARCS", 12)
     assert got(static.closure_by_parts(parted(rows), "user")) == want
     assert got(static.closure_by_parts(parted([]), "user")) == set()
+
+
+def test_deletion_by_parts(spark, closed_cases, monkeypatch):
+    """M2 inside the tasks against brute force on closed sets; parts beyond the limit are cut by joins."""
+    rows = [(k * STEP + a, k * STEP + b, k) for k, (g, d) in enumerate(closed_cases) for a, b in g | d]
+    gone = pairs(spark, spread([d for _, d in closed_cases]))
+    arcs = settled_rows(spark, rows)
+    want = set(spread([closure(g - d) for g, d in closed_cases]))
+    out = incremental.cut_by_parts(arcs, gone, "user")
+    assert got(out) == want
+    assert "BatchEvalPython" not in out._jdf.queryExecution().toString() and "MapInArrow" in out._jdf.queryExecution().toString()
+    monkeypatch.setattr(static, "PART_ARCS", 8)
+    assert got(incremental.cut_by_parts(arcs, gone, "user")) == want
+
+
+def settled_rows(spark, rows):
+    return spark.createDataFrame(rows, "src long, dst long, user long")
