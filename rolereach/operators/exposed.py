@@ -6,8 +6,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from rolereach.functions.ids import role_domain
+from rolereach.operators.crossbits import cross_bits
 from rolereach.operators.minimal import reduce_graph
 from rolereach.operators.relations import below, nodes_of, self_pairs, union
+from rolereach.operators.static import exposed_inner
 
 
 def global_graph(service: DataFrame, domain: DataFrame, cross: DataFrame) -> DataFrame:
@@ -26,9 +28,18 @@ def exposed_graph(service: DataFrame, cross: DataFrame, domain: DataFrame, domai
     return union(service, cross, domain.join(seen, "src", "left_semi"))
 
 
-def minimal_exposed_graph(service: DataFrame, cross: DataFrame, domain: DataFrame, domain_closure: DataFrame, closure: DataFrame) -> DataFrame:
-    """X2 without redundant arcs; ``closure`` is that of the exposed graph."""
-    return reduce_graph(exposed_graph(service, cross, domain, domain_closure), closure)
+def minimal_exposed_graph(service: DataFrame, cross: DataFrame, domain: DataFrame, domain_closure: DataFrame, closure: DataFrame, service_closure: DataFrame | None = None) -> DataFrame:
+    """X2 without redundant arcs; ``closure`` is that of the exposed graph.
+
+    With the service's own closure, bits tell the redundant cross arcs within their bounds; service and domain arcs
+    are led around by arcs of their own side only.
+    """
+    bits = None if service_closure is None else cross_bits(service_closure, cross, exposed_inner(cross, domain_closure))
+    if bits is None:
+        return reduce_graph(exposed_graph(service, cross, domain, domain_closure), closure)
+    seen = exposed_roles(cross, domain_closure).select(F.col("id").alias("src"))
+    own = reduce_graph(service, service_closure).unionByName(reduce_graph(domain.join(seen, "src", "left_semi"), domain_closure))
+    return own.distinct().unionByName(bits.needed())
 
 
 def hidden_roles(domain: DataFrame, cross: DataFrame, domain_closure: DataFrame) -> DataFrame:

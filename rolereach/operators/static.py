@@ -9,6 +9,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from rolereach.operators.crossbits import cross_bits
 from rolereach.operators.relations import below, chain, compose, minus, nodes_of, proper, union
 from rolereach.schemas import CyclicGraphError
 from rolereach.sources.shared import rows_of, settled
@@ -196,14 +197,21 @@ def witness_path(arcs: DataFrame, closure: DataFrame, src: int, dst: int) -> lis
 
 
 def compose_exposed_closure(service_closure: DataFrame, cross: DataFrame, domain_closure: DataFrame) -> DataFrame:
-    """The closure of the exposed graph in two joins, since cross arcs only leave the service graph."""
-    heads = cross.select(F.col("dst").alias("id")).distinct()
-    exposed = below(domain_closure, heads)
-    inner = domain_closure.join(exposed.select(F.col("id").alias("src")), "src", "left_semi")
+    """The closure of the exposed graph in two joins, since cross arcs only leave the service graph; by bits within their bounds."""
+    inner = exposed_inner(cross, domain_closure)
+    bits = cross_bits(service_closure, cross, inner)
+    if bits is not None:
+        return union(service_closure, inner).unionByName(bits.pairs())
     up = chain(service_closure, cross).unionByName(cross.select("src", "dst")).distinct()
     return union(service_closure, inner, up, chain(up, inner))
 
 
+def exposed_inner(cross: DataFrame, domain_closure: DataFrame) -> DataFrame:
+    """The closure pairs that leave exposed domain roles."""
+    exposed = below(domain_closure, cross.select(F.col("dst").alias("id")).distinct())
+    return domain_closure.join(exposed.select(F.col("id").alias("src")), "src", "left_semi")
+
+
 def assert_acyclic(arcs: DataFrame, closure: DataFrame) -> None:
     """Raise on a cycle. ``closure`` may hold self-pairs only if built from a cyclic graph."""
     if closure.join(closure.select(F.col("dst").alias("src"), F.col("src").alias("dst")), ["src", "dst"], "left_semi").limit(1).count():

@@ -8,8 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from rolereach.functions.ids import role_domain
-from rolereach.operators.exposed import exposed_graph, exposed_roles
-from rolereach.operators.minimal import reduce_graph
+from rolereach.operators.exposed import exposed_roles, minimal_exposed_graph
 from rolereach.operators.relations import meet, minus, nodes_of, union
 from rolereach.operators.static import compose_exposed_closure, static_closure
 from rolereach.sources.shared import rows_of, settled, small
@@ -91,15 +90,15 @@ class ProviderStore:
         return self.service_nodes.unionByName(nodes_of(self.arcs)).distinct()
 
 
-def build_stores(service: DataFrame, domain: DataFrame, cross: DataFrame, service_nodes: DataFrame | None = None, settle: bool = True, providers: tuple[int, ...] = (0,)) -> tuple[ProviderStore, DomainStore]:
-    """Load both parties: static closures of their own graphs, and the exposed closure by two joins."""
+def build_stores(service: DataFrame, domain: DataFrame, cross: DataFrame, service_nodes: DataFrame | None = None, settle: bool = True, providers: tuple[int, ...] = (0,), closures: tuple[DataFrame, DataFrame] | None = None) -> tuple[ProviderStore, DomainStore]:
+    """Load both parties: static closures of their own graphs where none are given, and the exposed closure by two joins."""
     keep = settled if settle else (lambda df: df)
     service, domain, cross = keep(service), keep(domain), keep(cross)
-    t0, ti = static_closure(service), static_closure(domain)
+    t0, ti = (static_closure(service), static_closure(domain)) if closures is None else map(settled, closures)
     closure = keep(compose_exposed_closure(t0, cross, ti))
     seen = exposed_roles(cross, ti).select(F.col("id").alias("src"))
     shipped = keep(domain.join(seen, "src", "left_semi").select("src", "dst"))
     shipped_pairs = keep(ti.join(seen, "src", "left_semi").select("src", "dst"))
-    arcs = keep(reduce_graph(exposed_graph(service, cross, domain, ti), closure))
+    arcs = keep(minimal_exposed_graph(service, cross, domain, ti, closure, t0))
     nodes = nodes_of(service).unionByName(cross.select(F.col("src").alias("id"))).distinct() if service_nodes is None else service_nodes
     return ProviderStore(nodes, arcs, closure, cross, service, providers), DomainStore(domain, ti, shipped, shipped_pairs)

@@ -511,7 +511,10 @@ def lat_minimal_check(spark, sf_dir):
 def lat_provider(spark, sf_dir):
     def build():
         g = fixtures.lattice(spark, sf_dir)
-        return (*build_stores(g.service, g.domain, g.cross), g)
+        g = replace(g, cross=settled(g.cross), masks=settled(g.masks))
+        # Inclusion is the closure of its arcs.
+        own = [privileges.inclusion_pairs(g.masks.filter(c)) for c in (role_domain("role") == 0, role_domain("role") > 0)]
+        return (*build_stores(g.service, g.domain, g.cross, closures=own), g)
 
     return stored(spark, sf_dir, "lat-provider", build)
 

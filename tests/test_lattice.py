@@ -162,3 +162,50 @@ def test_the_whole_service_lattice_takes_every_customer(spark):
     sf = "/root/testdata/sf0.01"
     every = spark.read.parquet(f"{sf}/orders.parquet").select("o_custkey").distinct().count()
     assert fixtures.service_masks(spark, sf).count() == every
+
+
+def test_a_lattice_finds_its_arcs_without_asking_for_pairs_of_parts(spark):
+    """The arcs of all sets of nine privileges, with a twin and an empty set beside them; one join finds the inclusions, none the arcs."""
+    d = DOMAIN
+    masks = {d + m: m for m in range(512)} | {d + 1000: 0b111, 2 * d + 1: 0b1, 2 * d + 3: 0b11}
+    rows = spark.createDataFrame(sorted(masks.items()), "role long, mask long")
+    arcs = privileges.hasse_arcs(rows)
+    every = privileges.inclusion_pairs(rows)
+    assert got(arcs) == reduction(got(every))
+    joins = [str(df._jdf.queryExecution().optimizedPlan()).count("Join ") for df in (arcs, every)]
+    assert joins[0] == joins[1]
+
+
+@pytest.mark.parametrize("form", ["bits", "chunks", "joins"])
+def test_the_exposed_graph_by_bits(spark, monkeypatch, form):
+    """Closure and minimal graph of a service with cross arcs into lattices: by bits, in chunks of a few cells, and by the join plans."""
+    from rolereach.operators import crossbits, relations, static
+    from rolereach.operators.stores import build_stores
+
+    if form != "bits":
+        monkeypatch.setattr(crossbits, *(("CHUNK", 20) if form == "chunks" else ("CELLS", 0)))
+    rng = random.Random(77)
+    masks = many(rng, 6)
+    t, a = by_domain(masks)
+    service = reduction({(x, y) for x in range(1, 15) for y in range(x + 1, 15) if rng.random() < 0.2})
+    cross = {(rng.randint(1, 17), rng.choice(sorted(masks))) for _ in range(40)}
+    provider, _ = build_stores(*(relations.pairs_of(spark, p) for p in (service, a, cross)))
+    heads = {v for _, v in cross}
+    seen = heads | {y for x, y in t if x in heads}
+    every = service | cross | {e for e in a if e[0] in seen}
+    rows = sorted((r[0], r[1]) for r in provider.closure.select("src", "dst").collect())
+    assert rows == sorted(closure(every)) and got(provider.arcs) == reduction(every)
+    assert provider.arcs.count() == len(reduction(every))
+    pairs = [relations.pairs_of(spark, p) for p in (closure(service), cross, t)]
+    assert (crossbits.cross_bits(*pairs[:2], static.exposed_inner(pairs[1], pairs[2])) is None) == (form == "joins")
+
+
+def test_a_role_on_both_sides_goes_by_joins(spark):
+    """Bits take the service and its targets for apart; where they are not, the join plans give the closure, each pair once."""
+    from rolereach.operators import crossbits, relations, static
+
+    service, cross, domain = {(1, 2), (2, 3), (1, 3)}, {(1, 3), (2, DOMAIN + 1)}, {(DOMAIN + 1, DOMAIN + 2)}
+    t0, c, ti = (relations.pairs_of(spark, p) for p in (service, cross, domain))
+    assert crossbits.cross_bits(t0, c, ti) is None
+    rows = sorted((r[0], r[1]) for r in static.compose_exposed_closure(t0, c, ti).collect())
+    assert rows == sorted(closure(service | cross | domain))
