@@ -29,7 +29,17 @@ from rolereach.llm.labelled import sampled, share_below
 
 WORD = re.compile(r"[^\W\d_]+")
 #: Words and grams that a worker remembers before it starts anew.
-_MEMO, _PLACES = 300_000, 200_000
+_MEMO, _MOST_PLACES = 300_000, 200_000
+#: Words that are taken apart at once.
+_AT_ONCE = 2_048
+
+
+class _Places(dict):
+    """A place for each code, given when it is first asked for."""
+
+    def __missing__(self, code: int) -> int:
+        self[code] = at = len(self)
+        return at
 
 
 class Grams:
@@ -44,7 +54,7 @@ class Grams:
         self._reset()
 
     def _reset(self) -> None:
-        self.known, self.place, self.codes = {}, {}, np.zeros(0, np.int64)
+        self.known, self.place, self.codes = {}, _Places(), np.zeros(0, np.int64)
 
     def codes_of(self, word: str) -> np.ndarray:
         letters = word.split() if word.isalpha() else "".join(c if c.isalpha() else " " for c in word).split()
@@ -58,16 +68,40 @@ class Grams:
                 parts.append(g)
         return np.concatenate(parts) if parts else np.zeros(0, np.int64)
 
-    def _places(self, word: str) -> np.ndarray:
-        place = self.place
-        own = np.array([place.setdefault(c, len(place)) for c in self.codes_of(word).tolist()], dtype=np.int32)
-        if len(word) < 48:
-            self.known[word] = own
-        return own
+    def _place_of(self, codes: np.ndarray) -> np.ndarray:
+        return np.fromiter(map(self.place.__getitem__, codes.tolist()), np.int32, len(codes))
+
+    def _places(self, words: list[str]) -> list[np.ndarray]:
+        """The places of each word's grams; words of letters only are taken apart many at once."""
+        made = {w: self._place_of(self.codes_of(w)) for w in words if not w.isalpha()}
+        plain = [w for w in words if w.isalpha()]
+        for at in range(0, len(plain), _AT_ONCE):
+            some = plain[at : at + _AT_ONCE]
+            places, ends = self._apart(some)
+            made.update(zip(some, map(places.__getitem__, map(slice, [0, *ends[:-1]], ends)), strict=True))
+        self.known.update((w, p) for w, p in made.items() if len(w) < 48)
+        return [made[w] for w in words]
+
+    def _apart(self, words: list[str]) -> tuple[np.ndarray, list[int]]:
+        """The places of all words' grams, word by word, and where each word's end."""
+        c = np.frombuffer(f" {'  '.join(words)} ".encode("utf-32-le"), np.uint32).astype(np.int64)
+        # A row for each position: the grams that start there, as far as they lie within one padded word.
+        codes, inside = np.zeros((len(c), self.longest), np.int64), np.zeros((len(c), self.longest), bool)
+        blank = c == 32
+        codes[:, 0], inside[:, 0] = c, ~blank
+        g, one = c, ~(blank[:-1] & blank[1:])
+        within = np.ones(len(c), bool)
+        for n in range(2, self.longest + 1):
+            g = g[:-1] << 21 | c[n - 1 :]
+            within = within[:-1] & one[n - 2 :]
+            codes[: len(g), n - 1], inside[: len(g), n - 1] = g, within
+        size = np.fromiter(map(len, words), np.int64, len(words))
+        ends = np.cumsum(size + sum(np.maximum(size + 3 - n, 0) for n in range(2, self.longest + 1)))
+        return self._place_of(codes[inside]), ends.tolist()
 
     def counts(self, text: str) -> tuple[np.ndarray, np.ndarray]:
         """The distinct grams of a text, in no order, and how often each stands in it."""
-        if len(self.known) > _MEMO or len(self.place) > _PLACES:
+        if len(self.known) > _MEMO or len(self.place) > _MOST_PLACES:
             self._reset()
         words = Counter(WORD.findall(text.lower()))
         if not words:
@@ -75,7 +109,8 @@ class Grams:
         known = self.known.get
         parts = [known(w) for w in words]
         if any(p is None for p in parts):
-            parts = [self._places(w) if p is None else p for w, p in zip(words, parts, strict=True)]
+            fresh = iter(self._places([w for w, p in zip(words, parts, strict=True) if p is None]))
+            parts = [next(fresh) if p is None else p for p in parts]
         places = np.concatenate(parts)
         many = np.repeat(np.fromiter(words.values(), np.int64, len(words)), np.fromiter(map(len, parts), np.int64, len(parts)))
         sums = np.bincount(places, weights=many)

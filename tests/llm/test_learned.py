@@ -250,3 +250,26 @@ def test_calibration_reaches_the_optimum():
     assert abs(((p - y) * z).sum() + a - 1) < 1e-6 and abs((p - y).sum() + b) < 1e-6
     a, b = toxicity.calibrated(np.array([-2.0, -1, 1, 2] * 50), np.array([0.0, 0, 1, 1] * 50))
     assert a > 1 and abs(b) < 1e-6
+
+
+@pytest.mark.parametrize("longest", [1, 2, 3])
+def test_new_words_are_taken_apart_many_at_once(monkeypatch, longest):
+    """The grams of texts equal those found word by word; words of letters only never go one by one."""
+    rng = random.Random(longest)
+    letters = "abcdeéßжяあ漢𝔸"
+    word = lambda: "".join(rng.choice(letters) for _ in range(rng.choice([1, 2, 3, 7, 60])))
+    texts = [" ".join(word() for _ in range(rng.randint(0, 30))) for _ in range(30)] + ["x²y ½ Ⅻ a²", "", "7 8"]
+    monkeypatch.setattr(language_id, "_AT_ONCE", 4)
+    real = language_id.Grams.codes_of
+
+    def odd_only(self, w):
+        assert not w.isalpha()
+        return real(self, w)
+
+    grams = language_id.Grams(longest)
+    for text in texts:
+        want = Counter(c for w in language_id.WORD.findall(text.lower()) for c in real(grams, w).tolist())
+        with monkeypatch.context() as m:
+            m.setattr(language_id.Grams, "codes_of", odd_only)
+            codes, many = grams.counts(text)
+        assert dict(zip(codes.tolist(), many.tolist(), strict=True)) == want
