@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 from rolereach.sources.shared import rows_of
 
 #: Pairs that the driver reads of the cross arcs and of the domains' closure, and cells of a table of bits.
-PAIRS_SENT, CELLS = 2_000_000, 1 << 28
+PAIRS_SENT, CELLS = 8_000_000, 1 << 28
 #: Service pairs that a task gets on average, and cells or bytes of bits worked on at a time.
 TASK_PAIRS, CHUNK = 200_000, 1 << 23
 
